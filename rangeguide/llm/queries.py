@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, media, quality_rules, token_counts
+from . import bpe_codec, media, near_duplicates, quality_rules, token_counts
 
 
 def queries() -> dict:
     return {
         "op2_media_columns": media.op2_media_columns,
         "op3_quality_rules": quality_rules.op3_quality_rules,
+        "op4_near_duplicates": near_duplicates.op4_near_duplicates,
         "op5_bpe_codec": bpe_codec.op5_bpe_codec,
         "op9_token_counts": token_counts.op9_token_counts,
     }
