@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, media, near_duplicates, quality_rules, token_counts
+from . import bpe_codec, media, near_duplicates, quality_rules, substring_dedup, token_counts
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_quality_rules": quality_rules.op3_quality_rules,
         "op4_near_duplicates": near_duplicates.op4_near_duplicates,
         "op5_bpe_codec": bpe_codec.op5_bpe_codec,
+        "op7_substring_dedup": substring_dedup.op7_substring_dedup,
         "op9_token_counts": token_counts.op9_token_counts,
     }
 
