@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, media, near_duplicates, quality_rules, substring_dedup, token_counts
+from . import bpe_codec, kneser_ney, media, near_duplicates, quality_rules, substring_dedup, token_counts
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op4_near_duplicates": near_duplicates.op4_near_duplicates,
         "op5_bpe_codec": bpe_codec.op5_bpe_codec,
         "op7_substring_dedup": substring_dedup.op7_substring_dedup,
+        "op8_kneser_ney": kneser_ney.op8_kneser_ney,
         "op9_token_counts": token_counts.op9_token_counts,
     }
 
