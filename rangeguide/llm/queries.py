@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, kneser_ney, media, near_duplicates, quality_rules, substring_dedup, token_counts
+from . import bpe_codec, kneser_ney, length_buckets, media, near_duplicates, ordinal_quality, quality_rules, substring_dedup, token_counts
 
 
 def queries() -> dict:
@@ -11,9 +11,11 @@ def queries() -> dict:
         "op3_quality_rules": quality_rules.op3_quality_rules,
         "op4_near_duplicates": near_duplicates.op4_near_duplicates,
         "op5_bpe_codec": bpe_codec.op5_bpe_codec,
+        "op6_length_buckets": length_buckets.op6_length_buckets,
         "op7_substring_dedup": substring_dedup.op7_substring_dedup,
         "op8_kneser_ney": kneser_ney.op8_kneser_ney,
         "op9_token_counts": token_counts.op9_token_counts,
+        "op10_ordinal_quality": ordinal_quality.op10_ordinal_quality,
     }
 
 

@@ -23,6 +23,9 @@ SPACE[[9, 10, 11, 12, 13, 32]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
+LETTERS = LOWER.copy()  # lower case; of ASCII only letters stay, the rest parts words
+LETTERS[[b for b in range(128) if not chr(b).isalpha()]] = 32
+
 
 def process_cache() -> dict:
     """A dictionary that lives as long as the worker process, shared by all its tasks."""
@@ -91,10 +94,11 @@ def slices(batch: pa.RecordBatch, column: str, max_bytes: int):
 class Words:
     """Positions of the words of some texts: starts, ends (bytes) and first word of each text."""
 
-    def __init__(self, texts: pa.Array, lower: bool = False):
+    def __init__(self, texts: pa.Array, lower: bool = False, table: np.ndarray | None = None):
+        """table: what each byte stands for (LOWER if lower), put in its place before words are found."""
         self.data, self.at = text_buffer(texts)
-        if lower:
-            self.data = LOWER[self.data]
+        if lower or table is not None:
+            self.data = (LOWER if table is None else table)[self.data]
         n = len(self.data)
         inside = ~SPACE[self.data]
         cut = np.zeros(n + 1, dtype=bool)
