@@ -168,10 +168,12 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = SAMPLE) -> CumulativeLi
 
 def score(docs: DataFrame, model: CumulativeLink) -> DataFrame:
     """doc_id, expected_grade, p_tail of every document."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # 2**BITS weights: one megabyte, whatever the corpus
+    # 2**BITS weights: one megabyte, whatever the corpus
+    shared = docs.sparkSession.sparkContext.broadcast((model.words, model.dense, model.start, model.steps))
 
     def run(batches):
-        fitted = shared.value
+        fitted = CumulativeLink()
+        fitted.words, fitted.dense, fitted.start, fitted.steps = shared.value
         for whole in batches:
             for batch in slices(whole, "text", 4 << 20):
                 grade, tail = fitted.predict(batch.column(1))
