@@ -2,11 +2,18 @@
 
 from __future__ import annotations
 
-from . import bpe_codec, kneser_ney, length_buckets, media, near_duplicates, ordinal_quality, quality_rules, substring_dedup, token_counts
+from . import bpe_codec, kneser_ney, length_buckets, media, near_duplicates, ordinal_quality, pii, quality_rules, substring_dedup, token_counts
+
+
+def _pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
 
 
 def queries() -> dict:
     return {
+        "op1_pii": pii.op1_pii,
         "op2_media_columns": media.op2_media_columns,
         "op3_quality_rules": quality_rules.op3_quality_rules,
         "op4_near_duplicates": near_duplicates.op4_near_duplicates,
@@ -16,6 +23,7 @@ def queries() -> dict:
         "op8_kneser_ney": kneser_ney.op8_kneser_ney,
         "op9_token_counts": token_counts.op9_token_counts,
         "op10_ordinal_quality": ordinal_quality.op10_ordinal_quality,
+        "pipeline": _pipeline,
     }
 
 

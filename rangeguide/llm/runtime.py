@@ -40,6 +40,25 @@ def _remove_own() -> None:
         shutil.rmtree(path, ignore_errors=True)
 
 
+_FOLDERS: list[tuple[SparkSession, str]] = []
+
+
+def drop_at_exit(spark: SparkSession, folder: str) -> None:
+    """Have a folder of the shared file system removed when the driver ends."""
+    _FOLDERS.append((spark, folder))
+
+
+@atexit.register
+def _drop_folders() -> None:
+    for spark, folder in _FOLDERS:
+        try:
+            jvm = spark.sparkContext._jvm
+            path = jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        except Exception:  # noqa: BLE001  the session may have ended first
+            pass
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Write df to the shared folder and go on from there; survives lost executors."""
     shared_dir(df.sparkSession)
