@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from ..operators import grid, stick, stops
-from . import q_contour, q_summary  # noqa: F401  fill the registry
+from . import q_contour, q_rest, q_summary  # noqa: F401  fill the registry
 from . import workloads as wl
 from .registry import ORACLES, QUERIES
 

@@ -47,7 +47,7 @@ def prefix_code(spark, d):
     return table(spark, d, "orders").groupBy("o_orderpriority", encode.prefix_code(F.col("o_orderpriority")).alias("code")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("select event_id, datediff('day', DATE '1995-01-01', ts::date)::double \"day\", round(epoch_us(ts)/1e6 - epoch_us(TIMESTAMP '1995-01-01')/1e6, 3) sec from events")
+@query("select event_id, datediff('day', DATE '1995-01-01', ts::date)::double \"day\", round((epoch_us(ts)-epoch_us(TIMESTAMP '1995-01-01'))/1e6::double, 3) sec from events")
 def time_code(spark, d):
     e = table(spark, d, "events")
     return e.select("event_id", encode.time_code(F.col("ts"), "day").alias("day"), F.round(encode.time_code(F.col("ts"), "second"), 3).alias("sec"))
