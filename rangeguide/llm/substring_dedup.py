@@ -7,9 +7,13 @@ an anchor at the same offset inside both (ANCHOR + PERIOD - 1 = WINDOW).
 
 Phase 1: anchors meet by hash; those that occur twice are sent back to their documents.
 Phase 2: a repeated anchor extends to the windows around it that hold it.  These windows, and no
-others, are hashed in full (128 bits) and meet by hash; all but the first by (doc_id, position) are
+others, are hashed in full (96 bits) and meet by hash; all but the first by (doc_id, position) are
 marked.  Phase 3: marks go back to their documents and the words they cover are removed.
 
+Whole copies: each document of WINDOW words or more also sends one row for its whole sequence of words.
+All windows of a copy start earlier in the first document with that sequence, so a copy goes as a whole
+and sends no windows.
+
 Hot anchors and windows: within a batch of documents, only one row for each hash goes to the shuffle;
 the rest of the batch's occurrences are known to be repeated on the spot.  The shuffled rows
 of one hash are then as many as there are batches with it, and a reducer streams over its sorted
@@ -39,6 +43,7 @@ ANCHOR = WINDOW - PERIOD + 1
 SLICE = 16 << 20
 
 ONE, MANY, KNOWN = 0, 1, 2  # single in its batch; stands for several of its batch; one of those
+COPY = -1  # in the place of a position: the document as a whole
 
 
 def _first_row(keys: tuple[np.ndarray, ...]) -> tuple[np.ndarray, np.ndarray]:
@@ -90,6 +95,15 @@ def _by_id(batch: pa.RecordBatch) -> pa.RecordBatch:
     return batch
 
 
+def _sequences(w: Words, hashes: np.ndarray) -> np.ndarray:
+    """One hash for each document's whole sequence of words."""
+    with np.errstate(over="ignore"):
+        placed = mix(hashes + mix(_positions(w).astype(np.uint64) + U(77)))
+        total = np.zeros(len(w) + 1, dtype=np.uint64)
+        np.cumsum(placed, out=total[1:])
+        return mix((total[w.first[1:]] - total[w.first[:-1]]) ^ mix(w.counts().astype(np.uint64)))
+
+
 def _anchors(batches):
     cover = np.zeros(PERIOD, dtype=bool)
     cover[list(COVER)] = True
@@ -97,17 +111,28 @@ def _anchors(batches):
         for batch in slices(whole, "text", SLICE):
             batch = _by_id(batch)
             w = Words(batch.column(1))
-            run = windows(w.hashes(), ANCHOR)
+            ids, hashes = batch.column(0).to_numpy(), w.hashes()
+            long = np.flatnonzero(w.counts() >= WINDOW)
+            sequence = _sequences(w, hashes)[long]
+            row, leader = _first_row((sequence,))
+            copy = np.zeros(len(w.first) - 1, dtype=bool)
+            copy[long] = ids[long] != ids[long[leader]]
+            run = windows(hashes, ANCHOR)
             place, doc = _positions(w)[: len(run)], w.doc_of()[: len(run)]
-            ok = inside(w.first, ANCHOR) & cover[place % PERIOD] & (w.counts()[doc] >= WINDOW)
+            ok = inside(w.first, ANCHOR) & cover[place % PERIOD] & (w.counts()[doc] >= WINDOW) & ~copy[doc]
             key, place, doc = run[ok], place[ok], doc[ok]
             first, repeated = _first_of((key,))
             state = np.where(repeated, np.where(first, MANY, KNOWN), ONE).astype(np.int8)
             at = np.where(first, key, mix(key + place.astype(np.uint64)))  # known ones may go anywhere
-            ids = batch.column(0).to_numpy()[doc]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(at.view(np.int64)), pa.array(ids), pa.array(place.astype(np.int32)), pa.array(state)], names=["key", "doc_id", "place", "state"]
+            doc_key = np.where(copy[long], mix(sequence + row.astype(np.uint64)), sequence)
+            doc_state = np.where(copy[long], KNOWN, ONE).astype(np.int8)
+            columns = (
+                np.r_[at, doc_key].view(np.int64),
+                np.r_[ids[doc], ids[long]],
+                np.r_[place, np.full(len(long), COPY)].astype(np.int32),
+                np.r_[state, doc_state],
             )
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["key", "doc_id", "place", "state"])
 
 
 def _sorted_groups(batches, n_keys: int):
@@ -126,19 +151,24 @@ def _sorted_groups(batches, n_keys: int):
 
 
 def _repeated(batches):
-    """Of sorted anchor rows, those whose key is repeated.  A row held back waits for its successor."""
-    held = None  # the open key's first row, if it is not yet known to be repeated
+    """Of rows sorted by key and id: anchors whose key is repeated, and documents that are copies of an earlier one.
+
+    The first row of a key waits for its successor if that may come in the next batch.
+    """
+    held, leader = None, None
     for b, new in _sorted_groups(batches, 1):
-        state = b.column(3).to_numpy()
-        known = state == KNOWN
-        again = ~new
+        ids, place, state = (b.column(i).to_numpy() for i in (1, 2, 3))
+        whole, known = place == COPY, state == KNOWN
         follows = np.zeros(len(new), dtype=bool)
         follows[:-1] = ~new[1:]
-        keep = again | follows | (state != ONE)
+        at = np.maximum.accumulate(np.where(new, np.arange(len(new)), -1))
+        first_id = np.where(at >= 0, ids[at], leader if leader is not None else 0)
+        leader = first_id[-1]
+        keep = np.where(whole, known | (~new & (ids != first_id)), ~new | follows | (state != ONE))
         if held is not None and not new[0]:
             yield held
         held = None
-        if not keep[-1] and not known[-1]:
+        if not keep[-1] and not known[-1] and not whole[-1]:
             held = b.slice(b.num_rows - 1, 1).select([1, 2])
         yield b.select([1, 2]).filter(pa.array(keep))
 
@@ -178,12 +208,15 @@ def _packed(places: DataFrame) -> DataFrame:
 
 
 def _flags(w: Words, places: list[bytes | None]) -> np.ndarray:
-    """Over all words of a slice: is there a listed place."""
+    """Over all words of a slice: is there a listed place.  COPY lists every start of a window."""
     out = np.zeros(len(w) + 1, dtype=bool)
     for first, size, data in zip(w.first[:-1].tolist(), w.counts().tolist(), places, strict=True):
         if data:
             at = np.frombuffer(data, dtype=np.int32)
-            out[first + at[at < size]] = True
+            if at[0] == COPY:
+                out[first : first + max(size - WINDOW + 1, 0)] = True
+            else:
+                out[first + at[at < size]] = True
     return out[:-1]
 
 
@@ -205,8 +238,9 @@ def _windows(batches):
             first = _same_place(*_first_row((pair[1], pair[0])), ids, place)
             state = np.where(first, ONE, KNOWN).astype(np.int8)
             a = np.where(first, pair[0], mix(pair[0] + place.astype(np.uint64)))
+            half = (pair[1] >> U(32)).astype(np.uint32).view(np.int32)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(a.view(np.int64)), pa.array(pair[1].view(np.int64)), pa.array(ids), pa.array(place.astype(np.int32)), pa.array(state)],
+                [pa.array(a.view(np.int64)), pa.array(half), pa.array(ids), pa.array(place.astype(np.int32)), pa.array(state)],
                 names=["key", "key2", "doc_id", "place", "state"],
             )
 
@@ -225,22 +259,30 @@ def _not_first(batches):
 
 
 def marks(docs: DataFrame) -> DataFrame:
-    """(doc_id, places): the starts of each document's windows that also start earlier."""
+    """(doc_id, places): the starts of each document's windows that also start earlier (COPY: all of them)."""
     spark = docs.sparkSession
     read = runtime.id_text(docs)
-    anchors = read.mapInArrow(_anchors, "key long, doc_id long, place int, state byte")
-    met = anchors.repartition("key").sortWithinPartitions("key")
-    again = met.mapInArrow(_repeated, "doc_id long, place int")
-    extended = runtime.cut(_packed(again))
-    del met, again
+    extended = runtime.cut(_packed(_again(read)))
     runtime.release(spark)
-    held = read.join(extended, "doc_id").select("doc_id", "text", "places")
-    full = held.mapInArrow(_windows, "key long, key2 long, doc_id long, place int, state byte")
-    ordered = full.repartition("key", "key2").sortWithinPartitions("key", "key2", "doc_id", "place")
-    out = runtime.cut(_packed(ordered.mapInArrow(_not_first, "doc_id long, place int")))
-    del held, full, ordered
+    copied = F.col("places") == F.lit(np.int32(COPY).tobytes())
+    whole = extended.select("doc_id", F.when(F.substring("places", 1, 4) == F.lit(np.int32(COPY).tobytes()), F.lit(np.int32(COPY).tobytes())).otherwise(F.col("places")).alias("places"))
+    later = runtime.cut(_packed(_later(read.join(whole.where(~copied), "doc_id").select("doc_id", "text", "places"))))
     runtime.release(spark)
-    return out
+    return later.unionByName(whole.where(copied))
+
+
+def _again(read: DataFrame) -> DataFrame:
+    """(doc_id, place) of repeated anchors, and of copies."""
+    anchors = read.mapInArrow(_anchors, "key long, doc_id long, place int, state byte")
+    met = anchors.repartition("key").sortWithinPartitions("key", "doc_id")
+    return met.mapInArrow(_repeated, "doc_id long, place int")
+
+
+def _later(held: DataFrame) -> DataFrame:
+    """(doc_id, place) of windows that start earlier elsewhere."""
+    full = held.mapInArrow(_windows, "key long, key2 int, doc_id long, place int, state byte")
+    ordered = full.repartition("key", "key2").sortWithinPartitions("key", "key2", "doc_id", "place")
+    return ordered.mapInArrow(_not_first, "doc_id long, place int")
 
 
 def _removed(w: Words, places: list[bytes | None]) -> np.ndarray:
