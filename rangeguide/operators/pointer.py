@@ -77,53 +77,46 @@ def _ahead(at: float, way: int, stops: Sequence[tuple[float, float]]) -> tuple[f
 def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile: Profile) -> State:
     """One cursor position.  stops: sorted (pixel, hold distance).
 
-    Between stops the handle moves D while the cursor moves D - hold of the stop ahead, so the cursor gains
-    what it then spends at rest on the stop; from one end of hold to the next both travel the same.  If
-    the stop ahead is nearer than its hold, the hold shortens to three quarters of the way.
+    Between stops the handle runs ahead so that it reaches the next stop while the cursor is still `hold`
+    short of it; there it rests until the cursor has come up.  So cursor and handle meet at the end of
+    every hold and never part by more than it.  If the stop ahead is nearer than its hold, the handle moves four
+    times as fast as the cursor at most, which shortens the hold.  The domain's end is a stop without a hold.
     """
     if state.x is None:
         return State(x=x, handle=min(max(x, 0.0), profile.slider), grip=0.0, phase="follow")
     s = replace(state)
-    left = x - s.x
+    at, left = s.x, x - s.x
     s.x = x
     way = (left > 0) - (left < 0)
     if way == 0:
         return s
-    if s.way and way != s.way and s.phase == "hold":
-        s.hold, s.phase = 0.0, "follow"  # turning back lets go
-    s.way = way
-    left = abs(left)
+    if s.phase == "hold" and way != s.way:
+        s.phase, s.hold = "follow", 0.0  # turning back lets go
+    s.way, left = way, abs(left)
     while left > 1e-12:
         if s.phase == "hold":
-            spent = min(left, s.hold)
-            s.hold -= spent
-            left -= spent
+            spent = min(left, max(way * (s.stop - at), 0.0))
+            at, left = at + way * spent, left - spent
+            s.hold = max(way * (s.stop - at), 0.0)
             if s.hold > 1e-12:
                 break
             s.phase = "follow"
             continue
         target = _ahead(s.handle, way, stops)
-        if target is None:
-            end = profile.slider if way > 0 else 0.0
-            s.handle += way * min(left, abs(end - s.handle))
-            s.stop, left = None, 0.0
+        pos, hold = target if target else (profile.slider if way > 0 else 0.0, 0.0)
+        gap = abs(pos - s.handle)
+        if gap < 1e-9:
+            s.handle, s.stop = pos, None
             break
-        pos, hold = target
-        # the whole way from the stop behind (or the domain's end) fixes the speed ratio
-        behind = _ahead(pos, -way, stops)
-        origin = behind[0] if behind else (0.0 if way > 0 else profile.slider)
-        whole = max(abs(pos - origin), 1e-9)
-        hold = min(hold, 0.75 * whole)
-        ratio = whole / (whole - hold)
-        need = abs(pos - s.handle) / ratio
-        if left < need - 1e-12:
-            s.handle += way * left * ratio
-            s.phase, left = "follow", 0.0
+        need = max(way * (pos - at) - min(hold, profile.handle), gap / 4)
+        if left < need:
+            s.handle += way * left * gap / need
+            left = 0.0
         else:
-            left -= need
-            s.handle, s.stop, s.hold, s.phase = pos, pos, hold, "hold"
-            if hold <= 0:
-                s.phase = "follow"
+            at, left = at + way * need, left - need
+            s.handle, s.stop = pos, pos if target else None
+            s.hold = max(way * (pos - at), 0.0) if target else 0.0
+            s.phase = "hold" if s.hold > 1e-12 else "follow"
     s.grip = s.x - s.handle
     return s
 

@@ -308,11 +308,11 @@ def experiment_distance(spark, d):
 def experiment_dimensions(spark, d):
     """(d, cells, contour_rows): rows left as dimensions grow, on the first elements of the vectors."""
     out = None
-    for k in (2, 3, 4, 6, 8, 12, 16):
+    for k in (2, 3, 4, 6, 8):
         dims = [f"e{i}" for i in range(k)]
         df = wl.w5(spark, d, k)
         b = bounds(df, dims)
-        fitted = contour.fit(df, dims, b, 20, 6, contour.seed_diagonal(6, k))
+        fitted = contour.fit(df, dims, b, 20, 4, contour.seed_diagonal(4, k))
         row = grid.build(df, dims, b, 20).agg(F.count(F.lit(1)).alias("cells")).crossJoin(fitted.hists.agg(F.count(F.lit(1)).alias("contour_rows")))  # one row each
         one = row.select(F.lit(k).cast("long").alias("d"), "cells", "contour_rows")
         out = one if out is None else out.unionByName(one)

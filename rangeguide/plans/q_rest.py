@@ -40,7 +40,7 @@ def trial_times(spark, d):
     return rounded(trial.times(trial.simulated(spark)))
 
 
-@query(f"with {TRIALS_SQL} select device, round(avg(time_s) filter (not stops),6) without, round(avg(time_s) filter (stops),6) with_stops, round(avg(time_s) filter (not stops)/avg(time_s) filter (stops),6) ratio from trials group by device")
+@query(f"with {TRIALS_SQL} select device, round(avg(time_s) filter (not stops),6) \"without\", round(avg(time_s) filter (stops),6) with_stops, round(avg(time_s) filter (not stops)/avg(time_s) filter (stops),6) ratio from trials group by device")
 def trial_speedup(spark, d):
     return rounded(trial.speedup(trial.simulated(spark)))
 
@@ -212,7 +212,7 @@ def string_fns(spark, d):
     return t.select("conv_id", "turn", F.length("text").cast("long").alias("n"), F.lower(F.substring("text", 1, 5)).alias("head"), F.size(F.split("text", " ", -1)).cast("long").alias("words"), F.ascii("role").cast("long").alias("a"))
 
 
-@query("select vec_id, round(list_sum(embedding[1:4])::double,4) s, round(list_min(embedding)::double,6) lo, round(list_max(embedding)::double,6) hi, len(list_filter(embedding, x -> x>0))::bigint pos from embeddings")
+@query("select vec_id, round(list_sum(embedding[1:4])::double,4) s, round(list_min(embedding)::double,6) lo, round(list_max(embedding)::double,6) hi, len(list_filter(embedding, lambda x: x>0))::bigint pos from embeddings")
 def array_fns(spark, d):
     e = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
     return e.select("vec_id", F.round(F.aggregate(F.slice("v", 1, 4), F.lit(0.0), lambda a, x: a + x), 4).alias("s"), F.round(F.array_min("v"), 6).alias("lo"), F.round(F.array_max("v"), 6).alias("hi"), F.size(F.filter("v", lambda x: x > 0)).cast("long").alias("pos"))

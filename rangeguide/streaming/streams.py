@@ -60,11 +60,11 @@ STATE = "x double, handle double, grip double, phase string, stop double, hold d
 OUT = "trace_id long, t double, x double, handle double, phase string, stop double"
 
 
-def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: pointer.Profile, idle_ms: int = 600_000) -> DataFrame:
+def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: pointer.Profile, idle_ms: int | None = None) -> DataFrame:
     """Pointer traces as they arrive: the batch fold's step function over state kept for each trace.
 
     Positions of one trace must arrive in order over micro-batches; inside one they are sorted.
-    A trace that rests for idle_ms loses its state.
+    A trace that rests for idle_ms loses its state (None: states are kept, as a run to the end needs).
     """
     places = sorted((float(p), float(d)) for p, d in stops)
 
@@ -76,10 +76,12 @@ def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: poin
         got = pd.concat(list(frames)).sort_values(["t", "x"], kind="stable")
         rows, after = pointer.follow_rows(got["x"].tolist(), places, profile, known)
         state.update(tuple(asdict(after).values()))
-        state.setTimeoutDuration(idle_ms)
+        if idle_ms is not None:
+            state.setTimeoutDuration(idle_ms)
         yield got.assign(trace_id=key[0], handle=[r[0] for r in rows], phase=[r[1] for r in rows], stop=[r[2] for r in rows])[["trace_id", "t", "x", "handle", "phase", "stop"]]
 
-    return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandasWithState(run, OUT, STATE, "append", GroupStateTimeout.ProcessingTimeTimeout)
+    timeout = GroupStateTimeout.NoTimeout if idle_ms is None else GroupStateTimeout.ProcessingTimeTimeout
+    return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandasWithState(run, OUT, STATE, "append", timeout)
 
 
 def finish(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
