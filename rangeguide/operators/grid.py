@@ -24,9 +24,9 @@ def bin_expr(x: Column, lo: float, hi: float, n: int, outside: str = "null") ->
     if hi <= lo:
         inner = F.when(x.isNotNull(), F.lit(0).cast("long"))
     else:
-        inner = F.least(F.floor((x - lo) / (hi - lo) * n), F.lit(n - 1)).cast("long")
+        inner = F.when(x.isNotNull(), F.least(F.floor((x - lo) / (hi - lo) * n), F.lit(n - 1))).cast("long")  # least() skips nulls
     if outside == "clamp":
-        return F.greatest(inner, F.lit(0).cast("long"))
+        return F.when(x.isNotNull(), F.greatest(inner, F.lit(0).cast("long")))
     below, above = (F.lit(-1).cast("long"), F.lit(n).cast("long")) if outside == "flow" else (F.lit(None).cast("long"),) * 2
     return F.when(x < lo, below).when(x > hi, above).otherwise(inner)
 

@@ -68,6 +68,8 @@ def _range(part: str) -> tuple[str, float | None, float | None] | None:
         return m[1], float(m[2]), float(m[3])
     if m := re.fullmatch(rf"{_COL}\s*(<=?|>=?)\s*{_NUM}", part):
         return (m[1], None, float(m[3])) if m[2][0] == "<" else (m[1], float(m[3]), None)
+    if m := re.fullmatch(rf"{_NUM}\s*(<=?|>=?)\s*{_COL}", part):
+        return (m[3], float(m[1]), None) if m[2][0] == "<" else (m[3], None, float(m[1]))
     return None
 
 
