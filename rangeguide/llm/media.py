@@ -124,7 +124,7 @@ def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
         "n_bytes",
         F.length("payload").cast("long").alias("payload_bytes"),
         F.sha2("payload", 256).alias("payload_sha256"),
-        F.crc32(F.expr("right(payload, 32)")).alias("tail_crc32"),
+        F.crc32(F.substring("payload", -32, 32)).alias("tail_crc32"),
         F.length("media").cast("long").alias("media_bytes"),
         F.sha2("media", 256).alias("media_sha256"),
         F.concat_ws(":", F.size("times").cast("string"), F.sha2(joined, 256)).alias("feature"),
