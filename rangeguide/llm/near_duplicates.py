@@ -276,7 +276,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     carried = F.struct("n_shingles", "registers", "bands", "size")
     classes = filled.join(heads, ["doc_id", *prints]).groupBy("doc_id").agg(F.min(carried).alias("c")).select("doc_id", "c.*")
     classes = runtime.cut(classes)
-    found = links(docs, classes)
+    found = runtime.cut(links(docs, classes))
+    runtime.release(docs.sparkSession)
     # rows that repeat an id with other texts tie their classes together
     twice = of.groupBy("doc_id").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b")).where("a <> b").select("a", "b")
     roots = components(found.unionByName(twice)).select(F.col("node").alias("class_id"), F.col("root").alias("component_id"))

@@ -148,28 +148,35 @@ def posterior(votes: np.ndarray, accuracy: np.ndarray, share: float) -> np.ndarr
     return 1 / (1 + np.exp(np.clip(log[:, 0] - log[:, 1], -700, 700)))
 
 
-def judge(counted: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """Add base_failed, p_good and kept to a table of counts (one that may be read twice)."""
-    named = rules()
-    pattern = F.concat(*[(r + 1).cast("string") for r in named.values()])
-    voted = counted.withColumn("_votes", pattern)
-    seen = voted.groupBy("_votes").count().collect()  # 3**rules rows at most
+_PATTERN = "_votes"
+
+
+def _voted(counted: DataFrame) -> DataFrame:
+    return counted.withColumn(_PATTERN, F.concat(*[(r + 1).cast("string") for r in rules().values()]))
+
+
+def fit(counted: DataFrame) -> DataFrame:
+    """(_votes, p_good): the posterior of each pattern of votes that occurs."""
+    seen = _voted(counted).groupBy(_PATTERN).count().collect()  # 3**rules rows at most
+    rows = [("-", 0.0)]
     if seen:
         votes = np.array([[int(c) - 1 for c in r[0]] for r in seen])
         accuracy, _, share = fit_label_model(votes, np.array([r[1] for r in seen], dtype=float))
-        good = posterior(votes, accuracy, share)
-        keys = [r[0] for r in seen]
-    else:
-        keys, good = ["-"], np.array([0.0])
-    table = counted.sparkSession.createDataFrame([(k, float(g)) for k, g in zip(keys, good, strict=True)], "_votes string, p_good double")
-    out = voted.join(F.broadcast(table), "_votes", "left").drop("_votes")
+        rows = [(r[0], float(g)) for r, g in zip(seen, posterior(votes, accuracy, share), strict=True)]
+    return counted.sparkSession.createDataFrame(rows, f"{_PATTERN} string, p_good double")
+
+
+def judge(counted: DataFrame, posteriors: DataFrame, threshold: float = 0.5) -> DataFrame:
+    """Add base_failed, p_good and kept to a table of counts."""
+    out = _voted(counted).join(F.broadcast(posteriors), _PATTERN, "left").drop(_PATTERN)  # 3**rules rows at most
     failed = base_failed()
     return out.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.coalesce("p_good", F.lit(0.0)) >= threshold))
 
 
 def quality(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     """One row for each document: its counts, base_failed, p_good, kept.  Counts are written once."""
-    return judge(runtime.cut(counts(docs)), threshold)
+    counted = runtime.cut(counts(docs))
+    return judge(counted, fit(counted), threshold)
 
 
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -182,10 +189,11 @@ def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: the documents that are kept, with the columns they came with.
 
-    The verdicts are computed beside the rows, so no join is needed and repeated ids do no harm.
+    Texts are counted twice, once for the patterns of votes and once beside the rows: nothing the size of
+    the corpus is written in between, no join is needed, and repeated ids do no harm.
     """
-    verdicts = counts_with_rows(docs)
-    return judge(runtime.cut(verdicts)).where("kept").select(*[F.col(f"_row.{c}").alias(c) for c in docs.columns])
+    posteriors = fit(counts(docs))
+    return judge(counts_with_rows(docs), posteriors).where("kept").select(*[F.col(f"_row.`{c}`").alias(c) for c in docs.columns])
 
 
 def counts_with_rows(docs: DataFrame) -> DataFrame:
