@@ -34,12 +34,13 @@ class Vocabulary:
         self.longest = max(map(len, ranks))
         self.bytes_of = {v: k for k, v in ranks.items()}
         self.fits: dict[tuple[int, int], bool] = {}
-        self.own: dict[bytes, int] = {}  # -1: no token, or one that merging does not reach
+        self.own: dict[bytes, int] = {}  # tokens that merging reaches
+        self.halves: dict[int, tuple[int, int] | None] = {}
 
-    def merge(self, data: bytes) -> list[int]:
-        """Plain merging of a short piece, lowest rank and leftmost first."""
+    def merge(self, data: bytes, until: int = 1) -> list[int]:
+        """Plain merging of a short piece, lowest rank and leftmost first, down to `until` parts."""
         ranks, parts = self.ranks, [data[i : i + 1] for i in range(len(data))]
-        while len(parts) > 1:
+        while len(parts) > until:
             best, at = None, -1
             for i in range(len(parts) - 1):
                 r = ranks.get(parts[i] + parts[i + 1])
@@ -51,25 +52,83 @@ class Vocabulary:
         return [ranks[p] for p in parts]
 
     def token(self, data: bytes) -> int:
+        """The rank of bytes that are a token which merging reaches, else -1."""
         got = self.own.get(data)
         if got is None:
-            rank = self.ranks.get(data, -1)
-            if rank >= 0 and self.merge(data) != [rank]:
-                rank = -1
-            if rank >= 0 or len(self.own) < 500_000:
-                self.own[data] = rank
-            got = rank
+            got = self.ranks.get(data, -1)
+            if got >= 0:
+                if self.merge(data) != [got]:
+                    got = -1
+                self.own[data] = got
         return got
 
+    def split(self, t: int) -> tuple[int, int] | None:
+        """The two tokens that merged last into t; None for a single byte."""
+        if t not in self.halves:
+            data = self.bytes_of[t]
+            self.halves[t] = tuple(self.merge(data, 2)) if len(data) > 1 else None
+        return self.halves[t]
+
     def pair(self, left: int, right: int) -> bool:
+        """Is the encoding of both tokens' bytes these two tokens?
+
+        Merges are undone from the last one back.  At each point the parts next to the border must not
+        have been mergeable before what is undone next came about (on equal terms the left merge is first).
+        """
         got = self.fits.get((left, right))
-        if got is None:
-            got = self.merge(self.bytes_of[left] + self.bytes_of[right]) == [left, right]
-            if len(self.fits) > 1_000_000:
-                self.fits.clear()
-            self.fits[left, right] = got
+        if got is not None:
+            return got
+        a, b, before = left, right, 1 << 60
+        ranks, bytes_of = self.ranks, self.bytes_of
+        while True:
+            joined = ranks.get(bytes_of[a] + bytes_of[b])
+            if joined is not None and joined < before:
+                got = False
+                break
+            sa, sb = self.split(a), self.split(b)
+            if sa is None and sb is None:
+                got = True
+                break
+            if sb is None or (sa is not None and a > b):
+                before, a = a, sa[1]
+            else:
+                before, b = b + 1, sb[0]
+        if len(self.fits) > 1_000_000:
+            self.fits.clear()
+        self.fits[left, right] = got
         return got
 
+    def encode(self, data: bytes) -> list[int]:
+        """Ids of one piece: the table's entries without keeping the table."""
+        token, pair, longest = self.token, self.pair, self.longest
+        own, fits, ranks = self.own, self.fits, self.ranks
+        last, begin = [], []
+        for end in range(1, len(data) + 1):
+            for start in range(end - longest if end > longest else 0, end):
+                piece = data[start:end]
+                if piece not in ranks:
+                    continue
+                t = own.get(piece)
+                if t is None:
+                    t = token(piece)
+                if t < 0:
+                    continue
+                if start:
+                    p = last[start - 1]
+                    ok = fits.get((p, t))
+                    if not (pair(p, t) if ok is None else ok):
+                        continue
+                last.append(t)
+                begin.append(start)
+                break
+            else:
+                raise ValueError("the vocabulary lacks a byte")
+        out, at = [], len(data)
+        while at:
+            out.append(last[at - 1])
+            at = begin[at - 1]
+        return out[::-1]
+
 
 class PrefixTable:
     """The last token of each prefix of one piece."""
@@ -124,14 +183,14 @@ class PrefixTable:
 class PieceCache(dict):
     """Ids of pieces as little-endian 32-bit integers; emptied when it has grown to its bound."""
 
-    def __init__(self, vocabulary: Vocabulary, bound: int = 500_000):
+    def __init__(self, vocabulary: Vocabulary, bound: int = 700_000):
         super().__init__()
         self.vocabulary, self.bound = vocabulary, bound
 
     def __missing__(self, piece: str) -> bytes:
         data = piece.encode()
         rank = self.vocabulary.ranks.get(data)
-        ids = [rank] if rank is not None else PrefixTable(self.vocabulary, data).ids()
+        ids = [rank] if rank is not None else self.vocabulary.encode(data)
         out = b"".join(i.to_bytes(4, "little") for i in ids)
         if len(data) <= 64:
             if len(self) >= self.bound:

@@ -41,7 +41,7 @@ from .words import U, Words, mix, process_cache, slices
 
 START = U(0x53544152545F5F31)
 END = U(0x454E445F5F5F5F31)
-SLICE = 24 << 20
+SLICE = 16 << 20
 BUCKET_TOKENS = 4_000_000
 SHARD_WORDS = 1_000_000
 HOT_SHARE = 2000  # a word with more than 1 / HOT_SHARE of all tokens is dealt by bigram: 2000 such words at most

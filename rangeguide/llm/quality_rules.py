@@ -23,12 +23,14 @@ from pyspark.sql import functions as F
 from . import runtime
 from .words import SPACE, U, Words, mix, slices, windows, inside
 
-COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "n_bangs", "n_short", "n_unique")
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper", "n_letters", "n_bangs", "n_short", "n_unique", "n_bare", "n_tailed")
 SCHEMA = "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS)
 WINDOW = 5
 
 _SYMBOL = np.zeros(256, dtype=bool)
 _SYMBOL[list(b"#*$%&|<>")] = True
+_MARK = np.zeros(256, dtype=bool)  # ends of words that running text has seldom
+_MARK[list(b"#*$%&|<>!=+~^@/")] = True
 
 
 def _per_text(flags: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -71,7 +73,12 @@ def text_counts(texts: pa.Array) -> dict[str, np.ndarray]:
     out["n_upper"] = _per_text(upper, at)
     out["n_letters"] = _per_text(upper | ((data >= 97) & (data <= 122)), at)
     out["n_bangs"] = _per_text(data == 33, at)
-    out["n_short"] = _per_text((w.ends - w.starts) <= 3, w.first)
+    letter = (upper | ((data >= 97) & (data <= 122)) | (data >= 128)).astype(np.int64)
+    total = np.r_[0, np.cumsum(letter)]
+    bare = total[w.ends] == total[w.starts]
+    out["n_bare"] = _per_text(bare, w.first)
+    out["n_short"] = _per_text(((w.ends - w.starts) <= 3) & ~bare, w.first)
+    out["n_tailed"] = _per_text(_MARK[data[w.ends - 1]], w.first)
     return out
 
 
@@ -102,16 +109,21 @@ def rules() -> dict[str, F.Column]:
     def share(x: str, of: str = "n_words") -> F.Column:
         return F.when(F.col(of) > 0, F.col(x) / F.col(of)).otherwise(0.0)
 
+    never = F.lit(False)
     return {
         "length": _rule(n < 10, n >= 60),
-        "symbols": _rule(share("n_symbols") > 0.1, share("n_symbols") < 0.01),
-        "repeats": _rule(share("n_repeat_words") > 0.2, share("n_repeat_words") < 0.02),
-        "lines": _rule(share("n_dup_lines", "n_lines") > 0.3, (F.col("n_lines") >= 2) & (F.col("n_dup_lines") == 0)),
-        "shouting": _rule(share("n_upper", "n_letters") > 0.4, (n > 0) & (share("n_upper", "n_letters") < 0.1)),
-        "bangs": _rule(share("n_bangs") > 0.2, (n > 0) & (share("n_bangs") < 0.02)),
-        "word_length": _rule((share("word_chars") < 2.5) | (share("word_chars") > 12), (share("word_chars") >= 3.5) & (share("word_chars") <= 8)),
-        "short_words": _rule(share("n_short") < 0.05, share("n_short") > 0.2),
+        "symbols": _rule(share("n_symbols") > 0.1, never),
+        "bare_words": _rule(share("n_bare") > 0.1, never),
+        "marked_ends": _rule(share("n_tailed") > 0.25, never),
+        "repeats": _rule(share("n_repeat_words") > 0.2, never),
+        "lines": _rule(share("n_dup_lines", "n_lines") > 0.3, never),
+        "shouting": _rule(share("n_upper", "n_letters") > 0.4, never),
+        "case": _rule(share("n_upper", "n_letters") > 0.3, (n > 0) & (share("n_upper", "n_letters") < 0.1)),
+        "bangs": _rule(share("n_bangs") > 0.2, never),
+        "word_length": _rule((share("word_chars") < 2.5) | (share("word_chars") > 12), (share("word_chars") >= 3.5) & (share("word_chars") <= 7)),
+        "short_words": _rule((n >= 20) & (share("n_short") < 0.12), share("n_short") > 0.25),
         "variety": _rule((n >= 20) & (share("n_unique") < 0.2), (n >= 20) & (share("n_unique") > 0.45)),
+        "plain_ends": _rule(share("n_tailed") > 0.15, (n > 0) & (share("n_tailed") < 0.02)),
     }
 
 
