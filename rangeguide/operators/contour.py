@@ -86,6 +86,19 @@ def lloyd(df: DataFrame, cols: Sequence[str], seeds: Centroids, rounds: int = 20
     return centroids, costs
 
 
+def lloyd_builtin(df: DataFrame, cols: Sequence[str], k: int, seed: int = 42, rounds: int = 20) -> list[list[float]]:
+    """Centroids by Spark ML's KMeans with parallel seeding, over all rows.
+
+    Its outcome depends on the partitioning; use `lloyd` where results must repeat.
+    """
+    from pyspark.ml.clustering import KMeans
+    from pyspark.ml.feature import VectorAssembler
+
+    points = VectorAssembler(inputCols=list(cols), outputCol="_v").transform(df.select(*cols)).select("_v")
+    model = KMeans(k=k, seed=seed, maxIter=rounds, featuresCol="_v").fit(points)
+    return [list(map(float, c)) for c in model.clusterCenters()]
+
+
 def medians(assigned: DataFrame, cols: Sequence[str], centroids: Centroids, median: str = "distance", exact: bool = False) -> DataFrame:
     """(cluster, mid): the median distance to the centroid, or the distance of the median point.
 

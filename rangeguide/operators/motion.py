@@ -151,3 +151,10 @@ def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: Prof
         return frame.assign(handle=[r[0] for r in rows], held=[r[1] for r in rows])[["trace_id", "t", "x", "handle", "held"]]
 
     return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandas(run, "trace_id long, t double, x double, handle double, held boolean")
+
+
+def follow_by_device(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: Profile) -> DataFrame:
+    """The handle model that fits the device: mouse and touch keep cursor and handle together, motion need not."""
+    from . import pointer
+
+    return follow(trace, stops, profile) if profile.kind == "motion" else pointer.follow(trace, stops, profile)

@@ -137,6 +137,19 @@ def first_hit(prev: DataFrame, stops: DataFrame) -> DataFrame:
     return p.select("step", "dim", F.when(F.col("cur") > F.col("prev"), right).when(F.col("cur") < F.col("prev"), left).alias("hit"))
 
 
+def every_value(df: DataFrame, dim: str, bounds: tuple[float, float], parts: int = 200) -> DataFrame:
+    """(value, n, upto): without grouping, every distinct value is a query of its own.
+
+    Running counts come from sums inside ranges of values plus the (few) sums of the ranges before.
+    """
+    counts = df.where(F.col(dim).isNotNull()).groupBy(F.col(dim).alias("value")).agg(F.count(F.lit(1)).alias("n"))
+    counts = counts.withColumn("_part", grid.bin_expr(F.col("value"), *bounds, parts, "clamp"))
+    sums = counts.groupBy("_part").agg(F.sum("n").alias("s"))
+    before = sums.select("_part", (F.sum("s").over(Window.partitionBy(F.lit(0)).orderBy("_part")) - F.col("s")).alias("_before"))  # `parts` rows
+    inside = counts.withColumn("_run", F.sum("n").over(Window.partitionBy("_part").orderBy("value").rowsBetween(Window.unboundedPreceding, 0)))
+    return inside.join(F.broadcast(before), "_part").select("value", "n", (F.col("_run") + F.col("_before")).alias("upto"))
+
+
 # -- other ways to choose stops -------------------------------------------------------------------------
 
 

@@ -6,10 +6,12 @@ import shutil
 import tempfile
 import uuid
 
+import pandas as pd
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators import grid, pointer, trial
+from ..operators import cost, grid, pointer, sessions, stops, trial
 from ..operators.domain import bounds
 from ..sources import tables
 from ..sources.tables import table
@@ -17,7 +19,7 @@ from ..streaming import streams
 from . import sqltext as q
 from . import workloads as wl
 from .q_summary import TRACES_SQL, rounded, traces
-from .registry import add, query
+from .registry import ORACLES, add, query
 
 # -- trials (simulated; never human results) ---------------------------------------------------------------
 
@@ -247,6 +249,73 @@ def udtf_bins(spark, d):
     return spark.sql("with b as (select min(value) lo, max(value) hi from events) select event_id, cast(least(floor((value-lo)/(hi-lo)*20),19) as bigint) as bin from events cross join b")
 
 
+@query(f"with {q.source('w3')} select \"value\", count(*) n, (sum(count(*)) over (order by \"value\"))::bigint upto from src group by \"value\"")
+def every_value(spark, d):
+    df, _, b = wl.load(spark, d, "w3")
+    return stops.every_value(df, "value", b["value"])
+
+
+@query(" union all ".join(f"select {n}::bigint n, (with {q.cells('w3', 100)} select count(*) from (select distinct " + ", ".join(f"b_{x}//{100 // n}" for x in wl.W3.dims) + " from cells)) cells" for n in (100, 50, 20, 10)))
+def choose_bins(spark, d):
+    df, dims, b = wl.load(spark, d, "w3")
+    return cost.choose_bins(df, dims, b)
+
+
+_MOVES = "mv as (select i::bigint step, ((i%3)-1)*0.05::double dx, ((i%2)*0.04::double-0.02::double) dy, case when i%2=1 then 1.1::double else 0.95::double end z from range(12) t(i)), tot as (select step, sum(dx) over w dx, sum(dy) over w dy, exp(sum(ln(z)) over w) z from mv window w as (order by step rows unbounded preceding))"
+_VP = " union all ".join(f"select step, '{x}' dim, {k}::bigint side, round({f},6) \"value\" from tot, b" for x, s in (("price", "dx"), ("qty", "dy")) for k, f in ((0, f"greatest(({x}_lo+{x}_hi)/2+{s}*({x}_hi-{x}_lo)-({x}_hi-{x}_lo)/2/z, {x}_lo)"), (1, f"least(({x}_lo+{x}_hi)/2+{s}*({x}_hi-{x}_lo)+({x}_hi-{x}_lo)/2/z, {x}_hi)")))
+
+
+@query(f"with {q.source('w1')}, {_MOVES} {_VP}")
+def viewport_moves(spark, d):
+    _, _, b = wl.load(spark, d, "w1")
+    i = F.col("id")
+    mv = spark.range(12).select(i.alias("step"), ((i % 3 - 1) * F.lit(0.05)).alias("dx"), ((i % 2) * F.lit(0.04) - F.lit(0.02)).alias("dy"), F.when(i % 2 == 1, 1.1).otherwise(0.95).alias("zoom"))
+    return rounded(sessions.viewport(mv, b, "price", "qty"))
+
+
+@query(f"with {q.source('w1')} " + " union all ".join(f"select '{x}' dim, {k}::bigint side, {x}_{s} \"value\" from b" for x in wl.W1.dims for k, s in ((0, "lo"), (1, "hi"))))
+def session_start(spark, d):
+    _, _, b = wl.load(spark, d, "w1")
+    return sessions.start(spark, b)
+
+
+@query(ORACLES["crossed_candidates"])
+def udtf_crossed(spark, d):
+    """The expansion of a move into crossed edges as a table function, as a user would write one."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="edge bigint")
+    class CrossedEdges:
+        def eval(self, prev: float, cur: float, lo: float, w: float, n: int):
+            a, b = (prev - lo) / w, (cur - lo) / w
+            for k in range(1, n):
+                if (a < k <= b) or (b <= k < a):
+                    yield (k,)
+
+    spark.udtf.register("crossed_edges", CrossedEdges)
+    _, _, b = wl.load(spark, d, "w1")
+    p = sessions.previous(sessions.random_session(spark, b, 148), b)
+    p = p.withColumn("lo", stops.per_dim(b, lambda x: F.lit(float(b[x][0])))).withColumn("w", stops.per_dim(b, lambda x: F.lit(grid.width(b, x, 20))))
+    p.createOrReplaceTempView("udtf_moves")
+    text = "select step, dim, side, edge, round(lo + edge * w, 6) pos, cast(if(cur > prev, 1, -1) as bigint) direction from udtf_moves, lateral crossed_edges(prev, cur, lo, w, 20)"
+    return spark.sql(text)
+
+
+@query(f"with {q.dense('w3', 20)}, st as (select dim, bin, abs(val-lag(val) over (partition by dim order by bin))/nullif(sum(val) over (partition by dim),0) delta from dense) select dim, bin, round(sqrt(delta),6) soft from st where bin>0")
+def feedback_udf(spark, d):
+    """A user's own feedback function, a pandas UDF."""
+    from ..operators import feedback
+    from .q_summary import _dense
+
+    @F.pandas_udf("double")
+    def soften(delta: pd.Series) -> pd.Series:
+        return delta**0.5
+
+    feedback.register("soften", soften)
+    s = stops.delta(_dense(spark, d)[0], "bins", "total")
+    return rounded(feedback.apply(s, {"soft": ("soften", ())}).select("dim", "bin", "soft"))
+
+
 # -- streams (run to the end of what is there, compared with the batch answer) -------------------------------
 
 
