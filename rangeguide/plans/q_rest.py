@@ -321,13 +321,15 @@ def feedback_udf(spark, d):
 
 def _stream(spark, d, fn, mode="complete"):
     like = table(spark, d, "events")
-    folder = tempfile.mkdtemp(prefix="rangeguide-stream-")
     name = f"s_{uuid.uuid4().hex[:10]}"
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")  # the cluster's shared folder; none on one machine
+    own = None if shared else tempfile.mkdtemp(prefix="rangeguide-stream-")
     try:
         source = tables.stream(spark, f"{d}/events.parquet*", like)
-        return streams.finish(fn(source), name, mode, f"file://{folder}")
+        return streams.finish(fn(source), name, mode, f"{shared}/{name}" if shared else f"file://{own}")
     finally:
-        shutil.rmtree(folder, ignore_errors=True)
+        if own:
+            shutil.rmtree(own, ignore_errors=True)
 
 
 @query("select time_bucket(INTERVAL '1 day', ts) \"start\", event_type slider, count(*) moves from events group by all")

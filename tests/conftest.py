@@ -5,7 +5,6 @@ import pytest
 
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 sys.path.insert(0, ROOT)
-SMALL = "/root/testdata/sf0.001"
 
 
 @pytest.fixture(scope="session")
