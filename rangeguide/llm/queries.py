@@ -27,5 +27,36 @@ def queries() -> dict:
     }
 
 
+_WORDS = r"list_filter(regexp_split_to_array({text}, '[\x20\x09-\x0D]+'), lambda x: x <> '')"
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+NEAR_DUPLICATES_SQL = f"""
+with recursive d as (select doc_id, {_WORDS.format(text=_LOWER)} ws from documents),
+s as (
+  select distinct doc_id, sh from (
+    select doc_id, array_to_string(ws[i:i + 4], ' ') sh from (select doc_id, ws, unnest(range(1, len(ws) - 3)) i from d where len(ws) >= 5)
+    union all select doc_id, array_to_string(ws, ' ') from d where len(ws) between 1 and 4)),
+n as (select doc_id, count(*) n from s group by doc_id),
+p as (select a.doc_id a, b.doc_id b, count(*) shared from s a join s b on a.sh = b.sh and a.doc_id < b.doc_id group by all),
+l as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * shared >= 85 * (x.n + y.n - shared)),
+e as (select a, b from l union all select b, a from l),
+r as (select distinct a node, a root from e union select e.b, r.root from r join e on e.a = r.node),
+c as (select node, min(root) root from r group by node)
+select d.doc_id, coalesce(n.n, 0)::bigint n_shingles, coalesce(c.root, d.doc_id)::bigint component_id, coalesce(c.root, d.doc_id) = d.doc_id kept
+from d left join n using (doc_id) left join c on c.node = d.doc_id
+"""
+
+SUBSTRING_DEDUP_SQL = f"""
+with d as (select doc_id, {_WORDS.format(text="coalesce(text, '')")} ws from documents),
+k as (select doc_id, i, array_to_string(ws[i:i + 19], ' ') k from (select doc_id, ws, unnest(range(1, len(ws) - 18)) i from d where len(ws) >= 20)),
+m as (select doc_id, i from (select doc_id, i, row_number() over (partition by k order by doc_id, i) r from k) where r > 1),
+c as (select distinct doc_id, j from (select doc_id, unnest(range(i, i + 20)) j from m)),
+w as (select doc_id, unnest(ws) word, unnest(range(1, len(ws) + 1)) j from d),
+t as (select doc_id, string_agg(word, ' ' order by j) t, count(*) n from w anti join c using (doc_id, j) group by doc_id)
+select d.doc_id, len(ws)::bigint n_words, (len(ws) - coalesce(t.n, 0))::bigint n_removed, sha256(coalesce(t.t, '')) kept_sha256
+from d left join t using (doc_id)
+"""
+
+
 def oracles() -> dict:
-    return {}
+    return {"op4_near_duplicates": NEAR_DUPLICATES_SQL, "op7_substring_dedup": SUBSTRING_DEDUP_SQL}
