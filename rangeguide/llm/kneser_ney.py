@@ -41,8 +41,8 @@ from .words import U, Words, mix, process_cache, slices
 
 START = U(0x53544152545F5F31)
 END = U(0x454E445F5F5F5F31)
-SLICE = 16 << 20
-BUCKET_TOKENS = 4_000_000
+SLICE = 12 << 20
+BUCKET_TOKENS = 1_500_000
 SHARD_WORDS = 1_000_000
 HOT_SHARE = 2000  # a word with more than 1 / HOT_SHARE of all tokens is dealt by bigram: 2000 such words at most
 
@@ -183,10 +183,12 @@ def _count_bigrams(hot: np.ndarray, buckets: int):
             for batch in slices(whole, "text", SLICE):
                 word, before, _ = tokens(batch.column(0))
                 key, at, times = np.unique(pair_key(before, word), return_index=True, return_counts=True)
-                word, before = word[at], before[at]
+                word, before, times = word[at], before[at], times.astype(np.uint32)
+                del at
                 bucket = bucket_of(key, word, hot, buckets)
                 order = np.lexsort((word, bucket))
                 word, before, times, bucket = word[order], before[order], times[order], bucket[order]
+                del key, order
                 cut = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, int)
                 ends = np.r_[cut[1:], len(bucket)]
                 blobs = [_pack(word[a:b], before[a:b], times[a:b]) for a, b in zip(cut, ends, strict=False)]
@@ -205,8 +207,10 @@ def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes
     order = np.argsort(key, kind="stable")
     key = key[order]
     at = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-    times = np.add.reduceat(times[order].astype(np.int64), at)
-    key, word, before = key[at], word[order][at], before[order][at]
+    times = np.add.reduceat(times[order], at, dtype=np.int64)
+    first = order[at]
+    del order
+    key, word, before = key[at], word[first], before[first]
     keep = times >= stored_from
     out = np.empty(int(keep.sum()), dtype=BIGRAM)
     out["key"], out["count"] = key[keep], np.minimum(times[keep], 0xFFFFFFFF)
