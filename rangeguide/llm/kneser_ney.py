@@ -5,13 +5,13 @@ bigrams first; bigram counts then travel as sorted arrays, dealt by the hash of
 word, so that a word's predecessors meet in one bucket.  The few words that make up a large share of
 the corpus are dealt over all buckets by the whole bigram instead.
 
-Storing.  A bucket's bigrams become one file of sorted 64-bit keys with their counts; the words become
-files by range of hash with count, number of predecessors and what the bigrams that start with
+Storing.  A bucket's bigrams become one file of sorted 64-bit keys with their counts and, for those seen
+once, one of sorted keys alone; the words become files by range of hash with count, number of predecessors and what the bigrams that start with
 them take from their mass.  The files lie in the shared folder and grow with the corpus; workers map
 them into memory and look keys up by binary search.
 
-Bigrams seen once are counted (discounts, predecessors, mass) but not stored: their mass stays with
-the lower order, as in pruned models.  `stored_from=1` stores them too.
+All bigrams are stored, those seen once too.  `stored_from=2` prunes: bigrams seen once are counted
+(discounts, predecessors, mass) but not stored, and their mass stays with the lower order.
 
 P(w | v) = max(c(vw) - D, 0) / c(v) + backoff(v) * P(w)
 P(w)     = max(pre(w) - D', 0) / sum pre + backoff' / (V + 1)
@@ -47,6 +47,7 @@ SHARD_WORDS = 1_000_000
 HOT_SHARE = 2000  # a word with more than 1 / HOT_SHARE of all tokens is dealt by bigram: 2000 such words at most
 
 BIGRAM = np.dtype([("key", "<u8"), ("count", "<u4")])
+SINGLE = np.dtype("<u8")
 WORD_COLUMNS = ("n", "pre", "kept", "one", "two", "more")
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double"
 
@@ -212,9 +213,13 @@ def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes
     del order
     key, word, before = key[at], word[first], before[first]
     keep = times >= stored_from
-    out = np.empty(int(keep.sum()), dtype=BIGRAM)
-    out["key"], out["count"] = key[keep], np.minimum(times[keep], 0xFFFFFFFF)
+    single = keep & (times == 1)
+    store.write(f"singles-{bucket}", key[single])
+    more = keep & ~single
+    out = np.empty(int(more.sum()), dtype=BIGRAM)
+    out["key"], out["count"] = key[more], np.minimum(times[more], 0xFFFFFFFF)
     store.write(f"bigrams-{bucket}", out)
+    del out, single, more
     words, pre = np.unique(word, return_counts=True)
     c = times[keep]
     context, kept, one, two, more = _grouped(before[keep], c, *(x.astype(np.int64) for x in (c == 1, c == 2, c >= 3)))
@@ -328,6 +333,8 @@ class Model:
             rows = order[cut[k] : cut[k + 1]]
             if len(rows):
                 out[rows] = _lookup(self.store.read(f"bigrams-{k}", BIGRAM), "key", key[rows])["count"]
+                rest = rows[out[rows] == 0]
+                out[rest] = _among(self.store.read(f"singles-{k}", SINGLE), key[rest])
         return out
 
     def unigram(self, word: np.ndarray) -> np.ndarray:
@@ -376,13 +383,20 @@ def _lookup(table: np.ndarray, field: str, wanted: np.ndarray) -> np.ndarray:
     return out
 
 
+def _among(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Whether each wanted key is one of the sorted keys."""
+    if not len(keys):
+        return np.zeros(len(wanted), dtype=bool)
+    return keys[np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)] == wanted
+
+
 def split(docs: DataFrame) -> DataFrame:
     """doc_id, text and whether the document is held out."""
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 7 == 2, F.lit(False))
     return runtime.id_text(docs).withColumn("held_out", held)
 
 
-def fit(docs: DataFrame, stored_from: int = 2) -> Model:
+def fit(docs: DataFrame, stored_from: int = 1) -> Model:
     """Count the texts of docs (all of them) and write the model to the shared folder."""
     spark = docs.sparkSession
     store = Store(f"{runtime.shared_dir(spark)}/{runtime.fresh_name('lm')}")
