@@ -10,10 +10,11 @@
    collisions expected by chance, is within five standard errors of the threshold.
 5. Candidates that hang together form a cluster, and the texts of a cluster meet in blocks of
    bounded size: every pair of blocks is one task's input.  There the full sets are intersected and
-   links with 100 * intersection >= 85 * union are confirmed; a spanning forest of them is kept.
+   links with 100 * intersection >= percent * union are confirmed; a spanning forest of them is kept.
 6. Components of the confirmed links give each document the smallest id it can reach.
 
-A pair at the threshold misses all bands with probability (1 - 0.85**4)**32 < 1e-10.
+The query op4 takes 85 percent, the pipeline's stage 80.  A pair at the threshold misses all bands with
+probability (1 - 0.85**4)**32 < 1e-10 in the query and (1 - 0.8**4)**32 < 5e-8 in the stage.
 
 Null, empty text, text without words: the empty set, linked with nothing.  Fewer than five words: the
 whole sequence is the one shingle.  Null id: not linked, component null, kept.  Rows that repeat an id
@@ -35,7 +36,8 @@ WIDTH = 5
 BUCKETS = 128
 MANTISSA = 10
 ROWS = 4  # registers in a band
-THRESHOLD = 0.85
+PERCENT = 85  # of the query op4
+STAGE_PERCENT = 80
 SMALL = 64
 BLOCK_DOCS = 256
 BLOCK_BYTES = 2 << 20
@@ -118,7 +120,7 @@ def estimate(a: np.ndarray, b: np.ndarray, n: np.ndarray, m: np.ndarray) -> np.n
     return (equal - chance) / (1 - chance)
 
 
-def slack(threshold: float = THRESHOLD) -> float:
+def slack(threshold: float = PERCENT / 100) -> float:
     return threshold - 5 * np.sqrt(threshold * (1 - threshold) / BUCKETS)
 
 
@@ -147,15 +149,19 @@ def sketches(docs: DataFrame) -> DataFrame:
     return runtime.arrow_map(runtime.id_text(docs), _sketch, SCHEMA)
 
 
-def _estimated(batches):
+def _estimated(percent: int):
     """Pairs whose estimate may still reach the threshold."""
-    for b in batches:
-        if b.num_rows == 0:
-            continue
-        regs = [np.frombuffer(b"".join(b.column(i).to_pylist()), dtype=np.uint16).reshape(-1, BUCKETS) for i in (4, 5)]
-        n, m = (b.column(i).to_numpy().astype(float) for i in (2, 3))
-        ok = (np.minimum(n, m) >= THRESHOLD * np.maximum(n, m)) & (estimate(*regs, n, m) >= slack())
-        yield b.select([0, 1]).filter(pa.array(ok))
+
+    def run(batches):
+        for b in batches:
+            if b.num_rows == 0:
+                continue
+            regs = [np.frombuffer(b"".join(b.column(i).to_pylist()), dtype=np.uint16).reshape(-1, BUCKETS) for i in (4, 5)]
+            n, m = (b.column(i).to_numpy().astype(float) for i in (2, 3))
+            ok = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & (estimate(*regs, n, m) >= slack(percent / 100))
+            yield b.select([0, 1]).filter(pa.array(ok))
+
+    return run
 
 
 def _forest(n: int):
@@ -170,7 +176,7 @@ def _forest(n: int):
     return parent, find
 
 
-def confirm(ids: np.ndarray, texts: pa.Array, percent: int = 85, columns: int = 1 << 13) -> list[tuple[int, int]]:
+def confirm(ids: np.ndarray, texts: pa.Array, percent: int = PERCENT, columns: int = 1 << 13) -> list[tuple[int, int]]:
     """A spanning forest of the links among some documents, by intersecting their full sets."""
     values, at = shingle_sets(texts)
     n, size = len(ids), np.diff(at)
@@ -200,36 +206,40 @@ def confirm(ids: np.ndarray, texts: pa.Array, percent: int = 85, columns: int =
     return out
 
 
-def _confirmed(batches):
+def _confirmed(percent: int):
     """Rows (cluster, i, j, doc_id, text) come sorted by their first three columns; links of each group."""
-    held: list[pa.RecordBatch] = []
-
-    def flush():
-        if held:
-            t = pa.Table.from_batches(held).combine_chunks()
-            held.clear()
-            links = confirm(t.column(1).to_numpy(), t.column(2).chunk(0))
-            if links:
-                a, b = zip(*links, strict=True)
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-    last = None
-    for b in batches:
-        if b.num_rows == 0:
-            continue
-        keys = np.stack([b.column(i).to_numpy() for i in range(3)], axis=1)
-        cuts = np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1
-        for low, high in zip([0, *cuts.tolist()], [*cuts.tolist(), b.num_rows], strict=True):
-            key = tuple(keys[low])
-            if key != last:
-                yield from flush()
-                last = key
-            part = b.slice(low, high - low)
-            held.append(pa.RecordBatch.from_arrays([part.column(0), part.column(3), part.column(4)], names=["cluster", "doc_id", "text"]))
-    yield from flush()
-
-
-def _candidates(classes: DataFrame) -> DataFrame:
+
+    def run(batches):
+        held: list[pa.RecordBatch] = []
+
+        def flush():
+            if held:
+                t = pa.Table.from_batches(held).combine_chunks()
+                held.clear()
+                links = confirm(t.column(1).to_numpy(), t.column(2).chunk(0), percent)
+                if links:
+                    a, b = zip(*links, strict=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+        last = None
+        for b in batches:
+            if b.num_rows == 0:
+                continue
+            keys = np.stack([b.column(i).to_numpy() for i in range(3)], axis=1)
+            cuts = np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1
+            for low, high in zip([0, *cuts.tolist()], [*cuts.tolist(), b.num_rows], strict=True):
+                key = tuple(keys[low])
+                if key != last:
+                    yield from flush()
+                    last = key
+                part = b.slice(low, high - low)
+                held.append(pa.RecordBatch.from_arrays([part.column(0), part.column(3), part.column(4)], names=["cluster", "doc_id", "text"]))
+        yield from flush()
+
+    return run
+
+
+def _candidates(classes: DataFrame, percent: int) -> DataFrame:
     """Edges (a, b) between classes that must be compared, or meet in one cluster."""
     bands = classes.select("doc_id", F.explode("bands").alias("band"))
     groups = bands.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first")).where("n > 1")
@@ -241,14 +251,14 @@ def _candidates(classes: DataFrame) -> DataFrame:
     left = regs.toDF("a", "n", "ra")
     right = regs.toDF("b", "m", "rb")
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "ra", "rb")
-    near = both.mapInArrow(_estimated, "a long, b long")
+    near = both.mapInArrow(_estimated(percent), "a long, b long")
     tied = large.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
     return near.unionByName(tied)
 
 
-def links(docs: DataFrame, classes: DataFrame) -> DataFrame:
+def links(docs: DataFrame, classes: DataFrame, percent: int = PERCENT) -> DataFrame:
     """Confirmed links (a, b) between classes; every pair of linked classes is connected by them."""
-    cluster = components(_candidates(classes)).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
+    cluster = components(_candidates(classes, percent)).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
     cluster = runtime.cut(cluster.join(classes.select("doc_id", "size"), "doc_id"))
     total = cluster.groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
     blocks = F.greatest(F.ceil(F.col("n") / BLOCK_DOCS), F.ceil(F.col("bytes") / BLOCK_BYTES))
@@ -262,11 +272,11 @@ def links(docs: DataFrame, classes: DataFrame) -> DataFrame:
     texts = runtime.id_text(docs).join(cluster.select("doc_id"), "doc_id", "left_semi")
     texts = texts.groupBy("doc_id").agg(F.min("text").alias("text"))
     met = placed.join(texts, "doc_id").select("cluster", "i", "j", "doc_id", "text")
-    return met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(_confirmed, "a long, b long")
+    return met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(_confirmed(percent), "a long, b long")
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept: one row for each row of docs."""
+def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept: one row for each row of docs; links from percent similarity on."""
     sketched = runtime.cut(sketches(docs))
     filled = sketched.where("n_shingles > 0 and doc_id is not null")
     prints = ["high", "low", "n_shingles"]
@@ -276,7 +286,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     carried = F.struct("n_shingles", "registers", "bands", "size")
     classes = filled.join(heads, ["doc_id", *prints]).groupBy("doc_id").agg(F.min(carried).alias("c")).select("doc_id", "c.*")
     classes = runtime.cut(classes)
-    found = runtime.cut(links(docs, classes))
+    found = runtime.cut(links(docs, classes, percent))
     runtime.release(docs.sparkSession)
     # rows that repeat an id with other texts tie their classes together
     twice = of.groupBy("doc_id").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b")).where("a <> b").select("a", "b")
@@ -294,7 +304,7 @@ def op4_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one document of each component stays (the one with the smallest id)."""
-    keep = near_duplicates(docs).where("kept").select("doc_id").distinct()
+    """Pipeline stage at 80 percent: one document of each component stays (the one with the smallest id)."""
+    keep = near_duplicates(docs, STAGE_PERCENT).where("kept").select("doc_id").distinct()
     named = docs.where("doc_id is null").unionByName(docs.join(keep, "doc_id", "left_semi").select(*docs.columns))
     return named

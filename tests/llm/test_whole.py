@@ -4,7 +4,7 @@ import pytest
 from conftest_llm import ODD
 from test_operators import reference_model
 
-from rangeguide.llm import kneser_ney
+from rangeguide.llm import kneser_ney, near_duplicates
 
 
 def test_registered_model_stores_bigrams_seen_once(spark, odd):
@@ -13,3 +13,16 @@ def test_registered_model_stores_bigrams_seen_once(spark, odd):
     key = lambda x: (str(x[0]), x[1])
     for g, w in zip(sorted(got, key=key), sorted(((x[0], x[2], x[6]) for x in want), key=key), strict=True):
         assert g[:2] == w[:2] and g[2] == pytest.approx(w[2], abs=1e-6)
+
+
+def test_stage_links_from_80_percent_and_the_query_from_85(spark):
+    """Two of 100 words replaced: 86 of 106 shingles are shared, 81 percent."""
+    docs = []
+    for d in range(5):
+        w = [f"d{d}w{i}" for i in range(100)]
+        docs.append((2 * d, " ".join(w)))
+        w[30], w[60] = "other", "another"
+        docs.append((2 * d + 1, " ".join(w)))
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_duplicates.stage(spark, df, "").collect()) == [0, 2, 4, 6, 8]
+    assert all(r["kept"] for r in near_duplicates.near_duplicates(df).collect())
