@@ -7,14 +7,15 @@
 3. Registers are cut into bands.  Classes that agree on a band are candidates: all pairs if at most
    `SMALL` agree; in larger groups each member is only tied to the group's smallest id.
 4. Pairs of small groups stay if the Jaccard similarity estimated from equal registers, less the
-   collisions expected by chance, is within five standard errors of the threshold.
+   collisions expected by chance, is within eight standard errors of the threshold.
 5. Candidates that hang together form a cluster, and the texts of a cluster meet in blocks of
    bounded size: every pair of blocks is one task's input.  There the full sets are intersected and
    links with 100 * intersection >= percent * union are confirmed; a spanning forest of them is kept.
 6. Components of the confirmed links give each document the smallest id it can reach.
 
 The query op4 takes 85 percent, the pipeline's stage 80.  A pair at the threshold misses all bands with
-probability (1 - 0.85**4)**32 < 1e-10 in the query and (1 - 0.8**4)**32 < 5e-8 in the stage.
+probability (1 - 0.85**4)**32 < 6e-11 in the query and (1 - 0.8**4)**32 < 5e-8 in the stage; its estimate misses step 4
+with less than 3e-12 and 6e-13 (binomial tails).  Together: less than 7e-11 and 5e-8.
 
 Null, empty text, text without words: the empty set, linked with nothing.  Fewer than five words: the
 whole sequence is the one shingle.  Null id: not linked, component null, kept.  Rows that repeat an id
@@ -38,6 +39,7 @@ MANTISSA = 10
 ROWS = 4  # registers in a band
 PERCENT = 85  # of the query op4
 STAGE_PERCENT = 80
+SLACK = 8  # standard errors of an estimate at the threshold
 SMALL = 64
 BLOCK_DOCS = 256
 BLOCK_BYTES = 2 << 20
@@ -121,7 +123,7 @@ def estimate(a: np.ndarray, b: np.ndarray, n: np.ndarray, m: np.ndarray) -> np.n
 
 
 def slack(threshold: float = PERCENT / 100) -> float:
-    return threshold - 5 * np.sqrt(threshold * (1 - threshold) / BUCKETS)
+    return threshold - SLACK * np.sqrt(threshold * (1 - threshold) / BUCKETS)
 
 
 def _sketch(batches):

@@ -1,5 +1,7 @@
 """The registered queries do the whole job, not a cut of it."""
 
+import math
+
 import pytest
 from conftest_llm import ODD
 from test_operators import reference_model
@@ -26,3 +28,10 @@ def test_stage_links_from_80_percent_and_the_query_from_85(spark):
     df = spark.createDataFrame(docs, "doc_id long, text string")
     assert sorted(r["doc_id"] for r in near_duplicates.stage(spark, df, "").collect()) == [0, 2, 4, 6, 8]
     assert all(r["kept"] for r in near_duplicates.near_duplicates(df).collect())
+
+
+@pytest.mark.parametrize("percent", [80, 85])
+def test_estimate_hardly_drops_a_pair_at_the_threshold(percent):
+    t, n = percent / 100, near_duplicates.BUCKETS
+    low = near_duplicates.slack(t) * n
+    assert sum(math.comb(n, i) * t**i * (1 - t) ** (n - i) for i in range(n) if i < low) < 1e-11
