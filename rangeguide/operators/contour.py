@@ -22,15 +22,14 @@ def seed_diagonal(k: int, dims: int) -> list[list[float]]:
 
 
 def bounded_sample(df: DataFrame, cols: Sequence[str], rows: int = 20_000, seed: int = 7) -> np.ndarray:
-    """At most `rows` rows by a hash of their values: the same rows for any partitioning.
+    """At most `rows` rows by a key drawn for each row, so that rows with equal values are drawn apart.
 
-    Rows are thinned by the hash before they are ordered, so no task sorts more than a few times `rows`.
+    The keys repeat for the same files and partitions.  Rows are thinned by the key before they are ordered,
+    so no task sorts more than a few times `rows`.
     """
-    h = F.xxhash64(F.lit(seed), *cols)
-    total = df.count()
-    keep = min(1.0, 2.0 * rows / max(total, 1))
-    thin = df.select(*cols, h.alias("_h")).where(F.pmod("_h", F.lit(1_000_000)) < int(1_000_000 * keep) if keep < 1 else F.lit(True))
-    got = thin.orderBy("_h", *cols).limit(rows).select(*cols).collect()
+    keep = 2.0 * rows / max(df.count(), 1)
+    drawn = df.select(*cols, F.rand(seed).alias("_h"))
+    got = drawn.where(F.col("_h") < keep).orderBy("_h", *cols).limit(rows).select(*cols).collect()
     return np.array([tuple(r) for r in got], dtype=float).reshape(-1, len(cols))
 
 
@@ -75,6 +74,8 @@ def lloyd(df: DataFrame, cols: Sequence[str], seeds: Centroids, rounds: int = 20
     centroids, costs = [list(map(float, c)) for c in seeds], []
     for _ in range(rounds):
         got = assign(df, cols, centroids).groupBy("cluster").agg(*[F.avg(c) for c in cols], F.sum("dist2")).collect()
+        if not got:
+            break
         got = sorted(tuple(r) for r in got)
         costs.append(sum(r[-1] for r in got))
         new = [list(r[1:-1]) for r in got]
@@ -205,21 +206,21 @@ class Contour:
 def fit(df: DataFrame, dims: Sequence[str], bounds: Bounds, n: Bins, k: int, seeds: Centroids | None = None, tau: float = 3.0, median: str = "distance", rounds: int = 20, sample_rows: int = 20_000, exact: bool = False, how: str = "minmax") -> Contour:
     """Normalise, cluster, drop outliers, cluster again from the same seeds, and histogram every dimension.
 
-    Centroids are moved on a bounded sample (sample_rows); assignment, outliers and histograms read all rows:
-    three scans, whatever the rounds.
+    All rows move the centroids, a scan for each round; a bounded sample (sample_rows) only gives the seeds
+    if there are none.
     """
     cols = [f"z_{d}" for d in dims]
     scaled = normalise(df, dims, how, bounds if how == "minmax" else None).where(" and ".join(f"{c} is not null" for c in cols))
-    points = bounded_sample(scaled, cols, sample_rows)
-    if not len(points):
-        points = np.zeros((1, len(cols)))
-    start = seeds or seed_farthest(points, k)
-    first = _lloyd_local(points, start, rounds)
-    kept = trim(assign(scaled, cols, first), cols, first, tau, median, exact)
-    # the kept part of the sample, by the same rule on the driver
-    second = _lloyd_local(_trim_local(points, first, tau), start, rounds)
-    again = assign(kept.drop("cluster", "dist2"), cols, second)
-    return Contour(histograms(again, dims, bounds, n), second, bounds, n)
+    start = seeds or seed_farthest(bounded_sample(scaled, cols, sample_rows), k) or [[0.0] * len(cols)]
+    first, _ = lloyd(scaled, cols, start, rounds)
+    assigned = assign(scaled, cols, first)
+    # a number for each cluster, as literals: the rounds below do not compute it again
+    mids = {r["cluster"]: r["mid"] for r in medians(assigned, cols, first, median, exact).collect()}
+    mid = F.element_at(F.array(*[F.lit(mids.get(c)).cast("double") for c in range(len(first))]), (F.col("cluster") + 1).cast("int"))
+    ratio = F.when(mid > 0, F.sqrt("dist2") / mid)
+    kept = assigned.where(ratio.isNull() | (ratio <= tau)).drop("cluster", "dist2")
+    second, _ = lloyd(kept, cols, start, rounds)
+    return Contour(histograms(assign(kept, cols, second), dims, bounds, n), second, bounds, n)
 
 
 def _nearest(points: np.ndarray, centroids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -237,10 +238,3 @@ def _lloyd_local(points: np.ndarray, seeds: Centroids, rounds: int, tol: float =
             return new.tolist()
         c = new
     return c.tolist()
-
-
-def _trim_local(points: np.ndarray, centroids: Centroids, tau: float) -> np.ndarray:
-    at, d = _nearest(points, np.array(centroids))
-    d = np.sqrt(d)
-    mid = np.array([np.median(d[at == k]) if (at == k).any() else 0.0 for k in range(len(centroids))])[at]
-    return points[(mid == 0) | (d <= tau * mid)]

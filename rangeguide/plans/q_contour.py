@@ -192,7 +192,7 @@ def contour_session(spark, d):
 
 @query()
 def contour_fit_w4(spark, d):
-    """The whole backend: normalise, cluster, drop outliers, cluster again, histograms; centroids from a sample."""
+    """The whole backend: normalise, cluster, drop outliers, cluster again, histograms; all rows move the centroids."""
     df, dims, b = wl.load(spark, d, "w4")
     return contour.fit(df, dims, b, 20, K, SEEDS).hists
 
