@@ -224,9 +224,13 @@ def fit(df: DataFrame, dims: Sequence[str], bounds: Bounds, n: Bins, k: int, see
 
 
 def _nearest(points: np.ndarray, centroids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    d = ((points[:, None, :] - centroids[None]) ** 2).sum(2)
-    at = d.argmin(1)
-    return at, d[np.arange(len(points)), at]
+    at, near = np.zeros(len(points), dtype=np.int64), np.zeros(len(points))
+    for low in range(0, len(points), 1 << 14):  # bounds the table of distances
+        part = slice(low, low + (1 << 14))
+        d = ((points[part, None, :] - centroids[None]) ** 2).sum(2)
+        at[part] = d.argmin(1)
+        near[part] = d.min(1)
+    return at, near
 
 
 def _lloyd_local(points: np.ndarray, seeds: Centroids, rounds: int, tol: float = 1e-6) -> list[list[float]]:

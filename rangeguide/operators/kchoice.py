@@ -1,7 +1,8 @@
-"""How many clusters: the gap statistic on a bounded sample, and rules that read its table."""
+"""How many clusters: the gap statistic on a sample, and rules that read its table."""
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 import numpy as np
@@ -18,13 +19,15 @@ def cost(points: np.ndarray, k: int, rounds: int = 30) -> float:
     return float(_nearest(points, centroids)[1].sum())
 
 
-def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 10, rows: int = 1000, seed: int = 42) -> DataFrame:
+def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 10, rows: int = 1000, seed: int = 42, share: float = 0.0) -> DataFrame:
     """(k, gap, se): log cost of uniform reference sets in the sample's box, less that of the sample.
 
-    (references + 1) * k_max fits of a sample of at most `rows` rows, dealt out over the executors.  Fewer than
-    two distinct points: no rows.
+    (references + 1) * k_max fits of a sample of at most `rows` rows, or of that share of the table if it is more,
+    dealt out over the executors.  Fewer than two distinct points: no rows.
     """
     spark: SparkSession = df.sparkSession
+    if share:
+        rows = max(rows, math.ceil(share * df.count()))
     points = bounded_sample(df, cols, rows, seed)
     tasks = spark.range(k_max * (references + 1)).select((F.col("id") % k_max + 1).alias("k"), F.floor(F.col("id") / k_max).cast("long").alias("b"))
     usable = len(np.unique(points, axis=0)) > 1

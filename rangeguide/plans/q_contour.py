@@ -209,16 +209,21 @@ def contour_step(spark, d):
     return rounded(spark.createDataFrame(out, "step long, n double"), 4)
 
 
+def _gaps(df, dims, b):
+    """k from 1 to 50, ten reference sets, 1 % of the rows (1,000 at least)."""
+    return kchoice.gap(normalise(df, dims, "minmax", b), [f"z_{x}" for x in dims], k_max=50, share=0.01)
+
+
 @query()
 def gap_statistic(spark, d):
     df, dims, b = wl.load(spark, d, "w4")
-    return rounded(kchoice.gap(normalise(df, dims, "minmax", b), Z, 12, 5, 600))
+    return rounded(_gaps(df, dims, b))
 
 
 @query()
 def gap_pick(spark, d):
     df, dims, b = wl.load(spark, d, "w4")
-    return kchoice.pick(kchoice.gap(normalise(df, dims, "minmax", b), Z, 12, 5, 600), "first_se")
+    return kchoice.pick(_gaps(df, dims, b), "first_se")
 
 
 _GAPS = "gp as (select (event_id+1)::bigint k, round(\"value\"/100,6) gap, round(\"value\"/5000,6) se from events where event_id<30)"

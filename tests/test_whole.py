@@ -3,7 +3,8 @@
 import numpy as np
 import pytest
 
-from rangeguide.operators import contour
+from rangeguide.operators import contour, kchoice
+from rangeguide.plans import catalog
 
 
 def test_all_rows_move_the_centroids(spark):
@@ -20,3 +21,16 @@ def test_sample_draws_rows_not_values(spark):
     df = spark.range(30_000).selectExpr("case when id % 3 = 0 then 0.5D else id / 30000.0D end as x")
     drawn = contour.bounded_sample(df, ["x"], 3000)
     assert len(drawn) == 3000 and 0.25 < (drawn == 0.5).mean() < 0.42
+
+
+def test_gap_statistic_goes_to_fifty(spark):
+    got = catalog.queries()["gap_statistic"](spark, "/root/testdata/sf0.001").collect()
+    assert sorted(r["k"] for r in got) == list(range(1, 51))
+
+
+def test_gap_sample_grows_with_the_table(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(kchoice, "bounded_sample", lambda df, cols, rows, seed: seen.append(rows) or np.zeros((0, 1)))
+    for n in (5_000, 300_000):
+        kchoice.gap(spark.range(n).selectExpr("id * 1.0D as x"), ["x"], 3, 2, share=0.01)
+    assert seen == [1000, 3000]
