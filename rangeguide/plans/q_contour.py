@@ -269,15 +269,21 @@ def grid_components(spark, d):
 # -- the experiments ---------------------------------------------------------------------------------------
 
 
+def _gap_k(df, dims, b):
+    """Clusters by the gap statistic (1 if there are no two distinct points)."""
+    return kchoice.pick(_gaps(df, dims, b), "first_se").first()[0] or 1
+
+
 @query()
 def experiment_reduction(spark, d):
-    """(workload, n, method, rows_left): how small the summaries are for 20 and 50 bins."""
+    """(workload, n, method, rows_left): how small the summaries are for 20 and 50 bins, k by the gap statistic."""
     out = None
     for w in ("w1", "w2", "w3"):
         df, dims, b = wl.load(spark, d, w)
+        k = _gap_k(df, dims, b)
         for n in (20, 50):
             cells = grid.build(df, dims, b, n)
-            fitted = contour.fit(df, dims, b, n, 6, contour.seed_diagonal(6, len(dims)))
+            fitted = contour.fit(df, dims, b, n, k)
             for method, s in (("grid", cells), ("contour", fitted.hists), ("raw", df)):
                 one = s.agg(F.count(F.lit(1)).alias("rows_left")).select(F.lit(w).alias("workload"), F.lit(n).cast("long").alias("n"), F.lit(method).alias("method"), "rows_left")
                 out = one if out is None else out.unionByName(one)
@@ -290,7 +296,7 @@ def experiment_distance(spark, d):
     from ..operators import sample
 
     out = None
-    for w in ("w1", "w3", "w4"):
+    for w in ("w1", "w2", "w3", "w4"):
         df, dims, b = wl.load(spark, d, w)
         s = sessions.states(sessions.random_session(spark, b, STEPS[w]), b)
         exact = answer.exact_aligned(df, s, dims)
@@ -313,11 +319,11 @@ def experiment_distance(spark, d):
 def experiment_dimensions(spark, d):
     """(d, cells, contour_rows): rows left as dimensions grow, on the first elements of the vectors."""
     out = None
-    for k in (2, 3, 4, 6, 8):
+    for k in (2, 3, 4, 6, 8, 12, 16):
         dims = [f"e{i}" for i in range(k)]
         df = wl.w5(spark, d, k)
         b = bounds(df, dims)
-        fitted = contour.fit(df, dims, b, 20, 4, contour.seed_diagonal(4, k))
+        fitted = contour.fit(df, dims, b, 20, 6, contour.seed_diagonal(6, k))
         row = grid.build(df, dims, b, 20).agg(F.count(F.lit(1)).alias("cells")).crossJoin(fitted.hists.agg(F.count(F.lit(1)).alias("contour_rows")))  # one row each
         one = row.select(F.lit(k).cast("long").alias("d"), "cells", "contour_rows")
         out = one if out is None else out.unionByName(one)

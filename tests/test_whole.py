@@ -34,3 +34,31 @@ def test_gap_sample_grows_with_the_table(spark, monkeypatch):
     for n in (5_000, 300_000):
         kchoice.gap(spark.range(n).selectExpr("id * 1.0D as x"), ["x"], 3, 2, share=0.01)
     assert seen == [1000, 3000]
+
+
+@pytest.fixture
+def asked(spark, monkeypatch):
+    """Which fits and workloads an experiment asks for; fits themselves are left out."""
+    from rangeguide.plans import q_contour
+
+    seen = {"fits": [], "loads": []}
+    hists = spark.createDataFrame([], "cluster long, dim string, bin long, val long")
+    load = q_contour.wl.load
+
+    def fit(df, dims, bounds, n, k, *rest):
+        seen["fits"].append((len(dims), k))
+        return contour.Contour(hists, [], bounds, n)
+
+    monkeypatch.setattr(contour, "fit", fit)
+    monkeypatch.setattr(q_contour.wl, "load", lambda spark, d, w: seen["loads"].append(w) or load(spark, d, w))
+    return seen
+
+
+def test_dimensions_go_to_sixteen(spark, asked):
+    catalog.queries()["experiment_dimensions"](spark, "/root/testdata/sf0.001")
+    assert asked["fits"] == [(d, 6) for d in (2, 3, 4, 6, 8, 12, 16)]
+
+
+def test_distance_covers_all_four_workloads(spark, asked):
+    catalog.queries()["experiment_distance"](spark, "/root/testdata/sf0.001")
+    assert asked["loads"] == ["w1", "w2", "w3", "w4"]
