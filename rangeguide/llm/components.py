@@ -2,8 +2,8 @@
 
 Alternates two steps until the edges stop changing: every node sends its larger neighbours to its
 smallest one, then its smaller ones.  Each node then points at the smallest id it can reach.  Minima
-are aggregated (in part before the shuffle) and joined back, so a node with very many neighbours is
-an ordinary skewed join that Spark splits.
+are aggregated in part before the shuffle.  They are joined back by `spread_join`, so the edges of a node
+with very many neighbours never meet in one task.  A round's table is removed when the next one is written.
 """
 
 from __future__ import annotations
@@ -14,38 +14,43 @@ from pyspark.sql import functions as F
 from . import runtime
 
 
-def _star(pairs: DataFrame) -> DataFrame:
+def _least(pairs: DataFrame) -> DataFrame:
+    """(u, m, n): the smallest of u and its v, and how many v it has."""
+    return pairs.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+
+
+def _star(pairs: DataFrame, total: int) -> DataFrame:
     """pairs (u, v): point each v, and u, at the smallest of u and its v."""
-    low = pairs.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    moved = pairs.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-    own = low.select("u", F.col("m").alias("v"))
-    return moved.unionByName(own).where("u <> v").distinct()
+    low = _least(pairs)
+    moved = runtime.spread_join(pairs, low, ["u"], "n", total).select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return moved.unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
 
 
-def _large(edges: DataFrame) -> DataFrame:
+def _large(edges: DataFrame, total: int) -> DataFrame:
+    """Point the larger neighbours of each node at its smallest one (or at itself)."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    return both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+    moved = runtime.spread_join(both.where("v > u"), _least(both), ["u"], "n", total)
+    return moved.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
 
 
 def _mark(edges: DataFrame) -> tuple:
-    got = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-    return tuple(got)
+    return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
 
 def components(edges: DataFrame, left: str = "a", right: str = "b") -> DataFrame:
     """(node, root) for every node with an edge to another: root is the smallest node reachable.
 
-    Nulls and loops are dropped.  No edges: no rows.
+    Nulls and loops are dropped.  No edges: no rows.  The table it reads from stays until the driver ends.
     """
-    now = edges.select(F.greatest(left, right).alias("u"), F.least(left, right).alias("v")).where("u <> v").distinct()
-    now = runtime.cut(now)
+    now = runtime.cut(edges.select(F.greatest(left, right).alias("u"), F.least(left, right).alias("v")).where("u <> v").distinct())
     mark = _mark(now)
     while mark[0]:
-        now = runtime.cut(_star(_large(now)))
-        new = _mark(now)
-        if new == mark:
+        total = 2 * mark[0]  # each edge in both directions
+        halfway = runtime.cut(_large(now, total))
+        after = runtime.cut(_star(halfway, total))
+        runtime.drop(now, halfway)
+        now, before, mark = after, mark, _mark(after)
+        if mark == before:
             break
-        mark = new
     pointed = now.select(F.col("u").alias("node"), F.col("v").alias("root"))
     return pointed.unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root"))).distinct()

@@ -1,9 +1,9 @@
 """Language-model scores: an interpolated modified Kneser-Ney bigram model counted in Spark.
 
 Counting.  Words of training texts become 64-bit hashes.  Each batch of texts counts its own words and
-bigrams first; bigram counts then travel as sorted arrays, dealt by the hash of the second
-word, so that a word's predecessors meet in one bucket.  The few words that make up a large share of
-the corpus are dealt over all buckets by the whole bigram instead.
+bigrams first; bigram counts then travel as sorted arrays, dealt by the hash of the whole bigram, so
+that buckets are even however frequent a word is.  What a bucket knows of each word (its predecessors
+there, the counts that start with it there) is added up over buckets afterwards.
 
 Storing.  A bucket's bigrams become one file of sorted 64-bit keys with their counts and, for those seen
 once, one of sorted keys alone; the words become files by range of hash with count, number of predecessors and what the bigrams that start with
@@ -20,31 +20,26 @@ D depends on the count (1, 2, 3 and more) and comes from counts of counts; an un
 last term, after an unknown word P(w) is all there is.  A text is its words and one end, after a start.
 
 Null or empty text: the end alone.  Null id: not held out, used for training.  Empty table: no rows.
-No training text at all: every word is unknown and P(w) = 1 / (V + 1) with V = 0.
+No training text at all: every word is unknown and P(w) = 1 / (V + 1) with V = 0.  Rows that repeat an id, or a
+whole row, are counted and scored as often as they occur.  Very long texts are read whole, one to a slice.
 """
 
 from __future__ import annotations
 
-import atexit
-import math
-import os
-import tempfile
-
 import numpy as np
 import pyarrow as pa
-from pyarrow import fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import runtime
-from .words import U, Words, mix, process_cache, slices
+from .store import Store
+from .words import U, Words, mix, slices
 
 START = U(0x53544152545F5F31)
 END = U(0x454E445F5F5F5F31)
 SLICE = 12 << 20
 BUCKET_TOKENS = 1_500_000
 SHARD_WORDS = 1_000_000
-HOT_SHARE = 2000  # a word with more than 1 / HOT_SHARE of all tokens is dealt by bigram: 2000 such words at most
 
 BIGRAM = np.dtype([("key", "<u8"), ("count", "<u4")])
 SINGLE = np.dtype("<u8")
@@ -52,65 +47,6 @@ WORD_COLUMNS = ("n", "pre", "kept", "one", "two", "more")
 SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double"
 
 
-# -- files in the shared folder -------------------------------------------------------------------
-
-
-class Store:
-    """Arrays as files under a folder that every executor reaches, mapped into memory by readers."""
-
-    def __init__(self, uri: str):
-        self.uri = uri
-
-    def _place(self) -> tuple[pafs.FileSystem, str]:
-        return pafs.FileSystem.from_uri(self.uri)
-
-    def write(self, name: str, array: np.ndarray) -> None:
-        """Under a passing name first, so that a task run twice leaves one whole file."""
-        fs, base = self._place()
-        fs.create_dir(base, recursive=True)
-        passing = f"{base}/.{runtime.fresh_name(name)}"
-        with fs.open_output_stream(passing) as out:
-            out.write(np.ascontiguousarray(array).tobytes())
-        fs.move(passing, f"{base}/{name}")
-
-    def read(self, name: str, dtype: np.dtype) -> np.ndarray:
-        key = ("mapped", self.uri, name)
-        cache = process_cache()
-        if key not in cache:
-            fs, base = self._place()
-            path = f"{base}/{name}"
-            info = fs.get_file_info(path)
-            if info.type == pafs.FileType.NotFound or info.size == 0:
-                cache[key] = np.zeros(0, dtype)
-            elif isinstance(fs, pafs.LocalFileSystem):
-                cache[key] = np.memmap(path, dtype=dtype, mode="r")
-            else:  # a store that cannot be mapped: one local copy for each worker process
-                handle, local = tempfile.mkstemp(prefix="rangeguide-lm-")
-                with os.fdopen(handle, "wb") as out, fs.open_input_stream(path) as source:
-                    while part := source.read(8 << 20):
-                        out.write(part)
-                cache[key] = np.memmap(local, dtype=dtype, mode="r")
-                os.unlink(local)
-        return cache[key]
-
-    def drop(self) -> None:
-        fs, base = self._place()
-        if fs.get_file_info(base).type == pafs.FileType.Directory:
-            fs.delete_dir(base)
-
-
-_STORES: list[Store] = []
-
-
-@atexit.register
-def _drop_stores() -> None:
-    for store in _STORES:
-        try:
-            store.drop()
-        except OSError:
-            pass
-
-
 # -- tokens ------------------------------------------------------------------------------------------
 
 
@@ -135,25 +71,14 @@ def pair_key(before: np.ndarray, word: np.ndarray) -> np.ndarray:
         return mix(before * U(0x9FB21C651E98DF25) + word)
 
 
-def bucket_of(key: np.ndarray, word: np.ndarray, hot: np.ndarray, n: int) -> np.ndarray:
-    """Bucket of each bigram: by its word, or by the whole bigram if the word is hot."""
-    spread = np.where(np.isin(word, hot), key, mix(word))
-    return ((spread >> U(32)) * U(n) >> U(32)).astype(np.int32)
+def bucket_of(key: np.ndarray, n: int) -> np.ndarray:
+    """Bucket of each bigram: a range of its key, so that no word, however frequent, makes a large bucket."""
+    return ((key >> U(32)) * U(n) >> U(32)).astype(np.int32)
 
 
 # -- counting ------------------------------------------------------------------------------------------
 
 
-def _grouped(values: np.ndarray, *sums: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Sorted distinct values, and the sums of other arrays over each."""
-    if not len(values):
-        return values, *sums
-    order = np.argsort(values, kind="stable")
-    v = values[order]
-    at = np.flatnonzero(np.r_[True, v[1:] != v[:-1]])
-    return v[at], *(np.add.reduceat(s[order], at) for s in sums)
-
-
 def _count_words(batches):
     for whole in batches:
         for batch in slices(whole, "text", SLICE):
@@ -162,34 +87,27 @@ def _count_words(batches):
 
 
 def _pack(words: np.ndarray, before: np.ndarray, times: np.ndarray) -> bytes:
-    """Bigrams sorted by word: distinct words, predecessors of each, predecessors, counts."""
-    at = np.flatnonzero(np.r_[True, words[1:] != words[:-1]])
-    size = np.diff(np.r_[at, len(words)]).astype("<u4")
-    return b"".join([len(at).to_bytes(4, "little"), words[at].tobytes(), size.tobytes(), before.tobytes(), times.astype("<u4").tobytes()])
+    """Bigrams in one value: how many, second words, first words, counts as bytes, and those of 255 and more in full."""
+    large = times[times >= 255]
+    return b"".join([len(words).to_bytes(4, "little"), words.tobytes(), before.tobytes(), np.minimum(times, 255).astype("u1").tobytes(), large.astype("<u4").tobytes()])
 
 
 def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     n = int.from_bytes(data[:4], "little")
-    words = np.frombuffer(data, "<u8", n, 4)
-    size = np.frombuffer(data, "<u4", n, 4 + 8 * n)
-    total = int(size.sum())
-    before = np.frombuffer(data, "<u8", total, 4 + 12 * n)
-    times = np.frombuffer(data, "<u4", total, 4 + 12 * n + 8 * total)
-    return np.repeat(words, size), before, times
+    words, before = np.frombuffer(data, "<u8", n, 4), np.frombuffer(data, "<u8", n, 4 + 8 * n)
+    times = np.frombuffer(data, "u1", n, 4 + 16 * n).astype("<u4")
+    times[times == 255] = np.frombuffer(data, "<u4", offset=4 + 17 * n)
+    return words, before, times
 
 
-def _count_bigrams(hot: np.ndarray, buckets: int):
+def _count_bigrams(buckets: int):
     def run(batches):
         for whole in batches:
             for batch in slices(whole, "text", SLICE):
                 word, before, _ = tokens(batch.column(0))
                 key, at, times = np.unique(pair_key(before, word), return_index=True, return_counts=True)
-                word, before, times = word[at], before[at], times.astype(np.uint32)
-                del at
-                bucket = bucket_of(key, word, hot, buckets)
-                order = np.lexsort((word, bucket))
-                word, before, times, bucket = word[order], before[order], times[order], bucket[order]
-                del key, order
+                word, before, bucket = word[at], before[at], bucket_of(key, buckets)  # buckets ascend with keys
+                del key, at
                 cut = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, int)
                 ends = np.r_[cut[1:], len(bucket)]
                 blobs = [_pack(word[a:b], before[a:b], times[a:b]) for a, b in zip(cut, ends, strict=False)]
@@ -220,21 +138,17 @@ def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes
     out["key"], out["count"] = key[more], np.minimum(times[more], 0xFFFFFFFF)
     store.write(f"bigrams-{bucket}", out)
     del out, single, more
-    words, pre = np.unique(word, return_counts=True)
-    c = times[keep]
-    context, kept, one, two, more = _grouped(before[keep], c, *(x.astype(np.int64) for x in (c == 1, c == 2, c >= 3)))
-    zero_w, zero_c = np.zeros(len(words), np.int64), np.zeros(len(context), np.int64)
-    columns = [
-        np.r_[zero_w, zero_c],
-        np.r_[pre.astype(np.int64), zero_c],
-        np.r_[zero_w, kept],
-        np.r_[zero_w, one],
-        np.r_[zero_w, two],
-        np.r_[zero_w, more],
-    ]
+    c, n = times[keep], len(word)
+    hashes, of = np.unique(np.r_[word, before[keep]], return_inverse=True)
+    context = of[n:]
+
+    def total(which: np.ndarray, weight: np.ndarray | None = None) -> np.ndarray:
+        return np.bincount(which, weights=weight, minlength=len(hashes)).astype(np.int64)
+
+    columns = [total(of[:0]), total(of[:n]), total(context, c), *(total(context, x) for x in (c == 1, c == 2, c >= 3))]
     counts = [np.r_[col, [int((times == k).sum())]] for k, col in zip((1, 2, 3, 4, 0, 0), columns, strict=True)]
-    hashes = pa.concat_arrays([pa.array(np.r_[words, context].view(np.int64)), pa.array([None], pa.int64())])
-    return pa.RecordBatch.from_arrays([hashes, *(pa.array(x) for x in counts)], names=["hash", *WORD_COLUMNS])
+    named = pa.concat_arrays([pa.array(hashes.view(np.int64)), pa.array([None], pa.int64())])
+    return pa.RecordBatch.from_arrays([named, *(pa.array(x) for x in counts)], names=["hash", *WORD_COLUMNS])
 
 
 def _merge_bigrams(store: Store, stored_from: int):
@@ -307,9 +221,9 @@ def discounts(n1: float, n2: float, n3: float, n4: float) -> tuple[float, float,
 class Model:
     """Where the arrays are, and the few numbers that all scores need."""
 
-    def __init__(self, store: Store, n: int, v: int, texts: int, buckets: int, shards: int, hot: np.ndarray, high: tuple, low: tuple, pre: int, spare: float):
+    def __init__(self, store: Store, n: int, v: int, texts: int, buckets: int, shards: int, high: tuple, low: tuple, pre: int, spare: float):
         self.store, self.n, self.v, self.texts = store, n, v, texts
-        self.buckets, self.shards, self.hot = buckets, shards, hot
+        self.buckets, self.shards = buckets, shards
         self.high, self.low, self.pre, self.spare = high, low, pre, spare
 
     def words(self, hashes: np.ndarray) -> np.ndarray:
@@ -323,18 +237,15 @@ class Model:
                 out[cut[k] : cut[k + 1]] = _lookup(self.store.read(f"words-{k}", WORD), "hash", part)
         return out
 
-    def bigrams(self, key: np.ndarray, word: np.ndarray) -> np.ndarray:
-        """Counts of distinct bigrams (0 if not stored)."""
+    def bigrams(self, key: np.ndarray) -> np.ndarray:
+        """Counts of sorted distinct bigrams (0 if not stored)."""
         out = np.zeros(len(key), dtype=np.int64)
-        bucket = bucket_of(key, word, self.hot, self.buckets)
-        order = np.lexsort((key, bucket))
-        cut = np.searchsorted(bucket[order], np.arange(self.buckets + 1))
-        for k in range(self.buckets):
-            rows = order[cut[k] : cut[k + 1]]
-            if len(rows):
-                out[rows] = _lookup(self.store.read(f"bigrams-{k}", BIGRAM), "key", key[rows])["count"]
-                rest = rows[out[rows] == 0]
-                out[rest] = _among(self.store.read(f"singles-{k}", SINGLE), key[rest])
+        cut = np.searchsorted(bucket_of(key, self.buckets), np.arange(self.buckets + 1))
+        for k in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+            part, of = key[cut[k] : cut[k + 1]], out[cut[k] : cut[k + 1]]
+            of[:] = _lookup(self.store.read(f"bigrams-{k}", BIGRAM), "key", part)["count"]
+            rest = of == 0
+            of[rest] = _among(self.store.read(f"singles-{k}", SINGLE), part[rest])
         return out
 
     def unigram(self, word: np.ndarray) -> np.ndarray:
@@ -362,7 +273,7 @@ class Model:
         total = np.where(before[first] == START, self.texts, v["n"])
         c = np.zeros(len(key), dtype=np.int64)
         may = (w["n"] > 0) & (total > 0)
-        c[may] = self.bigrams(key[may], word[first][may])
+        c[may] = self.bigrams(key[may])
         d = np.array([0.0, *self.high])[np.minimum(c, 3)]
         p = np.maximum(c - d, 0) / np.maximum(total, 1) + self.backoff(v, total) * self.unigram(w)
         log = np.log10(p)
@@ -399,34 +310,29 @@ def split(docs: DataFrame) -> DataFrame:
 def fit(docs: DataFrame, stored_from: int = 1) -> Model:
     """Count the texts of docs (all of them) and write the model to the shared folder."""
     spark = docs.sparkSession
-    store = Store(f"{runtime.shared_dir(spark)}/{runtime.fresh_name('lm')}")
-    _STORES.append(store)
+    store = Store(runtime.scratch_folder(spark, "lm"))
     texts = docs.select("text")
     words = runtime.cut(texts.mapInArrow(_count_words, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("n")))
-    runtime.release(spark)
     end = int(END.astype(np.int64))
     total, kinds, n_texts = words.agg(F.sum("n"), F.count(F.lit(1)), F.sum(F.when(F.col("hash") == end, F.col("n")))).first()
     total, n_texts = int(total or 0), int(n_texts or 0)
-    hot = words.where(F.col("n") > total // HOT_SHARE).orderBy(F.desc("n"), "hash").limit(HOT_SHARE).select("hash").collect()
-    hot = np.array([r[0] for r in hot], dtype=np.int64).view(np.uint64)
     buckets, shards = max(1, -(-total // BUCKET_TOKENS)), max(1, -(-kinds // SHARD_WORDS))
-    blobs = texts.mapInArrow(_count_bigrams(hot, buckets), "bucket int, blob binary")
-    dealt = blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket")
-    stats = dealt.mapInArrow(_merge_bigrams(store, stored_from), STATS)
+    blobs = texts.mapInArrow(_count_bigrams(buckets), "bucket int, blob binary")
+    stats = blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_merge_bigrams(store, stored_from), STATS)
     plain = words.select("hash", "n", *[F.lit(0).cast("long").alias(c) for c in WORD_COLUMNS[1:]])
-    summed = stats.unionByName(plain).groupBy("hash").agg(*[F.sum(c).alias(c) for c in WORD_COLUMNS])
-    summed = runtime.cut(summed)
-    del blobs, dealt, stats, words, plain
-    runtime.release(spark)
+    summed = runtime.cut(stats.unionByName(plain).groupBy("hash").agg(*[F.sum(c).alias(c) for c in WORD_COLUMNS]))
+    runtime.drop(words)
     ones = summed.where("hash is null").first()
     high = discounts(*ones[1:5]) if ones else discounts(0, 0, 0, 0)
     shard = F.expr(f"cast(shiftrightunsigned(shiftrightunsigned(hash, 32) * {shards}L, 32) as int)")
     ranged = summed.where("hash is not null").select(shard.alias("shard"), "hash", *WORD_COLUMNS)
     seen = ranged.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(_write_words(store), "total long, p1 long, p2 long, p3 long, p4 long, p3up long")
-    pre, p1, p2, p3, p4, p3up = (int(x or 0) for x in seen.agg(*[F.sum(c) for c in seen.columns]).first())
+    with runtime.freeing(spark):
+        pre, p1, p2, p3, p4, p3up = (int(x or 0) for x in seen.agg(*[F.sum(c) for c in seen.columns]).first())
+    runtime.drop(summed)
     low = discounts(p1, p2, p3, p4)
     spare = (low[0] * p1 + low[1] * p2 + low[2] * p3up) / pre if pre else 1.0
-    return Model(store, total, kinds, n_texts, buckets, shards, hot, high, low, pre, spare)
+    return Model(store, total, kinds, n_texts, buckets, shards, high, low, pre, spare)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:

@@ -4,13 +4,16 @@
    sets (equal 128-bit fingerprints) form a class; its smallest id stands for it from here on.
 2. For each of `BUCKETS` hash functions the smallest value of the set is kept as a HyperMinHash
    register: the number of leading zeros and the `MANTISSA` bits after the leading one.
-3. Registers are cut into bands.  Classes that agree on a band are candidates: all pairs if at most
-   `SMALL` agree; in larger groups each member is only tied to the group's smallest id.
-4. Pairs of small groups stay if the Jaccard similarity estimated from equal registers, less the
-   collisions expected by chance, is within eight standard errors of the threshold.
-5. Candidates that hang together form a cluster, and the texts of a cluster meet in blocks of
-   bounded size: every pair of blocks is one task's input.  There the full sets are intersected and
-   links with 100 * intersection >= percent * union are confirmed; a spanning forest of them is kept.
+3. Registers are cut into bands.  Classes that agree on a band are candidates.  Of up to `SMALL` that agree all pairs
+   are estimated at once (step 4) and those that pass are ties; in larger groups each member is tied to the smallest.
+   What hangs together by ties is a cluster.
+4. Every pair that is compared at all is first estimated: the Jaccard similarity from equal registers, less the
+   collisions expected by chance, must lie within eight standard errors of the threshold.
+5. Clusters meet in blocks of bounded size, where pairs that pass step 4 are confirmed by intersecting their full
+   sets (100 * intersection >= percent * union).  A cluster of one block is compared whole.  Of a larger one every text
+   first meets its own block and the cluster's smallest member, which ties near copies together for
+   one passage of each text.  Only members outside the main component so far are then compared with all others: registers
+   first (256 bytes each), and texts of those that pass.
 6. Components of the confirmed links give each document the smallest id it can reach.
 
 The query op4 takes 85 percent, the pipeline's stage 80.  A pair at the threshold misses all bands with
@@ -19,7 +22,8 @@ with less than 3e-12 and 6e-13 (binomial tails).  Together: less than 7e-11 and
 
 Null, empty text, text without words: the empty set, linked with nothing.  Fewer than five words: the
 whole sequence is the one shingle.  Null id: not linked, component null, kept.  Rows that repeat an id
-are one node of the graph (should their texts differ, one of them stands for it).  Empty table: no rows.
+are one node of the graph (should their texts differ, one of them stands for it), so all rows of a kept id stay,
+also in the pipeline.  Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -43,6 +47,7 @@ SLACK = 8  # standard errors of an estimate at the threshold
 SMALL = 64
 BLOCK_DOCS = 256
 BLOCK_BYTES = 2 << 20
+REGISTER_BLOCK = 2048  # documents whose registers meet in one task
 
 SCHEMA = "doc_id long, n_shingles long, high long, low long, registers binary, bands array<long>, size long"
 
@@ -166,23 +171,36 @@ def _estimated(percent: int):
     return run
 
 
-def _forest(n: int):
-    parent = list(range(n))
+def passing(regs: np.ndarray, n: np.ndarray, other: np.ndarray, m: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs of two lists of sets may reach the threshold, by size and by estimate (a matrix)."""
+    out = np.zeros((len(n), len(m)), dtype=bool)
+    step = max(1, (32 << 20) // max(1, len(m) * BUCKETS))
+    for low in range(0, len(n), step):
+        part = slice(low, low + step)
+        a = n[part, None]
+        near = estimate(regs[part, None, :], other[None, :, :], a, m[None, :]) >= slack(percent / 100)
+        out[part] = near & (100 * np.minimum(a, m) >= percent * np.maximum(a, m))
+    return out
 
-    def find(x: int) -> int:
-        while parent[x] != x:
-            parent[x] = parent[parent[x]]
-            x = parent[x]
-        return x
 
-    return parent, find
+def forest(linked: np.ndarray) -> list[tuple[int, int]]:
+    """A spanning forest of a symmetric matrix of links, breadth first."""
+    seen, out = np.zeros(len(linked), dtype=bool), []
+    for root in range(len(linked)):
+        if seen[root]:
+            continue
+        seen[root], edge = True, np.array([root])
+        while len(edge):
+            new = np.flatnonzero(linked[edge].any(axis=0) & ~seen)
+            out += zip(edge[linked[np.ix_(edge, new)].argmax(axis=0)].tolist(), new.tolist(), strict=True)
+            seen[new], edge = True, new
+    return out
 
 
-def confirm(ids: np.ndarray, texts: pa.Array, percent: int = PERCENT, columns: int = 1 << 13) -> list[tuple[int, int]]:
-    """A spanning forest of the links among some documents, by intersecting their full sets."""
-    values, at = shingle_sets(texts)
-    n, size = len(ids), np.diff(at)
-    owner = np.repeat(np.arange(n), size)
+def intersections(values: np.ndarray, at: np.ndarray, columns: int = 1 << 13) -> np.ndarray:
+    """Sizes of the intersections of all pairs of some sets."""
+    n = len(at) - 1
+    owner = np.repeat(np.arange(n), np.diff(at))
     _, where, times = np.unique(values, return_inverse=True, return_counts=True)
     shared = times[where] > 1  # a shingle of one document adds to no intersection
     number = np.cumsum(times > 1) - 1
@@ -196,20 +214,24 @@ def confirm(ids: np.ndarray, texts: pa.Array, percent: int = PERCENT, columns: i
         part = np.zeros((n, wide), dtype=np.float32)
         part[owner[i:j], where[i:j] - low] = 1
         both += part @ part.T
-    union = size[:, None] + size[None, :] - both
-    linked = (100 * both >= percent * union) & (size[:, None] > 0)
-    parent, find = _forest(n)
-    out = []
-    for a, b in zip(*np.nonzero(np.triu(linked, 1)), strict=True):
-        x, y = find(int(a)), find(int(b))
-        if x != y:
-            parent[max(x, y)] = min(x, y)
-            out.append((int(ids[a]), int(ids[b])))
-    return out
+    return both
 
 
-def _confirmed(percent: int):
-    """Rows (cluster, i, j, doc_id, text) come sorted by their first three columns; links of each group."""
+def confirm(ids: np.ndarray, texts: pa.Array, regs: np.ndarray, n: np.ndarray, percent: int = PERCENT) -> list[tuple[int, int]]:
+    """A spanning forest of the links among some documents: pairs that pass the estimate, by their full sets."""
+    may = passing(regs, n, regs, n, percent)
+    np.fill_diagonal(may, False)
+    left = np.flatnonzero(may.any(axis=0))
+    if not len(left):
+        return []
+    values, at = shingle_sets(texts.take(pa.array(left)))
+    size, both = np.diff(at), intersections(values, at)
+    linked = may[np.ix_(left, left)] & (100 * both >= percent * (size[:, None] + size[None, :] - both))
+    return [(int(ids[left[a]]), int(ids[left[b]])) for a, b in forest(linked)]
+
+
+def _grouped(work, names: list[str]):
+    """Rows sorted by (cluster, i, j) come in batches; `work` is given the rest of the columns of each group."""
 
     def run(batches):
         held: list[pa.RecordBatch] = []
@@ -218,9 +240,9 @@ def _confirmed(percent: int):
             if held:
                 t = pa.Table.from_batches(held).combine_chunks()
                 held.clear()
-                links = confirm(t.column(1).to_numpy(), t.column(2).chunk(0), percent)
-                if links:
-                    a, b = zip(*links, strict=True)
+                pairs = work(*(t.column(name).chunk(0) for name in names))
+                if pairs:
+                    a, b = zip(*pairs, strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
         last = None
@@ -234,18 +256,43 @@ def _confirmed(percent: int):
                 if key != last:
                     yield from flush()
                     last = key
-                part = b.slice(low, high - low)
-                held.append(pa.RecordBatch.from_arrays([part.column(0), part.column(3), part.column(4)], names=["cluster", "doc_id", "text"]))
+                held.append(b.slice(low, high - low).select(names))
         yield from flush()
 
     return run
 
 
+def _registers_of(column: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint16).reshape(-1, BUCKETS)
+
+
+def _confirmed(percent: int):
+    def work(ids, texts, regs, n):
+        return confirm(ids.to_numpy(), texts, _registers_of(regs), n.to_numpy().astype(float), percent)
+
+    return _grouped(work, ["doc_id", "text", "registers", "n_shingles"])
+
+
+def _tied(percent: int):
+    """Ties among documents of different components, one of which at least is outside the main one, by registers."""
+
+    def work(ids, regs, n, root, rest):
+        r, size = _registers_of(regs), n.to_numpy().astype(float)
+        may = passing(r, size, r, size, percent)
+        root, rest = root.to_numpy(), rest.to_numpy(zero_copy_only=False)
+        may &= (root[:, None] != root[None, :]) & (rest[:, None] | rest[None, :])
+        v = ids.to_numpy()
+        return [(int(v[a]), int(v[b])) for a, b in forest(may)]
+
+    return _grouped(work, ["doc_id", "registers", "n_shingles", "root", "rest"])
+
+
 def _candidates(classes: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) between classes that must be compared, or meet in one cluster."""
+    """Ties (a, b) between classes that must be compared, or meet in one cluster."""
     bands = classes.select("doc_id", F.explode("bands").alias("band"))
     groups = bands.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first")).where("n > 1")
-    members = runtime.cut(bands.join(groups, "band"))
+    total = classes.count() * (BUCKETS // ROWS)
+    members = runtime.cut(runtime.spread_join(bands, groups, ["band"], "n", total))
     small, large = members.where(F.col("n") <= SMALL), members.where(F.col("n") > SMALL)
     other = small.select("band", F.col("doc_id").alias("other"))
     pairs = small.join(other, "band").where("doc_id < other").select(F.col("doc_id").alias("a"), F.col("other").alias("b")).distinct()
@@ -254,47 +301,95 @@ def _candidates(classes: DataFrame, percent: int) -> DataFrame:
     right = regs.toDF("b", "m", "rb")
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "ra", "rb")
     near = both.mapInArrow(_estimated(percent), "a long, b long")
-    tied = large.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
-    return near.unionByName(tied)
+    ties = runtime.cut(near.unionByName(large.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))))
+    runtime.drop(members)
+    return ties
+
+
+def _texts(docs: DataFrame, placed: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) confirmed where placed (doc_id, cluster, i, j) lets texts meet."""
+    wanted = placed.select("doc_id").distinct()
+    texts = runtime.id_text(docs).join(wanted, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+    texts = texts.join(classes.select("doc_id", "n_shingles", "registers"), "doc_id")
+    met = placed.join(texts, "doc_id").select("cluster", "i", "j", "doc_id", "text", "registers", "n_shingles")
+    return met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(_confirmed(percent), "a long, b long")
+
+
+def _blocks(count: str, size: str | None, docs: int) -> F.Column:
+    """Blocks of so many documents, and of BLOCK_BYTES, for a group; one at least unless it is empty."""
+    need = F.ceil(F.col(count) / docs)
+    if size:
+        need = F.greatest(need, F.ceil(F.col(size) / BLOCK_BYTES))
+    return F.least(need, F.col(count)).cast("int")
+
+
+def _against_rest(nodes: DataFrame, docs: int, by_bytes: bool) -> DataFrame:
+    """Pairs of blocks (i, j) for nodes (doc_id, cluster, size, rest …): every member outside the main component
+    meets all others of its cluster; members of the main component do not meet each other for their own sake."""
+    rest = F.col("rest")
+    total = nodes.groupBy("cluster").agg(F.count_if(~rest).alias("n0"), F.sum(F.when(~rest, F.col("size"))).alias("s0"), F.count_if(rest).alias("n1"), F.sum(F.when(rest, F.col("size"))).alias("s1"), F.count(F.lit(1)).alias("n"))
+    main, more = (F.coalesce(_blocks(f"n{k}", f"s{k}" if by_bytes else None, docs), F.lit(0)) for k in (0, 1))
+    total = total.where("n1 > 0 and n > 1").select("cluster", "n", main.alias("main"), more.alias("more"))
+    at = runtime.spread_join(nodes, total, ["cluster"], "n", nodes.count())
+    block = F.when(rest, F.col("main") + F.pmod(F.xxhash64("doc_id"), F.col("more"))).otherwise(F.pmod(F.xxhash64("doc_id"), F.col("main"))).cast("int")
+    others = F.sequence(F.when(rest, F.lit(0)).otherwise(F.col("main")), F.col("main") + F.col("more") - 1)
+    out = at.withColumn("block", block).withColumn("other", F.explode(others))
+    return out.drop("n", "main", "more").withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}).drop("block", "other")
 
 
 def links(docs: DataFrame, classes: DataFrame, percent: int = PERCENT) -> DataFrame:
     """Confirmed links (a, b) between classes; every pair of linked classes is connected by them."""
-    cluster = components(_candidates(classes, percent)).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
-    cluster = runtime.cut(cluster.join(classes.select("doc_id", "size"), "doc_id"))
-    total = cluster.groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
-    blocks = F.greatest(F.ceil(F.col("n") / BLOCK_DOCS), F.ceil(F.col("bytes") / BLOCK_BYTES))
-    blocks = F.least(blocks, F.col("n")).cast("int")
-    placed = cluster.join(total.select("cluster", blocks.alias("blocks")), "cluster")
-    block = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
-    placed = placed.withColumn("block", block)
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    placed = placed.select("doc_id", "cluster", "block", other.alias("other"))
-    placed = placed.select("doc_id", "cluster", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"))
-    texts = runtime.id_text(docs).join(cluster.select("doc_id"), "doc_id", "left_semi")
-    texts = texts.groupBy("doc_id").agg(F.min("text").alias("text"))
-    met = placed.join(texts, "doc_id").select("cluster", "i", "j", "doc_id", "text")
-    return met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id").mapInArrow(_confirmed(percent), "a long, b long")
+    ties = _candidates(classes, percent)
+    of = components(ties).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
+    nodes = runtime.cut(of.join(classes.select("doc_id", "size"), "doc_id"))
+    runtime.drop(ties)
+    total = nodes.groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
+    total = runtime.cut(total.select("cluster", "n", _blocks("n", "bytes", BLOCK_DOCS).alias("blocks")))
+    many = nodes.count()
+    at = runtime.spread_join(nodes, total, ["cluster"], "n", many)
+    own = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
+    placed = at.select("doc_id", "cluster", own.alias("i"))
+    hub = total.where("blocks > 1").select(F.col("cluster").alias("doc_id"), "cluster", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("i"))
+    placed = placed.unionByName(hub).distinct().withColumn("j", F.col("i"))
+    first = runtime.cut(_texts(docs, placed, classes, percent))
+    large = runtime.cut(runtime.spread_join(nodes, total.where("blocks > 1"), ["cluster"], "n", many).select("doc_id", "cluster", "size"))
+    roots = components(first).select(F.col("node").alias("doc_id"), "root")
+    rooted = large.join(roots, "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id"))
+    sized = rooted.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("n"))
+    most = sized.groupBy("cluster").agg(F.max_by("root", F.struct("n", -F.col("root"))).alias("most"), F.sum("n").alias("n"))
+    apart = runtime.cut(runtime.spread_join(rooted, most, ["cluster"], "n", many).select("doc_id", "cluster", "size", "root", (F.col("root") != F.col("most")).alias("rest")))
+    if apart.where("rest").isEmpty():
+        return first
+    regs = classes.select("doc_id", "registers", "n_shingles")
+    met = _against_rest(apart, REGISTER_BLOCK, False).join(regs, "doc_id").select("cluster", "i", "j", "doc_id", "registers", "n_shingles", "root", "rest")
+    met = met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id")
+    again = components(met.mapInArrow(_tied(percent), "a long, b long")).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
+    again = runtime.cut(again.join(apart.drop("cluster", "root"), "doc_id"))
+    second = runtime.cut(_texts(docs, _against_rest(again, BLOCK_DOCS, True).select("doc_id", "cluster", "i", "j"), classes, percent))
+    return first.unionByName(second)
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of docs; links from percent similarity on."""
     sketched = runtime.cut(sketches(docs))
-    filled = sketched.where("n_shingles > 0 and doc_id is not null")
     prints = ["high", "low", "n_shingles"]
-    first = filled.groupBy(*prints).agg(F.min("doc_id").alias("class_id"))
-    of = runtime.cut(filled.select("doc_id", *prints).join(first, prints).select("doc_id", "class_id", *prints))
-    heads = of.where("doc_id = class_id").select("doc_id", *prints).distinct()
+    filled = sketched.where("n_shingles > 0 and doc_id is not null")
+    rows = filled.select("doc_id", *prints)
+    first = runtime.cut(rows.groupBy(*prints).agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("n")))
     carried = F.struct("n_shingles", "registers", "bands", "size")
-    classes = filled.join(heads, ["doc_id", *prints]).groupBy("doc_id").agg(F.min(carried).alias("c")).select("doc_id", "c.*")
-    classes = runtime.cut(classes)
-    found = runtime.cut(links(docs, classes, percent))
-    runtime.release(docs.sparkSession)
+    heads = first.select(F.col("class_id").alias("doc_id"), *prints)
+    classes = runtime.cut(filled.join(heads, ["doc_id", *prints]).groupBy("doc_id").agg(F.min(carried).alias("c")).select("doc_id", "c.*"))
+    found = links(docs, classes, percent)
     # rows that repeat an id with other texts tie their classes together
-    twice = of.groupBy("doc_id").agg(F.min("class_id").alias("a"), F.max("class_id").alias("b")).where("a <> b").select("a", "b")
+    mark = F.xxhash64(*prints)
+    several = rows.groupBy("doc_id").agg(F.min(mark).alias("x"), F.max(mark).alias("y")).where("x <> y").select("doc_id")
+    named = rows.join(several, "doc_id").join(first, prints).select("doc_id", "class_id")
+    twice = named.join(named.groupBy("doc_id").agg(F.min("class_id").alias("a")), "doc_id").select("a", F.col("class_id").alias("b"))
     roots = components(found.unionByName(twice)).select(F.col("node").alias("class_id"), F.col("root").alias("component_id"))
-    member = of.select("doc_id", "class_id").distinct().join(roots, "class_id", "left")
-    member = member.groupBy("doc_id").agg(F.min(F.coalesce("component_id", "class_id")).alias("component_id"))
+    of = first.join(roots, "class_id", "left").select(*prints, "n", F.coalesce("component_id", "class_id").alias("component_id"))
+    member = runtime.spread_join(rows, of, prints, "n", sketched.count()).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
+    member = runtime.cut(member)
+    runtime.drop(classes, first)
     out = sketched.select("doc_id", "n_shingles").join(member, "doc_id", "left")
     out = out.withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

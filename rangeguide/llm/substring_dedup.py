@@ -260,14 +260,11 @@ def _not_first(batches):
 
 def marks(docs: DataFrame) -> DataFrame:
     """(doc_id, places): the starts of each document's windows that also start earlier (COPY: all of them)."""
-    spark = docs.sparkSession
     read = runtime.id_text(docs)
     extended = runtime.cut(_packed(_again(read)))
-    runtime.release(spark)
     copied = F.col("places") == F.lit(np.int32(COPY).tobytes())
     whole = extended.select("doc_id", F.when(F.substring("places", 1, 4) == F.lit(np.int32(COPY).tobytes()), F.lit(np.int32(COPY).tobytes())).otherwise(F.col("places")).alias("places"))
     later = runtime.cut(_packed(_later(read.join(whole.where(~copied), "doc_id").select("doc_id", "text", "places"))))
-    runtime.release(spark)
     return later.unionByName(whole.where(copied))
 
 

@@ -346,7 +346,7 @@ def test_kneser_ney(spark, data, stored_from):
     split = kneser_ney.split(spark.read.parquet(f"{folder}/documents.parquet"))
     model = kneser_ney.fit(split.where("not held_out"), stored_from)
     got = [tuple(r) for r in kneser_ney.score(split, model).collect()]
-    assert sorted(x[:4] for x in got) if False else len(got) == len(want)
+    assert len(got) == len(want)
     key = lambda x: (str(x[0]), x[2])
     for g, w in zip(sorted(got, key=key), sorted(want, key=key), strict=True):
         assert g[:4] == w[:4] and g[4] == pytest.approx(w[5], abs=1e-6) and g[5] == pytest.approx(w[6], abs=1e-6)
