@@ -27,9 +27,9 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The last stage's rows for all of documents."""
     docs = runtime.documents(spark, sf_dir)
-    folder = f"{runtime.shared_dir(spark)}/{runtime.fresh_name('pipeline')}"
-    runtime.drop_at_exit(spark, folder)
+    folder = runtime.scratch_folder(spark, "pipeline")
     for name, stage in STAGES:
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
+        with runtime.freeing(spark):
+            stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
         docs = spark.read.parquet(f"{folder}/{name}")
     return docs
