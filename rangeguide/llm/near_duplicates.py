@@ -287,12 +287,11 @@ def _tied(percent: int):
     return _grouped(work, ["doc_id", "registers", "n_shingles", "root", "rest"])
 
 
-def _candidates(classes: DataFrame, percent: int) -> DataFrame:
+def _candidates(classes: DataFrame, percent: int, many: int) -> DataFrame:
     """Ties (a, b) between classes that must be compared, or meet in one cluster."""
     bands = classes.select("doc_id", F.explode("bands").alias("band"))
     groups = bands.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("first")).where("n > 1")
-    total = classes.count() * (BUCKETS // ROWS)
-    members = runtime.cut(runtime.spread_join(bands, groups, ["band"], "n", total))
+    members = runtime.cut(runtime.spread_join(bands, groups, ["band"], "n", many * (BUCKETS // ROWS)))
     small, large = members.where(F.col("n") <= SMALL), members.where(F.col("n") > SMALL)
     other = small.select("band", F.col("doc_id").alias("other"))
     pairs = small.join(other, "band").where("doc_id < other").select(F.col("doc_id").alias("a"), F.col("other").alias("b")).distinct()
@@ -301,9 +300,7 @@ def _candidates(classes: DataFrame, percent: int) -> DataFrame:
     right = regs.toDF("b", "m", "rb")
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "ra", "rb")
     near = both.mapInArrow(_estimated(percent), "a long, b long")
-    ties = runtime.cut(near.unionByName(large.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))))
-    runtime.drop(members)
-    return ties
+    return near.unionByName(large.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b")))
 
 
 def _texts(docs: DataFrame, placed: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
@@ -323,55 +320,62 @@ def _blocks(count: str, size: str | None, docs: int) -> F.Column:
     return F.least(need, F.col(count)).cast("int")
 
 
-def _against_rest(nodes: DataFrame, docs: int, by_bytes: bool) -> DataFrame:
+def _against_rest(nodes: DataFrame, docs: int, by_bytes: bool, many: int) -> DataFrame:
     """Pairs of blocks (i, j) for nodes (doc_id, cluster, size, rest …): every member outside the main component
     meets all others of its cluster; members of the main component do not meet each other for their own sake."""
     rest = F.col("rest")
     total = nodes.groupBy("cluster").agg(F.count_if(~rest).alias("n0"), F.sum(F.when(~rest, F.col("size"))).alias("s0"), F.count_if(rest).alias("n1"), F.sum(F.when(rest, F.col("size"))).alias("s1"), F.count(F.lit(1)).alias("n"))
     main, more = (F.coalesce(_blocks(f"n{k}", f"s{k}" if by_bytes else None, docs), F.lit(0)) for k in (0, 1))
     total = total.where("n1 > 0 and n > 1").select("cluster", "n", main.alias("main"), more.alias("more"))
-    at = runtime.spread_join(nodes, total, ["cluster"], "n", nodes.count())
+    at = runtime.spread_join(nodes, total, ["cluster"], "n", many)
     block = F.when(rest, F.col("main") + F.pmod(F.xxhash64("doc_id"), F.col("more"))).otherwise(F.pmod(F.xxhash64("doc_id"), F.col("main"))).cast("int")
     others = F.sequence(F.when(rest, F.lit(0)).otherwise(F.col("main")), F.col("main") + F.col("more") - 1)
     out = at.withColumn("block", block).withColumn("other", F.explode(others))
     return out.drop("n", "main", "more").withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}).drop("block", "other")
 
 
-def links(docs: DataFrame, classes: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Confirmed links (a, b) between classes; every pair of linked classes is connected by them."""
-    ties = _candidates(classes, percent)
-    of = components(ties).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
+def links(docs: DataFrame, classes: DataFrame, percent: int, many: int) -> tuple[DataFrame, DataFrame]:
+    """Confirmed links (a, b) between classes, of which there are `many` at most, and the components they form.
+
+    Every pair of linked classes is connected by the links.
+    """
+    of = components(_candidates(classes, percent, many)).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
     nodes = runtime.cut(of.join(classes.select("doc_id", "size"), "doc_id"))
-    runtime.drop(ties)
     total = nodes.groupBy("cluster").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
     total = runtime.cut(total.select("cluster", "n", _blocks("n", "bytes", BLOCK_DOCS).alias("blocks")))
-    many = nodes.count()
     at = runtime.spread_join(nodes, total, ["cluster"], "n", many)
     own = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
-    placed = at.select("doc_id", "cluster", own.alias("i"))
     hub = total.where("blocks > 1").select(F.col("cluster").alias("doc_id"), "cluster", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("i"))
-    placed = placed.unionByName(hub).distinct().withColumn("j", F.col("i"))
+    placed = at.select("doc_id", "cluster", own.alias("i")).unionByName(hub).distinct().withColumn("j", F.col("i"))
     first = runtime.cut(_texts(docs, placed, classes, percent))
-    large = runtime.cut(runtime.spread_join(nodes, total.where("blocks > 1"), ["cluster"], "n", many).select("doc_id", "cluster", "size"))
-    roots = components(first).select(F.col("node").alias("doc_id"), "root")
-    rooted = large.join(roots, "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id"))
+    roots = components(first)
+    large = total.where("blocks > 1")
+    if large.isEmpty():
+        return first, roots
+    large = runtime.spread_join(nodes, large, ["cluster"], "n", many).select("doc_id", "cluster", "size")
+    rooted = runtime.cut(large.join(roots.toDF("doc_id", "root"), "doc_id", "left").withColumn("root", F.coalesce("root", "doc_id")))
     sized = rooted.groupBy("cluster", "root").agg(F.count(F.lit(1)).alias("n"))
-    most = sized.groupBy("cluster").agg(F.max_by("root", F.struct("n", -F.col("root"))).alias("most"), F.sum("n").alias("n"))
-    apart = runtime.cut(runtime.spread_join(rooted, most, ["cluster"], "n", many).select("doc_id", "cluster", "size", "root", (F.col("root") != F.col("most")).alias("rest")))
-    if apart.where("rest").isEmpty():
-        return first
+    most = sized.groupBy("cluster").agg(F.max_by("root", F.struct("n", -F.col("root"))).alias("most"), F.sum("n").alias("n"), F.count(F.lit(1)).alias("parts")).where("parts > 1")
+    apart = runtime.spread_join(rooted, most, ["cluster"], "n", many).select("doc_id", "cluster", "size", "root", (F.col("root") != F.col("most")).alias("rest"))
+    apart = runtime.cut(apart)
+    if apart.isEmpty():
+        return first, roots
     regs = classes.select("doc_id", "registers", "n_shingles")
-    met = _against_rest(apart, REGISTER_BLOCK, False).join(regs, "doc_id").select("cluster", "i", "j", "doc_id", "registers", "n_shingles", "root", "rest")
+    met = _against_rest(apart, REGISTER_BLOCK, False, many).join(regs, "doc_id").select("cluster", "i", "j", "doc_id", "registers", "n_shingles", "root", "rest")
     met = met.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id")
     again = components(met.mapInArrow(_tied(percent), "a long, b long")).select(F.col("node").alias("doc_id"), F.col("root").alias("cluster"))
     again = runtime.cut(again.join(apart.drop("cluster", "root"), "doc_id"))
-    second = runtime.cut(_texts(docs, _against_rest(again, BLOCK_DOCS, True).select("doc_id", "cluster", "i", "j"), classes, percent))
-    return first.unionByName(second)
+    if again.isEmpty():
+        return first, roots
+    second = runtime.cut(_texts(docs, _against_rest(again, BLOCK_DOCS, True, many).select("doc_id", "cluster", "i", "j"), classes, percent))
+    both = first.unionByName(second)
+    return both, components(both)
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of docs; links from percent similarity on."""
     sketched = runtime.cut(sketches(docs))
+    many = sketched.count()
     prints = ["high", "low", "n_shingles"]
     filled = sketched.where("n_shingles > 0 and doc_id is not null")
     rows = filled.select("doc_id", *prints)
@@ -379,17 +383,16 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     carried = F.struct("n_shingles", "registers", "bands", "size")
     heads = first.select(F.col("class_id").alias("doc_id"), *prints)
     classes = runtime.cut(filled.join(heads, ["doc_id", *prints]).groupBy("doc_id").agg(F.min(carried).alias("c")).select("doc_id", "c.*"))
-    found = links(docs, classes, percent)
+    found, roots = links(docs, classes, percent, many)
     # rows that repeat an id with other texts tie their classes together
     mark = F.xxhash64(*prints)
     several = rows.groupBy("doc_id").agg(F.min(mark).alias("x"), F.max(mark).alias("y")).where("x <> y").select("doc_id")
     named = rows.join(several, "doc_id").join(first, prints).select("doc_id", "class_id")
     twice = named.join(named.groupBy("doc_id").agg(F.min("class_id").alias("a")), "doc_id").select("a", F.col("class_id").alias("b"))
-    roots = components(found.unionByName(twice)).select(F.col("node").alias("class_id"), F.col("root").alias("component_id"))
-    of = first.join(roots, "class_id", "left").select(*prints, "n", F.coalesce("component_id", "class_id").alias("component_id"))
-    member = runtime.spread_join(rows, of, prints, "n", sketched.count()).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
-    member = runtime.cut(member)
-    runtime.drop(classes, first)
+    if not several.isEmpty():
+        roots = components(found.unionByName(twice))
+    of = first.join(roots.toDF("class_id", "component_id"), "class_id", "left").select(*prints, "n", F.coalesce("component_id", "class_id").alias("component_id"))
+    member = runtime.spread_join(rows, of, prints, "n", many).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
     out = sketched.select("doc_id", "n_shingles").join(member, "doc_id", "left")
     out = out.withColumn("component_id", F.coalesce("component_id", "doc_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

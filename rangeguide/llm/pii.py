@@ -11,7 +11,8 @@ whose candidates and features come from the very expressions that read the corpu
 trees become CASE expressions, so the corpus is read in one pass without a shuffle.
 
 Places are code points, end exclusive.  Null or empty text: no spans.  Empty table: no rows.
-Null ids and repeated rows: each row is judged by itself.  Very long texts are read whole.
+Null ids and repeated rows: each row is judged by itself.  Very long texts are read whole; n spans of a text cost
+n log n (running sums and maxima are taken by doubling, overlaps by a sorted sweep, pieces of text from short chunks).
 """
 
 from __future__ import annotations
@@ -72,19 +73,46 @@ def _none() -> Column:
     return F.array().cast(SPAN)
 
 
-def _located(text: str, found: str, pattern: str, kind: int) -> Column:
-    """Spans of the matches in column `found`: what lies between matches gives their places."""
-    between = F.split(F.col(text), pattern, -1)
-    pairs = F.arrays_zip(F.slice(between, 1, F.size(found)).alias("gap"), F.col(found).alias("hit"))
-    zero = F.struct(F.lit(0).alias("at"), _none().alias("out"))
+def _running(values: Column, join) -> Column:
+    """Running totals of an array under an associative function, by doubling the reach: n log n steps."""
+    n = F.size(values)
 
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + F.length(x["gap"])
-        end = start + F.length(x["hit"])
-        span = F.struct(start.alias("start"), F.lit(kind).alias("kind"), end.alias("end"), x["hit"].alias("found"))
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(span)).alias("out"))
+    def double(acc: Column, k: Column) -> Column:
+        reach = F.call_function("shiftleft", F.lit(1), k)
+        return F.transform(acc, lambda v, i: F.when(i >= reach, join(F.get(acc, i - reach), v)).otherwise(v))
 
-    return F.when(F.size(found) > 0, F.aggregate(pairs, zero, step, lambda acc: acc["out"])).otherwise(_none())
+    rounds = F.sequence(F.lit(0), F.ceil(F.log2(n)).cast("int") - 1)
+    return F.when(n > 1, F.aggregate(rounds, values, double)).otherwise(values)
+
+
+def _before(run: Column, first: int) -> Column:
+    """Running totals as they stood before each element."""
+    return F.concat(F.array(F.lit(first)), F.slice(run, 1, F.size(run) - 1))
+
+
+def _located(found: str, ends: str, kind: int) -> Column:
+    """Spans of the matches in column `found`, from where each ends."""
+
+    def span(hit: Column, end: Column) -> Column:
+        return F.struct((end - F.length(hit)).alias("start"), F.lit(kind).alias("kind"), end.alias("end"), hit.alias("found"))
+
+    return F.zip_with(found, ends, span)
+
+
+CHUNK = 512
+
+
+def _chunks(text: str) -> Column:
+    """The text in pieces of CHUNK code points, so that a place in it is found without counting from its start."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{CHUNK}}}"), F.lit(0))
+
+
+def _piece(text: str, chunks: str, start: Column, length: Column) -> Column:
+    """The code points of a text from a place on: out of two neighbouring chunks if they hold them."""
+    at = F.floor(start / CHUNK).cast("int")
+    two = F.concat(F.coalesce(F.get(chunks, at), F.lit("")), F.coalesce(F.get(chunks, at + 1), F.lit("")))
+    near = F.substring(two, start - at * CHUNK + 1, length)
+    return F.when(length <= 0, F.lit("")).when(length <= CHUNK, near).otherwise(F.substring(F.col(text), start + 1, length))
 
 
 GENERATORS = (
@@ -108,13 +136,35 @@ def candidates(docs: DataFrame) -> DataFrame:
             found = F.when(F.contains("_text", F.lit(sign)), found).otherwise(F.array().cast("array<string>"))
         hits.append(found.alias(f"_{name}"))
     seen = docs.select("*", *hits)
-    spans = [_located("_text", f"_{name}", pattern, k % 4).alias(f"_s_{name}") for k, (name, pattern, _) in enumerate(GENERATORS)]
+    ends = []
+    for name, pattern, _ in GENERATORS:
+        hit = F.col(f"_{name}")
+        # what lies between matches gives their places
+        way = F.zip_with(F.slice(F.split("_text", pattern, -1), 1, F.size(hit)), hit, lambda gap, x: F.length(gap) + F.length(x))
+        ends.append(F.when(F.size(hit) > 0, _running(way, lambda a, b: a + b)).otherwise(F.array().cast("array<int>")).alias(f"_e_{name}"))
+    seen = seen.select("*", *ends)
+    spans = [_located(f"_{name}", f"_e_{name}", k % 4).cast(SPAN).alias(f"_s_{name}") for k, (name, _, _) in enumerate(GENERATORS)]
     placed = seen.select(*docs.columns, *spans)
     base = F.concat(*[F.filter(f"_s_{kind}", _base_test(kind)) for kind in KINDS])
     loose = F.concat(*[F.col(f"_s_loose_{kind}") for kind in KINDS])
-    both = placed.select(*docs.columns, F.sort_array(base).alias("base"), loose.alias("_loose"))
-    free = F.filter("_loose", lambda x: ~F.exists("base", lambda y: (y["start"] < x["end"]) & (x["start"] < y["end"])))
-    return both.select(*docs.columns, "base", free.alias("loose"))
+    both = placed.select(*docs.columns, F.sort_array(base).alias("base"), F.sort_array(loose).alias("_loose"))
+    return both.select(*docs.columns, "base", F.when((F.size("base") > 0) & (F.size("_loose") > 0), _free("base", "_loose")).otherwise(F.col("_loose")).alias("loose"))
+
+
+def _free(base: str, loose: str) -> Column:
+    """Of sorted loose spans those that overlap no base span: a sweep over both in order of their starts.
+
+    A base span that starts no later overlaps if the furthest end so far lies behind the loose one's start; one that
+    starts later, if the next start lies before the loose one's end.
+    """
+    own = F.transform(base, lambda x: F.struct(x["start"].alias("at"), F.lit(0).alias("side"), x["end"].alias("end"), x.alias("span")))
+    other = F.transform(loose, lambda x: F.struct(x["start"].alias("at"), F.lit(1).alias("side"), x["end"].alias("end"), x.alias("span")))
+    line = F.sort_array(F.concat(own, other))
+    reach = _running(F.transform(line, lambda x: F.when(x["side"] == 0, x["end"]).otherwise(F.lit(-1))), F.greatest)
+    ahead = F.reverse(_running(F.reverse(F.transform(line, lambda x: F.when(x["side"] == 0, x["at"]).otherwise(F.lit(2**31 - 1)))), F.least))
+    seen = F.zip_with(F.arrays_zip(line.alias("x"), reach.alias("reach")), ahead, lambda z, near: F.struct(z["x"].alias("x"), z["reach"].alias("reach"), near.alias("ahead")))
+    ok = F.filter(seen, lambda z: (z["x"]["side"] == 1) & (z["reach"] <= z["x"]["at"]) & (z["ahead"] >= z["x"]["end"]))
+    return F.transform(ok, lambda z: z["x"]["span"])
 
 
 # -- features ------------------------------------------------------------------------------------------
@@ -159,12 +209,15 @@ def _feature_columns(x: Column, before: Column) -> list[Column]:
 def _with_features(df: DataFrame) -> DataFrame:
     """`loose` as structs of the span and the array of its features."""
 
-    def one(x: Column) -> Column:
+    def with_context(x: Column) -> Column:
         low = F.greatest(x["start"] - CONTEXT, F.lit(0))
-        before = F.substring(F.col("_text"), low + 1, x["start"] - low)
-        return F.struct(x.alias("span"), F.array(*_feature_columns(x, before)).alias("f"))
+        return F.struct(x.alias("span"), _piece("_text", "_chunks", low, x["start"] - low).alias("before"))
 
-    return df.withColumn("loose", F.transform("loose", one))
+    def one(x: Column) -> Column:
+        return F.struct(x["span"].alias("span"), F.array(*_feature_columns(x["span"], x["before"])).alias("f"))
+
+    cut = df.withColumn("_chunks", F.when(F.size("loose") > 0, _chunks("_text")).otherwise(F.array().cast("array<string>")))
+    return cut.withColumn("loose", F.transform("loose", with_context)).drop("_chunks").withColumn("loose", F.transform("loose", one))
 
 
 # -- boosted trees ---------------------------------------------------------------------------------------
@@ -367,16 +420,36 @@ def find(docs: DataFrame, found: Detector) -> DataFrame:
     scored = featured.withColumn("loose", F.transform("loose", rated))
     passed = scored.withColumn("loose", F.filter("loose", lambda x: x["p"] >= F.element_at(cut, x["span"]["kind"] + 1)))
 
-    def beaten(x: Column) -> Column:
-        def by(y: Column) -> Column:
-            over = (y["span"]["start"] < x["span"]["end"]) & (x["span"]["start"] < y["span"]["end"])
-            better = (y["p"] > x["p"]) | ((y["p"] == x["p"]) & (F.struct(y["span"]["start"], y["span"]["kind"]) < F.struct(x["span"]["start"], x["span"]["kind"])))
-            return over & better
+    sorted_ = F.sort_array(F.transform("loose", lambda x: F.struct(x["span"]["start"].alias("start"), x["span"]["kind"].alias("kind"), x["p"].alias("p"), x["span"].alias("span"))))
+    ordered = passed.withColumn("loose", sorted_)
+    added = F.when(F.size("loose") > 1, _unbeaten("loose")).otherwise(F.transform("loose", lambda x: x["span"]))
+    return ordered.select(*docs.columns, "base", F.sort_array(F.concat("base", added)).alias("spans"))
+
+
+def _unbeaten(rated: str) -> Column:
+    """Of sorted spans (start, kind, p, span) those that overlap no better one: more probable, or else earlier.
+
+    Spans of one kind do not overlap.  So of all that start before a span, only the last of each other kind can reach
+    into it, and looking back at these from every span finds every pair that overlaps.
+    """
+    spans = F.col(rated)
+
+    def mark(k: int):
+        return lambda x, i: F.when(x["kind"] == k, i).otherwise(F.lit(-1))
 
-        return F.exists("loose", by)
+    def look(x: Column, i: Column) -> Column:
+        lost = []
+        for k in range(len(KINDS)):
+            at = x[f"last{k}"]
+            y = F.get(spans, at)
+            meets = (at >= 0) & (y["span"]["end"] > x["x"]["start"])
+            lost.append(F.when(meets, F.when(x["x"]["p"] > y["p"], at).otherwise(i)).otherwise(F.lit(-1)))
+        return F.array(*lost)
 
-    added = F.transform(F.filter("loose", lambda x: ~beaten(x)), lambda x: x["span"])
-    return passed.select(*docs.columns, "base", F.sort_array(F.concat("base", added)).alias("spans"))
+    last = [_before(_running(F.transform(spans, mark(k)), F.greatest), -1).alias(f"last{k}") for k in range(len(KINDS))]
+    lost = F.flatten(F.transform(F.arrays_zip(spans.alias("x"), *last), look))
+    stay = F.array_except(F.sequence(F.lit(0), F.size(spans) - 1), lost)
+    return F.transform(stay, lambda i: F.get(spans, i)["span"])
 
 
 def shown(spans: str) -> Column:
@@ -386,18 +459,17 @@ def shown(spans: str) -> Column:
     return F.array_join(one, ",")
 
 
-def redact(text: str, spans: str) -> Column:
+def redact(text: str, spans: str, chunks: str) -> Column:
     """The text with each stretch of overlapping spans replaced by the kind of its first."""
     tags = F.array(*[F.lit(f"[{k.upper()}]") for k in KINDS])
-    zero = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
+    reach = _running(F.transform(spans, lambda x: x["end"]), F.greatest)
 
-    def step(acc: Column, x: Column) -> Column:
-        inside = x["start"] < acc["at"]
-        more = F.concat(F.substring(F.col(text), acc["at"] + 1, x["start"] - acc["at"]), F.element_at(tags, x["kind"] + 1))
-        return F.struct(F.concat(acc["out"], F.when(inside, F.lit("")).otherwise(more)).alias("out"), F.greatest(acc["at"], x["end"]).alias("at"))
+    def put(x: Column, done: Column) -> Column:
+        tagged = F.concat(_piece(text, chunks, done, x["start"] - done), F.element_at(tags, x["kind"] + 1))
+        return F.when(x["start"] < done, F.lit("")).otherwise(tagged)
 
-    rest = lambda acc: F.concat(acc["out"], F.substring(F.col(text), acc["at"] + 1, F.length(text)))
-    return F.when(F.size(spans) > 0, F.aggregate(spans, zero, step, rest)).otherwise(F.col(text))
+    rest = F.substring(F.col(text), F.element_at(reach, -1) + 1, F.length(text))
+    return F.when(F.size(spans) > 0, F.concat(F.array_join(F.zip_with(spans, _before(reach, 0), put), ""), rest)).otherwise(F.col(text))
 
 
 def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -412,7 +484,8 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: every document, its spans of personal data replaced by tags (n_chars follows)."""
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
     got = find(docs.select(row.alias("_row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("_text")), detector(spark))
-    text = F.when(F.size("spans") > 0, redact("_text", "spans")).otherwise(F.col("_row.text"))
+    got = got.withColumn("_chunks", F.when(F.size("spans") > 0, _chunks("_text")).otherwise(F.array().cast("array<string>")))
+    text = F.when(F.size("spans") > 0, redact("_text", "spans", "_chunks")).otherwise(F.col("_row.text"))
     new = got.select("_row", text.alias("_new"))
     out = []
     for c in docs.columns:
