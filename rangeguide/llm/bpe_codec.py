@@ -7,7 +7,8 @@ Reading the table backwards gives the ids.  Appending bytes only adds entries; a
 are computed anew from the edit on and only until a run of them, as long as the longest token,
 equals the old ones.
 
-Null text: an empty text, no ids.
+Null text: an empty text, no ids.  Null id, rows that repeat an id or a whole row: one result for each row.  Very long
+texts are read whole, one to a slice.  Other columns are not read.  Empty table: no rows.
 """
 
 from __future__ import annotations

@@ -61,10 +61,6 @@ def _contract(batches):
         yield row(*(np.concatenate(x) for x in zip(*held, strict=True)))
 
 
-def _mark(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-
-
 def components(edges: DataFrame, left: str = "a", right: str = "b") -> DataFrame:
     """(node, root) for every node with an edge to another: root is the smallest node reachable.
 
@@ -72,21 +68,18 @@ def components(edges: DataFrame, left: str = "a", right: str = "b") -> DataFrame
     """
     pairs = edges.select(F.greatest(left, right).cast("long").alias("u"), F.least(left, right).cast("long").alias("v"))
     now = runtime.cut(pairs.where("u <> v").mapInArrow(_contract, PAIRS))
-    mark = _mark(now)
-    while mark[0]:
+    while not now.groupBy("u").agg(F.count(F.lit(1)).alias("n")).where("n > 1").isEmpty():
         after = runtime.cut(now.repartition("u").sortWithinPartitions("u").mapInArrow(_contract, PAIRS))
         runtime.drop(now)
-        now, before, mark = after, mark, _mark(after)
-        if mark == before:
-            break
-    while mark[0]:
+        now = after
+    while True:  # each node points at one smaller node
         points = now.select(F.col("u").alias("v"), F.col("v").alias("w"))
         children = now.groupBy("v").agg(F.count(F.lit(1)).alias("n")).join(points, "v", "left")
         children = runtime.cut(children.select("v", "n", F.coalesce("w", "v").alias("w")))
         if children.where("v <> w").isEmpty():
             runtime.drop(children)
             break
-        after = runtime.cut(runtime.spread_join(now, children, ["v"], "n", mark[0]).select("u", F.col("w").alias("v")))
+        after = runtime.cut(runtime.spread_join(now, children, ["v"], "n", now.count()).select("u", F.col("w").alias("v")))
         runtime.drop(now, children)
         now = after
     roots = now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()

@@ -6,7 +6,9 @@ transforms, the strongest local peaks of each frame, and pairs of peaks that lie
 A pair is kept as a time (frame number of its first peak) and a code (both bins and the gap).
 Everything is computed from one document alone, so equal texts give equal values.
 
-Null text: an empty text.  An empty text has one padding block, a constant signal and no peaks.
+Null text: an empty text.  An empty text has one padding block, a constant signal and no peaks.  Null id, rows that
+repeat an id or a whole row: one result for each row.  Very long texts are read whole, one to a slice.  Ties of peaks go to
+the lower bin.  Other columns are not read.  Empty table: no rows.
 """
 
 from __future__ import annotations

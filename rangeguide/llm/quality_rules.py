@@ -10,7 +10,9 @@ What EM reads is the number of documents with each pattern of votes.  There are
 at most, whatever the corpus's size, so these counts (not documents) go to the driver and the
 posterior of each pattern comes back as a literal map.
 
-Null or empty text: no words, so the base rules fail and it is not kept.  Empty table: no rows.
+Null or empty text: no words, so the base rules fail and it is not kept.  Null id: judged like any other.  Rows that
+repeat an id or a whole row: each is counted and judged by itself.  Very long texts are read whole.  Other columns
+are not read, so their names do not matter.  Empty table: no rows.
 """
 
 from __future__ import annotations

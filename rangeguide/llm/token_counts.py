@@ -5,7 +5,8 @@ each belongs to.  In every round each piece finds its own lowest-ranked pair, an
 their non-overlapping occurrences of it at once.  Pieces with no pair left drop out; what counts in the
 end is how many symbols survive.  Counts of short pieces are kept from slice to slice, up to a bound.
 
-Null text: an empty text, no tokens.
+Null text: an empty text, no tokens.  Null id, rows that repeat an id or a whole row: one result for each row.  Very
+long texts are read whole, one to a slice.  Other columns are not read.  Empty table: no rows.
 """
 
 from __future__ import annotations

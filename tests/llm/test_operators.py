@@ -134,7 +134,7 @@ def test_label_model_finds_accuracies():
 # -- near duplicates -------------------------------------------------------------------------------------
 
 
-def components(docs):
+def components(docs, percent=85):
     sets = {}
     for d, t in docs:
         w = (t or "").encode().lower().split()
@@ -150,7 +150,7 @@ def components(docs):
     for i, a in enumerate(ids):
         for b in ids[:i]:
             both = len(sets[a] & sets[b])
-            if both and 100 * both >= 85 * len(sets[a] | sets[b]):
+            if both and 100 * both >= percent * len(sets[a] | sets[b]):
                 x, y = find(a), find(b)
                 root[max(x, y)] = min(x, y)
     return [(d, len(sets[d]), find(d) if d is not None else None, d is None or find(d) == d) for d, _ in docs]
