@@ -3,6 +3,11 @@
 Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept.  Between stages the
 documents are written as Parquet to the cluster's shared folder and read again, so a lost executor costs
 a stage at most and no lineage grows.
+
+Null, empty and wordless texts fail the base rules and go in the first stage.  Null ids: such rows are judged like
+others, stay in near duplicates and lose no passages.  Rows that repeat an id: all rows of a kept id stay, so exact
+repetitions of a whole row do too.  Very long texts are read whole.  Ties: the smallest id stays, the earliest passage
+stays.  Extra columns are carried through to the last stage, whatever their names.  Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -20,7 +25,7 @@ STAGES = [
 ]
 
 # No stage list that holds expectation-maximisation, component search and boosted trees is one SQL statement;
-# tests/llm/test_pipeline.py compares run() with a brute-force version.
+# tests/llm/test_brute.py compares run() with plain versions of its stages.
 ORACLE_SQL = None
 
 
