@@ -42,7 +42,8 @@ def time_code(column: Column, unit: str = "day", origin: str = "1995-01-01") ->
 def bucket_hash(column: Column, buckets: list[str]) -> Column:
     """Rank of the value's range among sorted starts, plus a hash below 1: near values share the whole part."""
     rank = sum((F.when(column >= F.lit(b), 1).otherwise(0) for b in buckets), F.lit(0))
-    return rank + F.pmod(F.xxhash64(column), F.lit(1_000_000)) / 1e6
+    digits = F.conv(F.substring(F.md5(column.cast("binary")), 1, 8), 16, 10).cast("long")  # a hash that every engine has
+    return rank + F.pmod(digits, F.lit(1_000_000)) / 1e6
 
 
 def portable_hash(key: Column, seed: int = 42) -> Column:

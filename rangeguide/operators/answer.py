@@ -5,7 +5,10 @@ A box maps dimensions to (lo, hi); a dimension that is missing is not filtered.
 
 from __future__ import annotations
 
+import math
+from collections import Counter
 from collections.abc import Mapping, Sequence
+from itertools import accumulate
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -58,19 +61,41 @@ def exact_join(df: DataFrame, wide: DataFrame, dims: Sequence[str]) -> DataFrame
     return wide.select("step").join(found, "step", "left").select("step", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
 
 
+def rank(x: Column, cuts: Sequence[float], strict: bool = False, fill: int = 2) -> Column:
+    """How many of some sorted cuts are at most x (strict: below x), without a test for each cut.
+
+    Cuts and values fall into equal-width bins by the same formula, which never falls as values rise: cuts of lower bins
+    are below x, those of higher bins above.  An array literal says how many lie in lower bins; the few in
+    x's own bin (bins are halved until at most `fill` share one, or 65,536 bins) are tested one by one.
+    """
+    cuts = sorted(set(map(float, cuts)))
+    if not cuts:
+        return F.lit(0)
+    low, span = cuts[0], cuts[-1] - cuts[0]
+    bins = 64
+    while True:
+        at = [min(math.floor((c - low) / span * bins), bins - 1) if span else 0 for c in cuts]
+        most = max(Counter(at).values())
+        if most <= fill or bins >= 65_536:
+            break
+        bins *= 2
+    lower = [0] * (bins + 1)
+    for k in at:
+        lower[k + 1] += 1
+    lower = list(accumulate(lower))[:-1]
+    own = F.least(F.greatest(F.floor((x - low) / span * bins), F.lit(0)), F.lit(bins - 1)).cast("int") if span else F.lit(0)
+    first = F.get(F.array(*map(F.lit, lower)), own)
+    padded = F.array(*map(F.lit, [*cuts, *[math.inf] * most]))
+    tests = [x > F.get(padded, first + k) if strict else x >= F.get(padded, first + k) for k in range(most)]
+    return first + sum((t.cast("int") for t in tests), F.lit(0))
+
+
 def aligned_cells(df: DataFrame, rows: Sequence[Mapping], dims: Sequence[str]) -> tuple[DataFrame, dict[str, tuple[list[float], list[float]]]]:
     """Rows bucketed by their rank among the session's own thresholds, and counted."""
     cuts = {d: (sorted({r[f"lo_{d}"] for r in rows}), sorted({r[f"hi_{d}"] for r in rows})) for d in dims}
-
-    def rank(tests: list[Column]) -> Column:
-        return sum((t.cast("int") for t in tests), F.lit(0))
-
-    cols = []
-    for d in dims:
-        los, his = cuts[d]
-        cols += [rank([F.col(d) >= c for c in los]).alias(f"l_{d}"), rank([F.col(d) > c for c in his]).alias(f"h_{d}")]
-    keys = [f"{s}_{d}" for d in dims for s in ("l", "h")]
-    return df.select(*cols).groupBy(*keys).agg(F.count(F.lit(1)).alias("freq")), cuts
+    ranked = df.select(*[rank(F.col(d).cast("double"), cuts[d][k], k == 1).alias(f"{s}_{d}") for d in dims for k, s in enumerate("lh")])
+    keys = [f"{s}_{d}" for d in dims for s in "lh"]
+    return ranked.where(" and ".join(f"{k} is not null" for k in keys)).groupBy(*keys).agg(F.count(F.lit(1)).alias("freq")), cuts
 
 
 def exact_aligned(df: DataFrame, wide: DataFrame, dims: Sequence[str]) -> DataFrame:
@@ -165,7 +190,13 @@ def grid_counts(cells: DataFrame, wide: DataFrame, bounds: Bounds, n: Bins, mode
             total = total * anchor_in(F.col(f"b_{d}"), *box[d], bounds[d], size) * F.when(F.col("moved") == d, part).otherwise(1.0)
         else:
             total = total * weight(d, box, bounds, n, mode)
-    found = cells.join(F.broadcast(wide)).groupBy("step").agg(F.sum(total).alias("n"))
+    on = F.lit(True)
+    for d in dims:  # bins that a box may touch, one more on either side; the weights decide
+        low, high = bounds[d]
+        if high > low:
+            w = (high - low) / grid.bins_of(n, d)
+            on = on & (F.col(f"b_{d}") >= F.floor((F.col(f"lo_{d}") - low) / w) - 1) & (F.col(f"b_{d}") <= F.ceil((F.col(f"hi_{d}") - low) / w) + 1)
+    found = cells.join(F.broadcast(wide), on).groupBy("step").agg(F.sum(total).alias("n"))  # a session: hundreds of rows
     return wide.select("step").join(found, "step", "left").select("step", F.coalesce("n", F.lit(0.0)).alias("n"))
 
 
@@ -230,12 +261,25 @@ def contour_histograms(hists: DataFrame, box: Box, bounds: Bounds, n: Bins, how:
     return hists.join(factors, "cluster").groupBy("dim", "bin").agg(F.sum(F.col("val") * factor).alias("val"))
 
 
+def _by_cluster(hists: DataFrame, dims: Sequence[str], shares: Mapping[str, Column], by: Sequence[str] = ("cluster",)) -> Column | DataFrame:
+    """(…by, n): each cluster's rows times the product of its shares, from one aggregation over the summary."""
+    mine = {d: F.col("dim") == d for d in dims}
+    inner = [F.sum(F.when(mine[d], F.col("val") * shares[d])).alias(f"in_{d}") for d in shares]
+    whole = [F.sum(F.when(mine[d], F.col("val"))).alias(f"all_{d}") for d in (shares or dims[:1])]
+    sums = hists.groupBy(*by).agg(*inner, *whole)
+    size = F.col(f"all_{next(iter(shares or dims))}").cast("double")
+    for d in shares:
+        size = size * (F.col(f"in_{d}") / F.col(f"all_{d}"))
+    return sums.select(*by, size.alias("n"))
+
+
 def contour_count(hists: DataFrame, box: Box, bounds: Bounds, n: Bins, how: str = "mass") -> DataFrame:
     """One row (n): sum over clusters of size times the product of its ratios."""
     dims = list(bounds)
+    if how == "mass" or not box:
+        shares = {d: cover(F.col("bin"), lo, hi, bounds[d], grid.bins_of(n, d)) for d, (lo, hi) in box.items()}
+        return _by_cluster(hists, dims, shares).agg(F.coalesce(F.sum("n"), F.lit(0.0)).alias("n"))
     size = hists.where(F.col("dim") == dims[0]).groupBy("cluster").agg(F.sum("val").alias("size"))
-    if not box:
-        return size.agg(F.coalesce(F.sum(F.col("size").cast("double")), F.lit(0.0)).alias("n"))
     factors = _factors(cover_ratio(hists, box, bounds, n, how), dims)
     product = F.lit(1.0)
     for d in dims:
@@ -243,16 +287,61 @@ def contour_count(hists: DataFrame, box: Box, bounds: Bounds, n: Bins, how: str
     return size.join(factors, "cluster").agg(F.coalesce(F.sum(F.col("size") * product), F.lit(0.0)).alias("n"))
 
 
+def cumulated(hists: DataFrame, bounds: Bounds, n: Bins) -> DataFrame:
+    """(cluster, size, c_<dim> …): one row for each cluster, with the running sums of its bins (0 first) for each dimension.
+
+    A range's rows are then two look-ups with a linear step between bins, however many bins there are.
+    """
+    aggs = []
+    for d in bounds:
+        pairs = F.map_from_entries(F.collect_list(F.when(F.col("dim") == d, F.struct(F.col("bin").cast("int").alias("b"), F.col("val").cast("double").alias("v")))))
+        aggs.append(pairs.alias(f"c_{d}"))
+    wide = hists.groupBy("cluster").agg(*aggs)
+
+    def running(d: str) -> Column:
+        bins = F.sequence(F.lit(0), F.lit(grid.bins_of(n, d) - 1))
+        return F.aggregate(bins, F.array(F.lit(0.0)), lambda acc, b: F.concat(acc, F.array(F.element_at(acc, -1) + F.coalesce(F.try_element_at(F.col(f"c_{d}"), b), F.lit(0.0)))))
+
+    wide = wide.select("cluster", *[running(d).alias(f"c_{d}") for d in bounds])
+    first = next(iter(bounds))
+    return wide.select("cluster", F.element_at(f"c_{first}", -1).alias("size"), *[f"c_{d}" for d in bounds])
+
+
+def _upto(cum: Column, x: Column, bounds: tuple[float, float], n: int) -> Column:
+    """Rows of a cluster below x, by running sums with a linear step inside a bin."""
+    low, high = bounds
+    at = F.greatest(F.lit(0.0), F.least((x - low) / (high - low) * n, F.lit(float(n))))
+    b = F.least(F.floor(at), F.lit(n - 1)).cast("int")
+    return F.get(cum, b) + (F.get(cum, b + 1) - F.get(cum, b)) * (at - b)
+
+
+def _inside_rows(cum: Column, lo: Column, hi: Column, bounds: tuple[float, float], n: int) -> Column:
+    if bounds[1] <= bounds[0]:
+        return F.when((lo <= bounds[0]) & (hi >= bounds[0]), F.element_at(cum, -1)).otherwise(0.0)
+    return F.greatest(_upto(cum, hi, bounds, n) - _upto(cum, lo, bounds, n), F.lit(0.0))
+
+
+def cumulated_count(summary: DataFrame, box: Box, bounds: Bounds, n: Bins) -> DataFrame:
+    """One row (n), from `cumulated`: a product of look-ups for each cluster, then a sum."""
+    total = F.col("size")
+    for d, (lo, hi) in box.items():
+        total = total * _inside_rows(F.col(f"c_{d}"), F.lit(float(lo)), F.lit(float(hi)), bounds[d], grid.bins_of(n, d)) / F.col("size")
+    return summary.agg(F.coalesce(F.sum(total), F.lit(0.0)).alias("n"))
+
+
+def cumulated_counts(summary: DataFrame, wide: DataFrame, bounds: Bounds, n: Bins) -> DataFrame:
+    """(step, n) for all boxes of a session, from `cumulated`: every cluster meets every box (both are small:
+    clusters and hundreds of steps), and nothing else does."""
+    total = F.col("size")
+    for d in bounds:
+        total = total * _inside_rows(F.col(f"c_{d}"), F.col(f"lo_{d}"), F.col(f"hi_{d}"), bounds[d], grid.bins_of(n, d)) / F.col("size")
+    met = wide.select("step", *[f"{s}_{d}" for d in bounds for s in ("lo", "hi")]).withColumn("_all", F.lit(1)).join(F.broadcast(summary.withColumn("_all", F.lit(1))), "_all")  # a row for each cluster
+    return met.groupBy("step").agg(F.sum(total).alias("n"))
+
+
 def contour_counts(hists: DataFrame, wide: DataFrame, bounds: Bounds, n: Bins) -> DataFrame:
-    """(step, n) for all boxes of a session by mass ratios; the summary's rows meet the session's."""
-    dims = list(bounds)
-    size = hists.where(F.col("dim") == dims[0]).groupBy("cluster").agg(F.sum("val").alias("size"))
-    part = F.lit(0.0)
-    for d in dims:
-        part = F.when(F.col("dim") == d, F.col("val") * cover(F.col("bin"), F.col(f"lo_{d}"), F.col(f"hi_{d}"), bounds[d], grid.bins_of(n, d))).otherwise(part)
-    met = hists.join(F.broadcast(wide)).groupBy("step", "cluster", "dim").agg((F.sum(part) / F.sum("val")).alias("ratio"))
-    per = met.groupBy("step", "cluster").agg(F.product("ratio").alias("p")).join(size, "cluster")
-    return per.groupBy("step").agg(F.sum(F.col("size") * F.col("p")).alias("n"))
+    """(step, n) for all boxes of a session by mass ratios."""
+    return cumulated_counts(cumulated(hists, bounds, n), wide, bounds, n)
 
 
 class ContourState:

@@ -6,8 +6,10 @@ from collections.abc import Sequence
 from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from . import grid
 from .domain import Bounds, clean, normalise
@@ -30,6 +32,8 @@ def bounded_sample(df: DataFrame, cols: Sequence[str], rows: int = 20_000, seed:
     keep = 2.0 * rows / max(df.count(), 1)
     drawn = df.select(*cols, F.rand(seed).alias("_h"))
     got = drawn.where(F.col("_h") < keep).orderBy("_h", *cols).limit(rows).select(*cols).collect()
+    if not got and keep and not df.isEmpty():
+        raise ValueError("no row was drawn; ask for more rows")
     return np.array([tuple(r) for r in got], dtype=float).reshape(-1, len(cols))
 
 
@@ -50,6 +54,28 @@ def seed_random(points: np.ndarray, k: int, seed: int = 42) -> list[list[float]]
     return points[draw.choice(len(points), min(k, len(points)), replace=False)].tolist()
 
 
+def seed_spread(points: np.ndarray, k: int, draw: np.random.Generator) -> list[list[float]]:
+    """Each seed a point drawn with a chance that grows with the square of its distance to the seeds before."""
+    chosen = [int(draw.integers(len(points)))]
+    near = ((points - points[chosen[0]]) ** 2).sum(1)
+    while len(chosen) < min(k, len(points)) and near.sum() > 0:
+        chosen.append(int(draw.choice(len(points), p=near / near.sum())))
+        near = np.minimum(near, ((points - points[chosen[-1]]) ** 2).sum(1))
+    return points[chosen].tolist()
+
+
+def seed_best(points: np.ndarray, k: int, starts: int = 4, rounds: int = 30) -> list[list[float]]:
+    """Of some seedings (farthest points, and spread ones) the one that leads to the least cost, moved to where it leads.
+
+    A few far outliers draw seeds of the farthest-first kind to themselves; the least cost tells.
+    """
+    if not len(points):
+        return []
+    draw = np.random.default_rng(k)
+    moved = [_lloyd_local(points, s, rounds) for s in (seed_farthest(points, k), *(seed_spread(points, k, draw) for _ in range(starts - 1)))]
+    return min(moved, key=lambda c: float(_nearest(points, np.array(c))[1].sum()))
+
+
 def squared(cols: Sequence[str], centre: Sequence[float]) -> Column:
     return reduce(lambda a, b: a + b, [(F.col(c) - F.lit(float(m))) * (F.col(c) - F.lit(float(m))) for c, m in zip(cols, centre, strict=True)])
 
@@ -65,20 +91,55 @@ def means(assigned: DataFrame, cols: Sequence[str]) -> DataFrame:
     return assigned.groupBy("cluster").agg(*[F.avg(c).alias(f"m_{c}") for c in cols], F.count(F.lit(1)).alias("n"))
 
 
+def labelled(df: DataFrame, cols: Sequence[str], centroids: Centroids) -> DataFrame:
+    """As `assign`, for many centroids: distances by arrays over Arrow batches.
+
+    One expression for each centroid and dimension is beyond what the JVM compiles from some ten centroids on.
+    """
+    centres = np.array(centroids, dtype=float)
+    schema = StructType([*df.schema.fields, StructField("cluster", LongType()), StructField("dist2", DoubleType())])
+
+    def run(batches):
+        for b in batches:
+            at, near = _nearest(_points(b, cols), centres)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(at), pa.array(near)], names=[*b.schema.names, "cluster", "dist2"])
+
+    return df.mapInArrow(run, schema)
+
+
+def _points(batch: pa.RecordBatch, cols: Sequence[str]) -> np.ndarray:
+    return np.stack([batch.column(batch.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in cols], axis=1)
+
+
 def lloyd(df: DataFrame, cols: Sequence[str], seeds: Centroids, rounds: int = 20, tol: float = 1e-6) -> tuple[list[list[float]], list[float]]:
     """Move centroids to the means of their rows until they stay; also the cost before each move.
 
-    Each round is one scan; k * dims numbers come back and enter the next plan as literals, so plans do not
-    grow.  A cluster without rows is dropped.
+    Each round is one scan.  Batches of rows become sums for each centroid at once, so k * dims numbers leave a task and
+    as many come back to the driver.  A cluster without rows is dropped.
     """
     centroids, costs = [list(map(float, c)) for c in seeds], []
+    names = [f"s{i}" for i in range(len(cols))]
+    schema = "cluster long, n long, cost double, " + ", ".join(f"{c} double" for c in names)
+    rows = df.select(*cols)
     for _ in range(rounds):
-        got = assign(df, cols, centroids).groupBy("cluster").agg(*[F.avg(c) for c in cols], F.sum("dist2")).collect()
+        centres = np.array(centroids)
+
+        def run(batches, centres=centres):
+            total = np.zeros((len(centres), len(cols) + 2))
+            for b in batches:
+                points = _points(b, cols)
+                at, near = _nearest(points, centres)
+                for j, x in enumerate((np.ones(len(at)), near, *points.T)):
+                    total[:, j] += np.bincount(at, weights=x, minlength=len(centres))
+            used = np.flatnonzero(total[:, 0])
+            yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(total[used, 0].astype(np.int64)), *(pa.array(x) for x in total[used, 1:].T)], names=["cluster", "n", "cost", *names])
+
+        got = rows.mapInArrow(run, schema).groupBy("cluster").agg(F.sum("n").alias("n"), F.sum("cost"), *[F.sum(c) / F.sum("n") for c in names]).collect()
         if not got:
             break
         got = sorted(tuple(r) for r in got)
-        costs.append(sum(r[-1] for r in got))
-        new = [list(r[1:-1]) for r in got]
+        costs.append(sum(r[2] for r in got))
+        new = [list(r[3:]) for r in got]
         moved = max((abs(a - b) for r, n in zip(got, new, strict=True) for a, b in zip(centroids[r[0]], n, strict=True)), default=0.0)
         dropped = len(new) < len(centroids)
         centroids = new
@@ -167,6 +228,11 @@ def local_to_global(local: DataFrame, bounds: Bounds, n_local: int, n: Bins) ->
     return out
 
 
+def coarser(hists: DataFrame, factor: int) -> DataFrame:
+    """The histograms with n/factor bins, from the finer ones."""
+    return hists.groupBy("cluster", "dim", F.floor(F.col("bin") / factor).alias("bin")).agg(F.sum("val").alias("val"))
+
+
 def edges(hists: DataFrame, bounds: Bounds, n: Bins, thresh: float = 0.05, edge: str = "key", relative: str = "peak") -> DataFrame:
     """(dim, cluster, side, pos): the first and the last bin that passes the threshold.
 
@@ -203,33 +269,54 @@ class Contour:
         self.hists, self.centroids, self.bounds, self.n = hists, centroids, bounds, n
 
 
-def fit(df: DataFrame, dims: Sequence[str], bounds: Bounds, n: Bins, k: int, seeds: Centroids | None = None, tau: float = 3.0, median: str = "distance", rounds: int = 20, sample_rows: int = 20_000, exact: bool = False, how: str = "minmax") -> Contour:
+def kept(hists: DataFrame) -> DataFrame:
+    """The histograms as a table held by the driver (clusters * bins * dimensions rows at most, whatever the data):
+    answers from it never read the raw rows again, and no lost executor takes it away."""
+    rows = hists.select("cluster", "dim", "bin", "val").orderBy("cluster", "dim", "bin").toArrow()
+    return hists.sparkSession.createDataFrame(rows, "cluster long, dim string, bin long, val long").coalesce(1)
+
+
+def fit(df: DataFrame, dims: Sequence[str], bounds: Bounds, n: Bins, k: int | str = "gap", seeds: Centroids | None = None, tau: float = 3.0, median: str = "distance", rounds: int = 20, sample_rows: int = 20_000, exact: bool = False, how: str = "minmax") -> Contour:
     """Normalise, cluster, drop outliers, cluster again from the same seeds, and histogram every dimension.
 
-    All rows move the centroids, a scan for each round; a bounded sample (sample_rows) only gives the seeds
-    if there are none.
+    k: a number, or "gap" for the one that the gap statistic picks on 1 % of the rows.  All rows move the centroids, a
+    pass for each round over the scaled columns, which are kept on the executors for as long as the fit runs; a
+    bounded sample (sample_rows) only gives the seeds if there are none.  Middles come from the rows that are
+    trimmed, by the rule (`median`, `exact`) that trims them.
     """
+    from pyspark import StorageLevel
+
     cols = [f"z_{d}" for d in dims]
-    scaled = normalise(df, dims, how, bounds if how == "minmax" else None).where(" and ".join(f"{c} is not null" for c in cols))
-    start = seeds or seed_farthest(bounded_sample(scaled, cols, sample_rows), k) or [[0.0] * len(cols)]
-    first, _ = lloyd(scaled, cols, start, rounds)
-    assigned = assign(scaled, cols, first)
-    # a number for each cluster, as literals: the rounds below do not compute it again
-    mids = {r["cluster"]: r["mid"] for r in medians(assigned, cols, first, median, exact).collect()}
-    mid = F.element_at(F.array(*[F.lit(mids.get(c)).cast("double") for c in range(len(first))]), (F.col("cluster") + 1).cast("int"))
-    ratio = F.when(mid > 0, F.sqrt("dist2") / mid)
-    kept = assigned.where(ratio.isNull() | (ratio <= tau)).drop("cluster", "dist2")
-    second, _ = lloyd(kept, cols, start, rounds)
-    return Contour(histograms(assign(kept, cols, second), dims, bounds, n), second, bounds, n)
+    scaled = normalise(df.select(*dims), dims, how, bounds if how == "minmax" else None).where(" and ".join(f"{c} is not null" for c in cols)).persist(StorageLevel.MEMORY_AND_DISK)
+    held = [scaled]
+    try:
+        if k == "gap":
+            from . import kchoice
+
+            k = kchoice.chosen(scaled, cols)
+        start = seeds or seed_best(bounded_sample(scaled, cols, sample_rows), k) or [[0.0] * len(cols)]
+        first, _ = lloyd(scaled, cols, start, rounds)
+        assigned = labelled(scaled, cols, first)
+        # a number for each cluster, as literals: the rounds below do not compute it again
+        mids = {r["cluster"]: r["mid"] for r in medians(assigned, cols, first, median, exact).collect()}
+        mid = F.get(F.array(*[F.lit(mids.get(c)).cast("double") for c in range(len(first))]), F.col("cluster").cast("int"))
+        ratio = F.when(mid > 0, F.sqrt("dist2") / mid)
+        trimmed = assigned.where(ratio.isNull() | (ratio <= tau)).drop("cluster", "dist2").persist(StorageLevel.MEMORY_AND_DISK)
+        held.append(trimmed)
+        second, _ = lloyd(trimmed, cols, start, rounds)
+        return Contour(kept(histograms(labelled(trimmed, cols, second), dims, bounds, n)), second, bounds, n)
+    finally:
+        for table in held:
+            table.unpersist()
 
 
 def _nearest(points: np.ndarray, centroids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    at, near = np.zeros(len(points), dtype=np.int64), np.zeros(len(points))
-    for low in range(0, len(points), 1 << 14):  # bounds the table of distances
-        part = slice(low, low + (1 << 14))
-        d = ((points[part, None, :] - centroids[None]) ** 2).sum(2)
-        at[part] = d.argmin(1)
-        near[part] = d.min(1)
+    """Nearest centroid (the lowest number on ties) and its squared distance, one centroid at a time."""
+    at, near = np.zeros(len(points), dtype=np.int64), np.full(len(points), np.inf)
+    for k, c in enumerate(centroids):
+        d = sum(((points[:, j] - x) ** 2 for j, x in enumerate(c)), np.zeros(len(points)))
+        closer = d < near
+        at[closer], near[closer] = k, d[closer]
     return at, near
 
 

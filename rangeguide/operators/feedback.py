@@ -52,6 +52,6 @@ def pie_payload(hist: DataFrame) -> DataFrame:
     return hist.select("dim", "bin", (F.try_divide(upto - F.col("val"), total) * 360).alias("start"), (F.try_divide(upto, total) * 360).alias("end"))
 
 
-def visual_state(handles: DataFrame, selected: str = "selected") -> DataFrame:
-    """Which handle is selected, and where its virtual cursor is drawn."""
-    return handles.withColumn(selected, F.col("action") == "slide").withColumn("cursor_px", F.col("u") * 300.0)
+def visual_state(handles: DataFrame, slider: float = 300.0, selected: str = "selected") -> DataFrame:
+    """Which handle is selected (a slide is going on), and where on a slider of that length its virtual cursor is drawn."""
+    return handles.withColumn(selected, F.coalesce(F.col("action") == "slide", F.lit(False))).withColumn("cursor_px", F.col("u") * float(slider))

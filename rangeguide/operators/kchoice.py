@@ -10,24 +10,28 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .contour import _lloyd_local, _nearest, bounded_sample, seed_farthest
+from .contour import _lloyd_local, _nearest, bounded_sample, seed_farthest, seed_spread
 
 
-def cost(points: np.ndarray, k: int, rounds: int = 30) -> float:
-    """Within-cluster sum of squares after clustering from farthest-first seeds."""
-    centroids = np.array(_lloyd_local(points, seed_farthest(points, k), rounds))
-    return float(_nearest(points, centroids)[1].sum())
+def cost(points: np.ndarray, k: int, rounds: int = 30, starts: int = 4, seed: int = 0) -> float:
+    """Within-cluster sum of squares, the least of some clusterings: from farthest-first seeds, and from spread ones.
+
+    One seeding alone may end in a poor local optimum, which makes gaps fall before the true number is reached.
+    """
+    draw = np.random.default_rng(1000 * seed + k)
+    seeds = [seed_farthest(points, k), *(seed_spread(points, k, draw) for _ in range(starts - 1))]
+    return min(float(_nearest(points, np.array(_lloyd_local(points, s, rounds)))[1].sum()) for s in seeds)
 
 
-def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 10, rows: int = 1000, seed: int = 42, share: float = 0.0) -> DataFrame:
+def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 10, rows: int = 1000, seed: int = 42, share: float = 0.0, most: int = 100_000) -> DataFrame:
     """(k, gap, se): log cost of uniform reference sets in the sample's box, less that of the sample.
 
-    (references + 1) * k_max fits of a sample of at most `rows` rows, or of that share of the table if it is more,
-    dealt out over the executors.  Fewer than two distinct points: no rows.
+    (references + 1) * k_max fits of a sample of at most `rows` rows, or of that share of the table if it is more (but of
+    `most` rows at most, for every task holds the sample), dealt out over the executors.  Fewer than two distinct points: no rows.
     """
     spark: SparkSession = df.sparkSession
     if share:
-        rows = max(rows, math.ceil(share * df.count()))
+        rows = max(rows, min(math.ceil(share * df.count()), most))
     points = bounded_sample(df, cols, rows, seed)
     tasks = spark.range(k_max * (references + 1)).select((F.col("id") % k_max + 1).alias("k"), F.floor(F.col("id") / k_max).cast("long").alias("b"))
     usable = len(np.unique(points, axis=0)) > 1
@@ -41,7 +45,7 @@ def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 1
                     if b:
                         low, high = points.min(0), points.max(0)
                         data = np.random.default_rng(seed * 1000 + int(b)).uniform(low, high, points.shape)
-                    out.append((int(k), int(b), float(np.log(max(cost(data, int(k)), 1e-12)))))
+                    out.append((int(k), int(b), float(np.log(max(cost(data, int(k), seed=int(b)), 1e-12)))))
             yield pd.DataFrame(out, columns=["k", "b", "w"])
 
     logs = tasks.repartition(min(64, k_max * (references + 1)), "k", "b").mapInPandas(run, "k long, b long, w double")
@@ -59,3 +63,8 @@ def pick(gaps: DataFrame, rule: str = "first_se") -> DataFrame:
     after = gaps.select("k", "gap", F.lead("gap").over(w).alias("next"), F.lead("se").over(w).alias("next_se"))
     ok = F.col("gap") >= F.col("next") - (F.col("next_se") if rule == "first_se" else F.lit(0.0))
     return after.where(ok | F.col("next").isNull()).agg(F.min("k").alias("k"))
+
+
+def chosen(df: DataFrame, cols: Sequence[str], k_max: int = 50, share: float = 0.01, rule: str = "first_se") -> int:
+    """The number of clusters of unit-scaled columns: k from 1 to k_max, ten reference sets, 1 % of the rows (1,000 at least)."""
+    return pick(gap(df, cols, k_max, share=share), rule).first()[0] or 1

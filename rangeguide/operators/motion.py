@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
@@ -98,12 +99,13 @@ def scale(pos: Column, stops: Sequence[float], profile: Profile, steep: float =
     return profile.low_scale + (profile.high_scale - profile.low_scale) * term(pos - a - wide) * term(b - wide - pos)
 
 
-def scale_at(pos: float, stops: Sequence[float], profile: Profile, steep: float = 0.5, wide: float = 8.0) -> float:
+def scale_at(pos: float, stops: Sequence[float], profile: Profile, steep: float = 0.5, wide: float = 8.0, speed: float = 0.0, gain: float = 0.0, usual: float = 100.0) -> float:
+    """As `scale`; with a gain, the faster the slide the lower the scale (`stick.scale_with_speed`)."""
     a = max((s for s in stops if s <= pos), default=None)
     b = min((s for s in stops if s > pos), default=None)
     one = 1.0 if a is None else 1 / (1 + np.exp(-steep * (pos - a - wide)))
     two = 1.0 if b is None else 1 / (1 + np.exp(-steep * (b - wide - pos)))
-    return profile.low_scale + (profile.high_scale - profile.low_scale) * float(one * two)
+    return (profile.low_scale + (profile.high_scale - profile.low_scale) * float(one * two)) / (1 + gain * speed / (speed + usual) if speed else 1.0)
 
 
 def plain(trace: DataFrame, profile: Profile) -> DataFrame:
@@ -114,30 +116,48 @@ def plain(trace: DataFrame, profile: Profile) -> DataFrame:
     return trace.withColumn("_m", move).select("trace_id", "t", "x", F.sum("_m").over(run).alias("handle"))
 
 
+@dataclass
+class Hand:
+    """x: last position of the hand; handle; hold: what is left to travel at a stop; way: the direction it holds in."""
+
+    x: float | None = None
+    handle: float = 0.0
+    hold: float = 0.0
+    way: int = 0
+
+
+def step(state: Hand, x: float, stops: Sequence[tuple[float, float]], profile: Profile, speed: float = 0.0, gain: float = 0.0) -> Hand:
+    """One position of the hand: the scale depends on where the handle is; a stop on the way holds for its distance.
+
+    speed and gain: a faster slide holds longer and moves the handle less.
+    """
+    s = replace(state)
+    d = 0.0 if s.x is None else x - s.x
+    s.x = x
+    way = (d > 0) - (d < 0)
+    if s.hold > 0 and way == -s.way:
+        s.hold = 0.0
+    spent = min(abs(d), s.hold)
+    s.hold -= spent
+    d = way * (abs(d) - spent)
+    if d:
+        new = s.handle + d * scale_at(s.handle, [p for p, _ in stops], profile, speed=speed, gain=gain)
+        new = min(max(new, 0.0), profile.slider)
+        met = [(p, h) for p, h in stops if (s.handle < p <= new) or (new <= p < s.handle)]
+        if met:
+            p, h = min(met, key=lambda m: abs(m[0] - s.handle))
+            s.handle, s.hold, s.way = p, h * (1 + gain * speed / (speed + 100.0) if speed else 1.0), way
+        else:
+            s.handle = new
+    return s
+
+
 def follow_rows(xs: Sequence[float], stops: Sequence[tuple[float, float]], profile: Profile, start: float = 0.0) -> list[tuple[float, bool]]:
-    """(handle, held): the scale depends on where the handle is; a stop on the way holds for its distance."""
-    places = [p for p, _ in stops]
-    handle, hold, last, out = start, 0.0, None, []
-    way_held = 0
+    """(handle, held) after each position."""
+    state, out = Hand(handle=start), []
     for x in xs:
-        d = 0.0 if last is None else x - last
-        last = x
-        way = (d > 0) - (d < 0)
-        if hold > 0 and way == -way_held:
-            hold = 0.0
-        spent = min(abs(d), hold)
-        hold -= spent
-        d = way * (abs(d) - spent)
-        if d:
-            new = handle + d * scale_at(handle, places, profile)
-            new = min(max(new, 0.0), profile.slider)
-            met = [(p, h) for p, h in stops if (handle < p <= new) or (new <= p < handle)]
-            if met:
-                p, h = min(met, key=lambda s: abs(s[0] - handle))
-                handle, hold, way_held = p, h, way
-            else:
-                handle = new
-        out.append((handle, hold > 0))
+        state = step(state, x, stops, profile)
+        out.append((state.handle, state.hold > 0))
     return out
 
 

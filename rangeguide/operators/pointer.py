@@ -15,7 +15,10 @@ from pyspark.sql import functions as F
 
 @dataclass(frozen=True)
 class Profile:
-    """A device: lengths in pixels, the share of a bin that its bar fills, and scaling bounds for motion."""
+    """A device: lengths in pixels, the share of a bin that its bar fills, and scaling bounds for motion.
+
+    grip: where the cursor takes hold of the handle, from its left edge.  None: the handle is a point under the cursor.
+    """
 
     kind: str = "mouse"
     slider: float = 300.0
@@ -24,6 +27,7 @@ class Profile:
     plain_scale: float = 0.2
     low_scale: float = 0.1
     high_scale: float = 0.6
+    grip: float | None = None
 
 
 def scale_profile(profile: Profile, dpi: float, base: float = 96.0) -> Profile:
@@ -56,7 +60,8 @@ def plain(trace: DataFrame, profile: Profile) -> DataFrame:
 
 @dataclass
 class State:
-    """x: last cursor; handle: its left edge; grip: cursor less left edge; hold: what is left to travel at a stop."""
+    """x: last cursor; handle: its left edge; grip: cursor less left edge; phase: follow or hold; hold: what is left to
+    travel at a stop; way: the direction."""
 
     x: float | None = None
     handle: float = 0.0
@@ -81,13 +86,19 @@ def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile:
     short of it; there it rests until the cursor has come up.  So cursor and handle meet at the end of
     every hold and never part by more than it.  If the stop ahead is nearer than its hold, the handle moves four
     times as fast as the cursor at most, which shortens the hold.  The domain's end is a stop without a hold.
+
+    With a grip the cursor meets an edge of the handle: its right one on the way right, its left one on the way
+    left.  A hold on the way right begins `hold` before the right edge and ends there; running ahead shifts the
+    grip back until that is so again at the next stop.  Towards the domain's end the grip stays.
     """
     if state.x is None:
-        return State(x=x, handle=min(max(x, 0.0), profile.slider), grip=0.0, phase="follow")
+        return State(x=x, handle=min(max(x - (profile.grip or 0.0), 0.0), profile.slider), grip=profile.grip or 0.0, phase="follow")
     s = replace(state)
-    at, left = s.x, x - s.x
-    s.x = x
+    left = x - s.x
     way = (left > 0) - (left < 0)
+    edge = profile.handle if profile.grip is not None and way > 0 else 0.0
+    at = s.x - edge  # where the edge that counts would be if the cursor stood on it
+    s.x = x
     if way == 0:
         return s
     if s.phase == "hold" and way != s.way:
@@ -109,6 +120,8 @@ def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile:
             s.handle, s.stop = pos, None
             break
         need = max(way * (pos - at) - min(hold, profile.handle), gap / 4)
+        if target is None and profile.grip is not None:
+            need = gap
         if left < need:
             s.handle += way * left * gap / need
             left = 0.0
@@ -122,16 +135,16 @@ def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile:
 
 
 def follow_rows(xs: Sequence[float], stops: Sequence[tuple[float, float]], profile: Profile, state: State | None = None) -> tuple[list[tuple], State]:
-    """(handle, phase, stop) after each position, and the state to go on from."""
+    """(handle, phase, stop, grip) after each position, and the state to go on from."""
     state, out = state or State(), []
     for x in xs:
         state = step(state, float(x), stops, profile)
-        out.append((state.handle, state.phase, state.stop))
+        out.append((state.handle, state.phase, state.stop, state.grip))
     return out, state
 
 
 def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: Profile) -> DataFrame:
-    """(trace_id, t, x, handle, phase, stop): a fold over each trace, traces in parallel.
+    """(trace_id, t, x, handle, phase, stop, grip): a fold over each trace, traces in parallel.
 
     A trace is one drag of one person, so a group is small.
     """
@@ -140,9 +153,9 @@ def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: Prof
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values(["t", "x"], kind="stable")
         rows, _ = follow_rows(frame["x"].tolist(), stops, profile)
-        return frame.assign(handle=[r[0] for r in rows], phase=[r[1] for r in rows], stop=[r[2] for r in rows])[["trace_id", "t", "x", "handle", "phase", "stop"]]
+        return frame.assign(handle=[r[0] for r in rows], phase=[r[1] for r in rows], stop=[r[2] for r in rows], grip=[r[3] for r in rows])[["trace_id", "t", "x", "handle", "phase", "stop", "grip"]]
 
-    return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandas(run, "trace_id long, t double, x double, handle double, phase string, stop double")
+    return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandas(run, "trace_id long, t double, x double, handle double, phase string, stop double, grip double")
 
 
 def state_row(state: State) -> Mapping:

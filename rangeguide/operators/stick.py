@@ -35,6 +35,11 @@ def with_speed(hold: Column, speed: Column, gain: float = 0.5, usual: float = 10
     return hold * (1 + gain * speed / (speed + usual))
 
 
+def scale_with_speed(scale: Column, speed: Column, gain: float = 0.5, usual: float = 100.0) -> Column:
+    """A faster slide moves the handle less: scale / (1 + gain * v / (v + usual))."""
+    return scale / (1 + gain * speed / (speed + usual))
+
+
 def quantile_limits(deltas: DataFrame, low: float = 0.75, high: float = 1.0) -> Mapping[str, tuple[float, float]]:
     """Per dimension the two thresholds as quantiles of its differences (n rows a dimension)."""
     rows = deltas.groupBy("dim").agg(F.percentile("delta", F.lit(low)).alias("a"), F.percentile("delta", F.lit(high)).alias("b")).collect()

@@ -4,8 +4,11 @@ from __future__ import annotations
 
 import math
 from collections.abc import Sequence
+from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import motion, pointer
@@ -14,27 +17,134 @@ from .pointer import Profile
 DEVICES = ("mouse", "tablet", "motion")
 
 
-def simulated(spark: SparkSession, subjects: int = 5) -> DataFrame:
-    """(subject, device, stops, subtask, time_s, switch_s, misses) by integer arithmetic.  Not human results.
+# -- simulated people ------------------------------------------------------------------------------------
 
-    Devices differ in base time and noise; stops shorten the time and the noise.
+
+@dataclass(frozen=True)
+class Person:
+    """How a hand is moved with a device; the same with stops and without, and with no word of what comes of it.
+
+    The eye sees the handle `delay` seconds late and steers towards the target: `pace` of the remaining way a second,
+    `fastest` handle pixels a second at most; inside the target it stops.  What it has seen inside for `settle`
+    seconds it lets go.  The hand errs by `wobble` of its speed, and shakes by `tremor` pixels; a mouse
+    counts whole pixels.
+    """
+
+    delay: float = 0.2
+    pace: float = 3.0
+    fastest: float = 250.0
+    settle: float = 0.5
+    wobble: float = 0.15
+    tremor: float = 0.0
+    whole: bool = False
+
+
+PEOPLE = {"mouse": Person(whole=True), "tablet": Person(tremor=0.15), "motion": Person(tremor=1.2)}
+TICK, PATIENCE = 0.02, 60.0  # seconds between positions, and before a person gives up
+# fixed values: the three targets of the task as (start, low end, high end) in shares of a slider
+TASKS = ((0.0, (10.009 - 8.146) / 3.116, (10.022 - 8.146) / 3.116), (1.0, (10.57 - 8.146) / 3.116, (10.582 - 8.146) / 3.116), (0.0, (57.498 - 56.582) / 1.192, (57.502 - 56.582) / 1.192))
+
+
+def act(person: Person, profile: Profile, start: float, target: tuple[float, float], stops: Sequence[tuple[float, float]], seed: int, gain: float = 0.0) -> list[tuple[float, float, float]]:
+    """(t, x, handle) of one simulated attempt, from taking hold of the handle to letting it go.
+
+    All lengths are pixels of the slider; a motion device moves the handle by its hand's way times a scale.
+    """
+    draw = np.random.default_rng(seed)
+    air = profile.kind == "motion"
+    # a hand in the air takes the plain scale for granted
+    unit = profile.plain_scale if air else 1.0
+    x, handle = start / unit, start
+    drag = pointer.State(x=x, handle=start, phase="follow")
+    hand = motion.Hand(x=x, handle=start)
+    late = max(1, round(person.delay / TICK))
+    seen, recent, inside, out = [handle] * late, [x], 0.0, [(0.0, x, handle)]
+    for k in range(1, round(PATIENCE / TICK)):
+        eye = seen[-late]
+        there = target[0] <= eye <= target[1]
+        inside = inside + TICK if there else 0.0
+        if inside >= person.settle and target[0] <= handle <= target[1]:
+            break
+        want = 0.0 if there else min(max(person.pace * (sum(target) / 2 - eye), -person.fastest), person.fastest)
+        move = want * TICK / unit
+        x += move * (1 + person.wobble * draw.standard_normal()) + person.tremor * draw.standard_normal() / unit * TICK**0.5
+        if not air:
+            x = min(max(x, 0.0), profile.slider)
+        shown = round(x) if person.whole else x
+        recent = [*recent, shown][-motion.RECENT :]
+        if air:
+            smooth = sum(recent) / len(recent)
+            if stops:
+                hand = motion.step(hand, smooth, stops, profile, abs(move) / TICK, gain)
+                handle = hand.handle
+            else:
+                handle = min(max(smooth * profile.plain_scale, 0.0), profile.slider)
+        elif stops:
+            drag = pointer.step(drag, float(shown), stops, profile)
+            handle = drag.handle
+        else:
+            handle = float(shown)
+        seen.append(handle)
+        out.append((k * TICK, float(shown), handle))
+    return out
+
+
+TRACE = "trace_id long, subject long, device string, stops boolean, subtask long, low double, high double, t double, x double, handle double"
+
+
+def traces(spark: SparkSession, subjects: int = 5, hold: float = 54.0, slider: float = 300.0) -> DataFrame:
+    """Traces of simulated people: each device, with and without stops, three subtasks.  Not human results.
+
+    Columns as in TRACE; low and high are the target in pixels.  Traces are made where they are needed, one group each.
+    """
+
+    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+        device, with_stops, subject, task = DEVICES[int(frame["device"].iloc[0])], bool(frame["stops"].iloc[0]), int(frame["subject"].iloc[0]), int(frame["subtask"].iloc[0])
+        profile = Profile(device, slider=slider)
+        begin, low, high = (v * slider for v in TASKS[task])
+        places = [((low + high) / 2, hold)] if with_stops else []
+        rows = act(PEOPLE[device], profile, begin, (low, high), places, seed=1000 * (subject + 1) + task)
+        t, x, handle = zip(*rows, strict=True)
+        return pd.DataFrame({"trace_id": key[0], "subject": subject, "device": device, "stops": with_stops, "subtask": task + 1, "low": low, "high": high, "t": t, "x": x, "handle": handle})
+
+    i = F.col("id")
+    rows = spark.range(len(DEVICES) * 2 * subjects * len(TASKS)).select(
+        i.alias("trace_id"), (i % 3).alias("subtask"), (F.floor(i / 3) % subjects).alias("subject"), (F.floor(i / (3 * subjects)) % 2 == 1).alias("stops"), F.floor(i / (6 * subjects)).alias("device")
+    )
+    return rows.groupBy("trace_id").applyInPandas(run, TRACE)
+
+
+def measured(found: DataFrame) -> DataFrame:
+    """(trace_id, subject, device, stops, subtask, time_s, switch_s, misses) of traces: M6 and M7.
+
+    Time runs until the handle is let go; switching is the way from there to the next handle at the device's pace
+    (a cursor's, to within half a handle), so it hardly depends on stops.
+    """
+    keys = ["trace_id", "subject", "device", "stops", "subtask"]
+    times = found.groupBy(*keys).agg(F.max("t").alias("time_s"), F.max_by("handle", "t").alias("at"))
+    w = Window.partitionBy("subject", "device", "stops").orderBy("subtask")
+    way = F.abs(F.lead("at").over(w) - F.col("at"))
+    pace = F.lit(PEOPLE["mouse"].fastest)
+    switched = times.withColumn("switch_s", F.coalesce(way / pace, F.lit(0.0)) + PEOPLE["mouse"].delay).drop("at")
+    return switched.join(misses(found, F.col("low"), F.col("high")), "trace_id")
+
+
+def fixture(spark: SparkSession, subjects: int = 5) -> DataFrame:
+    """(subject, device, stops, subtask, time_s, switch_s, misses) by integer arithmetic that any engine repeats.
+
+    Numbers to try the measures on; stops play no part in them.
     """
-    total = len(DEVICES) * 2 * subjects * 3
     i = F.col("id")
-    h = F.pmod(i * F.lit(2654435761) + F.lit(12345), F.lit(2**32))
-    u = (F.shiftright(h, 8) % 1000) / 1000.0
-    device = (F.floor(i / (2 * subjects * 3))).cast("int")
-    stops = (F.floor(i / (subjects * 3)) % 2 == 1)
-    name = F.element_at(F.array(*map(F.lit, DEVICES)), device + 1)
-    base = F.element_at(F.array(F.lit(6.0), F.lit(7.0), F.lit(14.0)), device + 1)
-    gain = F.when(stops, F.element_at(F.array(F.lit(0.7), F.lit(0.7), F.lit(0.45)), device + 1)).otherwise(F.lit(1.0))
-    misses = F.floor(u * F.when(stops, 1.4).otherwise(5.0)).cast("long")
-    return spark.range(total).select(
-        (F.floor(i / 3) % subjects).cast("long").alias("subject"), name.alias("device"), stops.alias("stops"), (i % 3 + 1).alias("subtask"),
-        (base * gain * (0.8 + 0.6 * u)).alias("time_s"), (1.0 + u).alias("switch_s"), misses.alias("misses"),
+    u = (F.shiftright(F.pmod(i * F.lit(2654435761) + F.lit(12345), F.lit(2**32)), 8) % 1000) / 1000.0
+    return spark.range(len(DEVICES) * 2 * subjects * 3).select(
+        (F.floor(i / 3) % subjects).cast("long").alias("subject"), F.element_at(F.array(*map(F.lit, DEVICES)), F.floor(i / (2 * subjects * 3)).cast("int") + 1).alias("device"),
+        (F.floor(i / (subjects * 3)) % 2 == 1).alias("stops"), (i % 3 + 1).alias("subtask"), (6.0 + 4.0 * u).alias("time_s"), (1.0 + u).alias("switch_s"), F.floor(u * 5).cast("long").alias("misses"),
     )
 
 
+# -- measures --------------------------------------------------------------------------------------------
+
+
 def times(trials: DataFrame) -> DataFrame:
     """(device, stops, t1, t2, t3, switch): mean seconds of each subtask and of switching handles."""
     p = trials.groupBy("device", "stops").pivot("subtask", [1, 2, 3]).agg(F.avg("time_s")).toDF("device", "stops", "t1", "t2", "t3")
@@ -48,7 +158,7 @@ def speedup(trials: DataFrame, measure: str = "time_s") -> DataFrame:
     return g.withColumn("ratio", F.try_divide("without", "with_stops"))
 
 
-def misses(trace: DataFrame, lo: float, hi: float) -> DataFrame:
+def misses(trace: DataFrame, lo: float | Column, hi: float | Column) -> DataFrame:
     """(trace_id, misses): how often the handle left the target after entering it, and one more if released outside."""
     w = Window.partitionBy("trace_id").orderBy("t")
     inside = F.col("handle").between(lo, hi)
@@ -132,32 +242,83 @@ def welch_p(trials: DataFrame, by: str, measure: str) -> list[tuple]:
     return [(r[0], r[1], r[2], upper_tail(r[1], r[2])) for r in welch(trials, by, measure).orderBy(by).collect()]
 
 
-def approach(spark: SparkSession, traces: int, target: float, noise: float, length: int = 60, slider: float = 300.0) -> DataFrame:
-    """(trace_id, t, x): simulated moves from the slider's start past the target and back, with bounded jitter."""
-    i = spark.range(traces * length)
-    h = F.pmod(F.col("id") * F.lit(2654435761) + F.lit(977), F.lit(2**32))
-    u = (F.shiftright(h, 8) % 1000) / 1000.0
-    k = F.col("id") % length
-    far = target * 1.15
-    ideal = F.when(k < length // 2, far * k / (length // 2)).otherwise(far + (target - far) * (k - length // 2) / (length // 2))
-    x = F.greatest(F.least(ideal + noise * (u - 0.5), F.lit(slider)), F.lit(0.0))
-    return i.select(F.floor(F.col("id") / length).alias("trace_id"), (k * 0.05).alias("t"), x.alias("x"))
-
-
-def sweep(trace: DataFrame, target: tuple[float, float], stops: Sequence[float], param: str, values: Sequence[float], profile: Profile | None = None) -> DataFrame:
-    """(value, misses): each value of a parameter (hold, high_scale, slider) tried on the same traces."""
-    out = None
-    for v in values:
-        p = profile or Profile()
-        hold = v if param == "hold" else 54.0
-        if param != "hold":
-            p = Profile(**{**p.__dict__, param: v})
-        run = motion.follow if param == "high_scale" else pointer.follow
-        got = misses(run(trace, [(s, hold) for s in stops], p), *target).agg(F.avg("misses").alias("misses")).select(F.lit(float(v)).alias("value"), "misses")
-        out = got if out is None else out.unionByName(got)
-    return out
+# -- studies ---------------------------------------------------------------------------------------------
+
 
+def sweep(spark: SparkSession, values: Sequence[tuple[str, float]], device: str = "motion", subjects: int = 5, gain: float = 0.0) -> DataFrame:
+    """(param, value, time_s, misses, trials): every parameter value with every trial (a cross join of two small tables).
 
-def tune(swept: DataFrame) -> DataFrame:
-    """The value with the fewest misses (the smallest of them)."""
-    return swept.agg(F.min_by("value", F.struct("misses", "value")).alias("value"))
+    Parameters: hold (at the target's stop), high_scale, low_scale, plain_scale, slider, handle, and slider_without (a
+    slider of that length without stops).  The target keeps its share of the slider, so a longer slider makes it wider.
+    """
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for r in frame.itertuples():
+            given = {"hold": 54.0, r.param.removesuffix("_without"): r.value}
+            hold = given.pop("hold")
+            profile = Profile(device, **given)
+            begin, low, high = (v * profile.slider for v in TASKS[int(r.subtask)])
+            places = [] if r.param.endswith("_without") else [((low + high) / 2, hold)]
+            rows = act(PEOPLE[device], profile, begin, (low, high), places, seed=1000 * (int(r.subject) + 1) + int(r.subtask), gain=gain)
+            inside = [low <= h <= high for _, _, h in rows]
+            missed = sum(a and not b for a, b in zip(inside, inside[1:], strict=False)) + (not inside[-1])
+            out.append((r.param, r.value, rows[-1][0], missed))
+        return pd.DataFrame(out, columns=["param", "value", "time_s", "misses"])
+
+    params = spark.createDataFrame([(p, float(v)) for p, v in values], "param string, value double")
+    trials = spark.range(subjects * len(TASKS)).select((F.col("id") % 3).alias("subtask"), F.floor(F.col("id") / 3).alias("subject"))
+    tried = trials.crossJoin(F.broadcast(params)).groupBy("param", "value").applyInPandas(run, "param string, value double, time_s double, misses long")  # a row for each parameter value
+    return tried.groupBy("param", "value").agg(F.avg("time_s").alias("time_s"), F.avg("misses").alias("misses"), F.count(F.lit(1)).alias("trials"))
+
+
+def tune(swept: DataFrame, by: str = "misses") -> DataFrame:
+    """(param, value): for each parameter the value with the least of a measure (the smallest such value)."""
+    return swept.groupBy("param").agg(F.min_by("value", F.struct(by, "value")).alias("value"))
+
+
+def explore(spark: SparkSession, stop: tuple[float, float], slider: float = 600.0, subjects: int = 15, limit: float = 300.0) -> DataFrame:
+    """(trace_id, t, x, handle, phase): people who do not know where the stop is slide one handle to and fro.
+
+    Each starts at the right end with a pace of its own and turns back at the ends.  Who feels the handle rest for a
+    quarter of a second goes back slowly past the place to make sure, and stops after feeling it twice, or at the limit.
+    """
+
+    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+        draw = np.random.default_rng(7000 + int(key[0]))
+        profile, x, way, felt, rest = Profile("mouse", slider=slider), slider, -1, 0, 0.0
+        pace = draw.uniform(60.0, 240.0)
+        state, out, last = pointer.State(x=x, handle=x, phase="follow"), [(0.0, x, x, "follow")], None
+        for k in range(1, int(limit / TICK)):
+            x += way * pace * TICK * max(0.0, 1 + 0.3 * draw.standard_normal())
+            if not 0.0 < x < slider:
+                x, way = min(max(x, 0.0), slider), -way
+            state = pointer.step(state, x, [stop], profile)
+            out.append((k * TICK, x, state.handle, state.phase))
+            rest = rest + TICK if state.phase == "hold" else 0.0
+            if rest >= 0.25 and (last is None or k - last > 1.0 / TICK):
+                felt, last, pace = felt + 1, k, pace / 2
+                if felt == 2:
+                    break
+                way = -way
+        t, xs, handle, phase = zip(*out, strict=True)
+        return pd.DataFrame({"trace_id": int(key[0]), "t": t, "x": xs, "handle": handle, "phase": phase})
+
+    return spark.range(subjects).withColumnRenamed("id", "trace_id").groupBy("trace_id").applyInPandas(run, "trace_id long, t double, x double, handle double, phase string")
+
+
+def felt(found: DataFrame, seconds: float = 0.25) -> DataFrame:
+    """(trace_id, first_t, crossings): when a rest of the handle first lasted so long, and the rests before it that did not."""
+    w = Window.partitionBy("trace_id").orderBy("t")
+    a = found.withColumn("begins", (F.col("phase") == "hold") & F.coalesce(F.lag("phase").over(w) != "hold", F.lit(True)))
+    a = a.withColumn("rest", F.sum(F.col("begins").cast("int")).over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    each = a.where("phase = 'hold'").groupBy("trace_id", "rest").agg(F.min("t").alias("t0"), (F.max("t") - F.min("t")).alias("long"))
+    noticed = F.min(F.when(F.col("long") >= seconds - 1e-9, F.col("t0") + seconds))
+    first = each.groupBy("trace_id").agg(noticed.alias("first_t"), F.collect_list(F.struct("t0", "long")).alias("_rests"))
+    before = F.size(F.filter("_rests", lambda r: (r["long"] < seconds - 1e-9) & (F.col("first_t").isNull() | (r["t0"] < F.col("first_t")))))
+    return found.select("trace_id").distinct().join(first.select("trace_id", "first_t", before.cast("long").alias("crossings")), "trace_id", "left").na.fill({"crossings": 0})
+
+
+def export(found: DataFrame, path: str, form: str = "parquet") -> None:
+    """Traces as files for pictures, one folder for each device and condition, in order of time."""
+    found.repartition("device", "stops").sortWithinPartitions("trace_id", "t").write.mode("overwrite").partitionBy("device", "stops").format(form).save(path)

@@ -1,7 +1,8 @@
 """SQL with two more clauses:  SELECT … FROM … WHERE … GUIDE BY <condition> RESPOND WITH fn(args), …
 
 The two clauses are cut off outside quotes and parentheses; the rest is left to Spark's own parser.  Ranges
-on explored columns become the box, other predicates stay as a filter.
+on explored columns become the box, other predicates stay as a filter, among them those that join several
+relations.  The aggregate may be count, sum or avg of a column; stops are where it changes.
 """
 
 from __future__ import annotations
@@ -10,8 +11,9 @@ import re
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from ..operators import answer, feedback, grid, stops
+from ..operators import answer, contour, feedback, grid, stops
 from ..operators.domain import Bounds, bounds
 
 
@@ -79,7 +81,7 @@ def parse(text: str, dims: tuple[str, ...] | None = None) -> GuidedQuery:
     base, respond = _cut(text, r"\brespond\s+with\b")
     base, guide = _cut(base, r"\bguide\s+by\b")
     head, where = _cut(base, r"\bwhere\b")
-    m = re.fullmatch(r"\s*select\s+(.*?)\s+from\s+(\S+)\s*", head, re.IGNORECASE | re.DOTALL)
+    m = re.fullmatch(r"\s*select\s+(.*?)\s+from\s+(.+?)\s*", head, re.IGNORECASE | re.DOTALL)
     if not m:
         raise ValueError("expected SELECT … FROM … [WHERE …] [GUIDE BY …] [RESPOND WITH …]")
     q = GuidedQuery("", m[2], m[1], guide=guide)
@@ -103,17 +105,47 @@ def parse(text: str, dims: tuple[str, ...] | None = None) -> GuidedQuery:
     return q
 
 
-def run(spark: SparkSession, text: str, dims: tuple[str, ...], n: int = 20, domain: Bounds | None = None) -> DataFrame:
-    """(dim, bin, pos, val, delta, a column for each feedback): stops under the query's box, by a grid of its table."""
+def _aggregate(text: str) -> tuple[str, str | None]:
+    """count, sum or avg and its column; anything else is guided by counts."""
+    m = re.match(r"\s*(count|sum|avg)\s*\(\s*([^)]*?)\s*\)", text, re.IGNORECASE)
+    if not m or m[1].lower() == "count":
+        return "count", None
+    return m[1].lower(), m[2].strip("`")
+
+
+def _histogram(cells: DataFrame, box, known: Bounds, n: int, kind: str, column: str | None) -> DataFrame:
+    if kind == "count":
+        return answer.grid_histograms(cells, box, known, n)
+    total = answer.grid_histograms(cells.drop("freq").withColumnRenamed(f"sum_{column}", "freq"), box, known, n)
+    if kind == "sum":
+        return total
+    rows = answer.grid_histograms(cells, box, known, n).withColumnRenamed("val", "n")
+    return total.join(rows, ["dim", "bin"]).select("dim", "bin", F.try_divide("val", "n").alias("val"))
+
+
+def run(spark: SparkSession, text: str, dims: tuple[str, ...], n: int = 20, domain: Bounds | None = None, method: str = "grid", moved: str | None = None, k: int | str = "gap") -> DataFrame:
+    """(dim, bin, pos, val, delta, a column for each feedback): stops under the query's box, by a summary of its relations.
+
+    method: grid, or contour (counts only; k clusters; columns dim, pos, delta, where delta is the density).  Of a grid the dimension that
+    moved has no stops.
+    """
     q = parse(text, dims)
-    rows = spark.table(q.table)
-    for r in q.rest:
-        rows = rows.where(r)
+    where = f" where {' and '.join(q.rest)}" if q.rest else ""
+    rows = spark.sql(f"select * from {q.table}{where}")
     known = domain or bounds(rows, dims)
     box = {d: (lo if lo is not None else known[d][0], hi if hi is not None else known[d][1]) for d, (lo, hi) in q.box.items()}
-    cells = grid.build(rows, dims, known, n)
-    hist = answer.dense(answer.grid_histograms(cells, box, known, n), grid.edges(spark, known, n))
-    found = stops.delta(hist, "bins", "total", "abs")
+    kind, column = _aggregate(q.aggregate)
+    if method == "contour":
+        if kind != "count":
+            raise ValueError("a contour summary keeps counts only; use a grid")
+        hists = contour.fit(rows, dims, known, n, k).hists
+        found = stops.contour_stops(contour.edges(hists, known, n), contour.density(hists, contour.edges(hists, known, n, edge="outer"))).withColumnRenamed("density", "delta")
+    else:
+        cells = grid.build(rows, dims, known, n, [column] if column else [])
+        hist = answer.dense(_histogram(cells, box, known, n, kind, column), grid.edges(spark, known, n))
+        found = stops.delta(hist, "bins", "total", "abs")
+        if moved:
+            found = found.where(F.col("dim") != moved)
     if q.guide:
         found = stops.by_rule(found, q.guide)
     return feedback.apply(found, {k: v for k, v in q.respond.items()})

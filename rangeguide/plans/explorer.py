@@ -27,8 +27,11 @@ class Explorer:
         self._rule: str | None = None
         self._calls: dict = {}
 
-    def reduce(self, method: str = "auto", n: int = 20, k: int = 6, cell_limit: int = CELL_LIMIT, seeds=None) -> Explorer:
-        """grid, contour, exact, or auto: a grid unless a sketch says it would have too many cells or not reduce."""
+    def reduce(self, method: str = "auto", n: int = 20, k: int | str = "gap", cell_limit: int = CELL_LIMIT, seeds=None) -> Explorer:
+        """grid, contour, exact, or auto: a grid unless a sketch says it would have too many cells or not reduce.
+
+        k: clusters of a contour, by the gap statistic if not given.
+        """
         if method == "auto":
             expected = grid.expected_cells(self.df, self.dims, self.domain, n)
             method = "grid" if expected <= cell_limit else "contour"
@@ -37,7 +40,6 @@ class Explorer:
             self.cells = grid.build(self.df, self.dims, self.domain, n).persist()
         elif method == "contour":
             self.contour = contour.fit(self.df, self.dims, self.domain, n, k, seeds)
-            self.contour.hists = self.contour.hists.persist()
         return self
 
     def where(self, box: dict[str, tuple[float, float]], moved: str | None = None) -> Explorer:

@@ -23,8 +23,9 @@ def _assigned(spark, d):
 
 
 def _hists(spark, d, n=20):
+    """The summary, made in one scan and kept; what is asked of it does not read the rows again."""
     a, b = _assigned(spark, d)
-    return contour.histograms(a, DIMS, b, n), b
+    return contour.kept(contour.histograms(a, DIMS, b, n)), b
 
 
 @query(f"with {q.clustered()} select cluster, box, count(*) n, round(sum(dist2),4) cost from c group by all")
@@ -100,7 +101,17 @@ def cluster_hist_local(spark, d):
     return contour.local_histograms(a, DIMS, 10).select("cluster", "dim", "bin", "val")
 
 
-@query()
+def _drawn_sql() -> str:
+    parts = []
+    for x in DIMS:
+        left = f"l_{x}+bin*(h_{x}-l_{x})/10"
+        w = q.wide(x, 20)
+        share = f"case when h_{x}>l_{x} then greatest(0::double, least({left}+(h_{x}-l_{x})/10, {x}_lo+g*{w}+{w})-greatest({left}, {x}_lo+g*{w}))/((h_{x}-l_{x})/10) else (case when g=least(floor((l_{x}-{x}_lo)/{w}),19) then 1 else 0 end) end"
+        parts.append(f"select '{x}' dim, g::bigint bin, sum(val*{share}) val from (select cluster, (case when h_{x}>l_{x} then least(floor(({x}-l_{x})/(h_{x}-l_{x})*10),9) else 0 end)::bigint bin, count(*) val, any_value(l_{x}) l_{x}, any_value(h_{x}) h_{x} from c join e using (cluster) group by all), b, range(20) t(g) group by g")
+    return f"with {q.clustered()}, e as (select cluster, {_LOCAL} from c group by cluster), sp as ({' union all '.join(parts)}) select dim, bin, round(val,6) val from sp where val>0"
+
+
+@query(_drawn_sql())
 def cluster_hist_local_drawn(spark, d):
     a, b = _assigned(spark, d)
     return rounded(contour.local_to_global(contour.local_histograms(a, DIMS, 10), b, 10, 20))
@@ -171,10 +182,10 @@ def contour_stops(spark, d):
     return rounded(stops.contour_stops(keys, contour.density(h, contour.edges(h, b, 20, 0.05, "outer"))))
 
 
-@query()
+@query(f"with {q.cluster_hists(20)}, {_EDGES}, {_DENSE}, ky as ({_edge_rows('key')}), {q.ratios(20)}, lv as (select ky.dim, round(pos,6) pos, density*coalesce((select product(r.ratio) from ratios r where r.cluster=ky.cluster and r.dim<>ky.dim),1) d from ky join den using (dim, cluster)) select dim, pos, round(max(d),6) density from lv group by dim, pos")
 def contour_stops_live(spark, d):
     h, b = _hists(spark, d)
-    return rounded(stops.live_contour_stops(contour.edges(h, b, 20), contour.density(h, contour.edges(h, b, 20, 0.05, "outer")), answer.cover_ratio(h, wl.middle_box(b), b, 20)))
+    return rounded(stops.live_contour_stops(contour.edges(h, b, 20).withColumn("pos", F.round("pos", 6)), contour.density(h, contour.edges(h, b, 20, 0.05, "outer")), answer.cover_ratio(h, wl.middle_box(b), b, 20)))
 
 
 def _session(spark, b):
@@ -184,20 +195,64 @@ def _session(spark, b):
 _CPART = "case dim " + " ".join(f"when '{x}' then {q.cover(x, 20, f'lo_{x}', f'hi_{x}', 'bin')}" for x in DIMS) + " end"
 
 
-@query(f"with {q.cluster_hists(20)}, {q.session('w4', 148)}, rt as (select step, cluster, dim, sum(val*({_CPART}))/sum(val) ratio from states, hists, b group by all), p as (select step, cluster, product(ratio) p from rt group by all), s as (select cluster, sum(val) n from hists where dim='x' group by cluster) select step, round(sum(n*p),4) n from p join s using (cluster) group by step")
+_SESSION_SQL = f"with {q.cluster_hists(20)}, {q.session('w4', 148)}, rt as (select step, cluster, dim, sum(val*({_CPART}))/sum(val) ratio from states, hists, b group by all), p as (select step, cluster, product(ratio) p from rt group by all), s as (select cluster, sum(val) n from hists where dim='x' group by cluster) select step, round(sum(n*p),4) n from p join s using (cluster) group by step"
+
+
+@query(_SESSION_SQL)
 def contour_session(spark, d):
     h, b = _hists(spark, d)
     return rounded(answer.contour_counts(h, _session(spark, b), b, 20), 4)
 
 
+def _fit_sql(rounds: int, tau: float) -> str:
+    """Two fits of so many rounds from the given seeds, outliers dropped between them by exact middles."""
+    row, centres = q.centre_row("r0", "c", DIMS, K)
+    text, last = f"{q.clustered()}, {row}", "r0"
+    for r in range(1, rounds):
+        text += f", {q.assigned(f'c{r}', 'u', DIMS, centres, f', {last}')}"
+        row, centres = q.centre_row(f"r{r}", f"c{r}", DIMS, K)
+        text, last = f"{text}, {row}", f"r{r}"
+    text += f", {q.assigned('a1', 'u', DIMS, centres, f', {last}')}, mids as (select cluster, quantile_cont(sqrt(dist2),0.5) mid from a1 group by cluster), t as (select a1.* exclude (cluster, dist2) from a1 join mids using (cluster) where not (mid>0 and sqrt(dist2)/mid>{tau!r}::double))"
+    centres, also = q.literal_centres(DIMS, SEEDS), ""
+    for r in range(rounds):
+        text += f", {q.assigned(f'd{r}', 't', DIMS, centres, also)}"
+        row, centres = q.centre_row(f"s{r}", f"d{r}", DIMS, K)
+        text, also = f"{text}, {row}", f", s{r}"
+    text += f", {q.assigned('f', 't', DIMS, centres, also)}"
+    parts = [f"select cluster, '{x}' dim, {q.bin_of(x, 20)} bin, count(*) val from f, b group by all" for x in DIMS]
+    return f"with {text} " + " union all ".join(parts)
+
+
+@query(_fit_sql(2, 1.3))
+def contour_fit_rounds2(spark, d):
+    """The whole backend with two rounds of moves each time, from given seeds: what another engine repeats step by step."""
+    df, dims, b = wl.load(spark, d, "w4")
+    return contour.fit(df, dims, b, 20, K, SEEDS, tau=1.3, rounds=2, exact=True).hists
+
+
 @query()
 def contour_fit_w4(spark, d):
-    """The whole backend: normalise, cluster, drop outliers, cluster again, histograms; all rows move the centroids."""
+    """The whole backend: normalise, seed by farthest points, cluster, drop outliers, cluster again, histograms."""
     df, dims, b = wl.load(spark, d, "w4")
-    return contour.fit(df, dims, b, 20, K, SEEDS).hists
+    return contour.fit(df, dims, b, 20, K).hists
 
 
 @query()
+def contour_seeds(spark, d):
+    """(how, cost0, cost): within-cluster cost before the first move and after the last, for each way to choose seeds."""
+    df, dims, b = wl.load(spark, d, "w4")
+    scaled = normalise(df, dims, "minmax", b).select(*Z).persist()
+    points = contour.bounded_sample(scaled, Z)
+    ways = {"diagonal": contour.seed_diagonal(K, len(Z)), "random": contour.seed_random(points, K), "farthest": contour.seed_farthest(points, K), "parallel": contour.lloyd_builtin(scaled, Z, K, rounds=1)}
+    rows = []
+    for how, seeds in ways.items():
+        _, costs = contour.lloyd(scaled, Z, seeds)
+        rows.append((how, costs[0], costs[-1]))
+    scaled.unpersist()
+    return rounded(spark.createDataFrame(rows, "how string, cost0 double, cost double"))
+
+
+@query(_SESSION_SQL)
 def contour_step(spark, d):
     """The incremental form after every move of a session: (step, n)."""
     h, b = _hists(spark, d)
@@ -226,17 +281,16 @@ def gap_pick(spark, d):
     return kchoice.pick(_gaps(df, dims, b), "first_se")
 
 
-_GAPS = "gp as (select (event_id+1)::bigint k, round(\"value\"/100,6) gap, round(\"value\"/5000,6) se from events where event_id<30)"
+_RULE_GAPS = [(k, round(1.2 - 0.02 * (k - 7) ** 2 / (1 + k % 3), 6), round(0.01 + 0.03 * (k % 4), 6)) for k in range(1, 31)]
 
 
-@query(f"with {_GAPS}, a as (select k, gap, lead(gap) over (order by k) n, lead(se) over (order by k) s from gp) select 'first_se' rule, min(k) k from a where gap>=n-s or n is null union all select 'first_max', min(k) from a where gap>=n or n is null union all select 'max', (select k from gp order by gap desc, k limit 1)")
+@query("with gp(k, gap, se) as (values " + ",".join(f"({k}::bigint,{g}::double,{e}::double)" for k, g, e in _RULE_GAPS) + "), a as (select k, gap, lead(gap) over (order by k) n, lead(se) over (order by k) s from gp) select 'first_se' rule, min(k) k from a where gap>=n-s or n is null union all select 'first_max', min(k) from a where gap>=n or n is null union all select 'max', (select k from gp order by gap desc, k limit 1)")
 def gap_rules(spark, d):
-    from ..sources.tables import table
-
-    e = table(spark, d, "events").where("event_id < 30").select((F.col("event_id") + 1).alias("k"), F.round(F.col("value") / 100, 6).alias("gap"), F.round(F.col("value") / 5000, 6).alias("se"))
+    """The three rules on a made-up table of gaps."""
+    gaps = spark.createDataFrame(_RULE_GAPS, "k long, gap double, se double")
     out = None
     for rule in ("first_se", "first_max", "max"):
-        one = kchoice.pick(e, rule).select(F.lit(rule).alias("rule"), "k")
+        one = kchoice.pick(gaps, rule).select(F.lit(rule).alias("rule"), "k")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -269,65 +323,120 @@ def grid_components(spark, d):
 # -- the experiments ---------------------------------------------------------------------------------------
 
 
+PUBLISHED_K = 47  # clusters that the published sets had, so that sizes can be compared
+FINE = 100  # bins of the one fit that summaries of 20 and 50 bins are made from
+
+
 def _gap_k(df, dims, b):
     """Clusters by the gap statistic (1 if there are no two distinct points)."""
-    return kchoice.pick(_gaps(df, dims, b), "first_se").first()[0] or 1
+    return kchoice.chosen(normalise(df, dims, "minmax", b), [f"z_{x}" for x in dims])
+
+
+def _summaries(df, dims, b, k):
+    """{bins: histograms} from one fit; clusters do not depend on bins."""
+    fine = contour.fit(df, dims, b, FINE, k).hists
+    return {n: contour.kept(contour.coarser(fine, FINE // n)) for n in (20, 50)}
+
+
+def _all_of(parts):
+    out = None
+    for p in parts:
+        out = p if out is None else out.unionByName(p)
+    return out
 
 
 @query()
 def experiment_reduction(spark, d):
-    """(workload, n, method, rows_left): how small the summaries are for 20 and 50 bins, k by the gap statistic."""
-    out = None
+    """(workload, n, method, rows_left): how small the summaries are for 20 and 50 bins.  contour has the clusters that the
+    gap statistic picks, contour_47 as many as the published sets; a sample has as many rows as the grid."""
+    parts = []
     for w in ("w1", "w2", "w3"):
         df, dims, b = wl.load(spark, d, w)
-        k = _gap_k(df, dims, b)
+        df = df.select(*dims).persist()
+        picked = _gap_k(df, dims, b)
+        by_k = {"contour": _summaries(df, dims, b, picked), "contour_47": _summaries(df, dims, b, PUBLISHED_K)}
         for n in (20, 50):
-            cells = grid.build(df, dims, b, n)
-            fitted = contour.fit(df, dims, b, n, k)
-            for method, s in (("grid", cells), ("contour", fitted.hists), ("raw", df)):
-                one = s.agg(F.count(F.lit(1)).alias("rows_left")).select(F.lit(w).alias("workload"), F.lit(n).cast("long").alias("n"), F.lit(method).alias("method"), "rows_left")
-                out = one if out is None else out.unionByName(one)
+            m = grid.build(df, dims, b, n).count()
+            sizes = {"raw": df.count(), "grid": m, "sample": m, **{k: v[n].count() for k, v in by_k.items()}}
+            parts += [(w, n, method, rows) for method, rows in sizes.items()]
+        df.unpersist()
+    return spark.createDataFrame(parts, "workload string, n long, method string, rows_left long")
+
+
+def distances(df, dims, b, s, n, hists, rows_exact=None):
+    """(method, distance) of grid (both corrections), contour and sample from the exact answers to a session."""
+    from ..operators import sample
+
+    exact = rows_exact if rows_exact is not None else answer.exact_aligned(df, s, dims)
+    cells = grid.build(df, dims, b, n).persist()
+    m, total = cells.count(), df.count()
+    near = {
+        "grid_anchor_last": answer.grid_counts(cells, s, b, n, "anchor_last"),
+        "grid_overlap_all": answer.grid_counts(cells, s, b, n),
+        "contour": answer.contour_counts(hists, s, b, n),
+        "sample": answer.sample_counts(sample.exact(df, m), s, dims, total / max(m, 1)),
+    }
+    out = [(method, quality.distance_over_session(exact, counts).first()[0]) for method, counts in near.items()]
+    cells.unpersist()
     return out
 
 
 @query()
 def experiment_distance(spark, d):
-    """(workload, method, distance) of grid (both corrections), contour and sample over a session at 20 bins."""
-    from ..operators import sample
+    """(workload, n, method, distance) of grid (both corrections), contour and sample over a session, for 20 and 50 bins.
 
-    out = None
-    for w in ("w1", "w2", "w3", "w4"):
+    The four workloads and the planted boxes with skewed and with correlated rows; clusters by the gap statistic,
+    seeds by farthest points.
+    """
+    rows = []
+    for w in ("w1", "w2", "w3", "w4", "w4s", "w4c"):
+        df, dims, b = wl.load(spark, d, w)
+        df = df.select(*dims).persist()
+        s = sessions.states(sessions.random_session(spark, b, STEPS.get(w, STEPS["w4"])), b).persist()
+        exact = answer.exact_aligned(df, s, dims).persist()
+        hists = _summaries(df, dims, b, _gap_k(df, dims, b))
+        rows += [(w, n, method, distance) for n in (20, 50) for method, distance in distances(df, dims, b, s, n, hists[n], exact)]
+        for t in (exact, s, df):
+            t.unpersist()
+    return rounded(spark.createDataFrame(rows, "workload string, n long, method string, distance double"))
+
+
+@query()
+def experiment_planted(spark, d):
+    """(outliers, k, dim, box, side, truth, off): how far the found contours lie from the planted boxes' own ends, in bins.
+
+    Nothing is given away: clusters by the gap statistic on the rows as they are, seeds by farthest points.  off is the
+    distance to the nearest contour of the dimension; with outliers (far rows of their own) they are trimmed first.
+    """
+    rows = []
+    for w in ("w4", "w4o"):
         df, dims, b = wl.load(spark, d, w)
-        s = sessions.states(sessions.random_session(spark, b, STEPS[w]), b)
-        exact = answer.exact_aligned(df, s, dims)
-        cells = grid.build(df, dims, b, 20)
-        m, total = cells.count(), df.count()
-        k, seeds = (K, SEEDS) if w == "w4" else (6, contour.seed_diagonal(6, len(dims)))
-        near = {
-            "grid_anchor_last": answer.grid_counts(cells, s, b, 20, "anchor_last"),
-            "grid_overlap_all": answer.grid_counts(cells, s, b, 20),
-            "contour": answer.contour_counts(contour.fit(df, dims, b, 20, k, seeds).hists, s, b, 20),
-            "sample": answer.sample_counts(sample.exact(df, m), s, dims, total / max(m, 1)),
-        }
-        for method, counts in near.items():
-            one = quality.distance_over_session(exact, counts).select(F.lit(w).alias("workload"), F.lit(method).alias("method"), "distance")
-            out = one if out is None else out.unionByName(one)
-    return rounded(out)
+        view = df.persist()
+        k = _gap_k(view, dims, b)
+        fitted = contour.fit(view, dims, b, 50, k)
+        found = contour.edges(fitted.hists, b, 50, 0.05, "outer").collect()
+        plain = view.where("not is_outlier") if w == "w4o" else view
+        truth = plain.groupBy("box").agg(*[x for dim in dims for x in (F.min(dim).alias(f"lo_{dim}"), F.max(dim).alias(f"hi_{dim}"))]).collect()
+        for r in truth:
+            for dim in dims:
+                for side, end in (("left", r[f"lo_{dim}"]), ("right", r[f"hi_{dim}"])):
+                    off = min((abs(e["pos"] - end) for e in found if e["dim"] == dim and e["side"] == side), default=float("nan")) / grid.width(b, dim, 50)
+                    rows.append((w == "w4o", k, dim, int(r["box"]), side, float(end), float(off)))
+        view.unpersist()
+    return rounded(spark.createDataFrame(rows, "outliers boolean, k long, dim string, box long, side string, truth double, off double"))
 
 
 @query()
 def experiment_dimensions(spark, d):
-    """(d, cells, contour_rows): rows left as dimensions grow, on the first elements of the vectors."""
-    out = None
+    """(d, cells, contour_rows): rows left as dimensions grow, on the first elements of the vectors (six clusters)."""
+    rows = []
     for k in (2, 3, 4, 6, 8, 12, 16):
         dims = [f"e{i}" for i in range(k)]
-        df = wl.w5(spark, d, k)
+        df = wl.w5(spark, d, k).select(*dims)
         b = bounds(df, dims)
-        fitted = contour.fit(df, dims, b, 20, 6, contour.seed_diagonal(6, k))
-        row = grid.build(df, dims, b, 20).agg(F.count(F.lit(1)).alias("cells")).crossJoin(fitted.hists.agg(F.count(F.lit(1)).alias("contour_rows")))  # one row each
-        one = row.select(F.lit(k).cast("long").alias("d"), "cells", "contour_rows")
-        out = one if out is None else out.unionByName(one)
-    return out
+        fitted = contour.fit(df, dims, b, 20, 6)
+        rows.append((k, grid.build(df, dims, b, 20).count(), fitted.hists.count()))
+    return spark.createDataFrame(rows, "d long, cells long, contour_rows long")
 
 
 @query(f"with {q.cells('w15', 20)} select b_price, b_ship_day, b_size, b_nation, freq from cells")

@@ -5,13 +5,14 @@ from __future__ import annotations
 import shutil
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import pandas as pd
 
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators import cost, grid, pointer, sessions, stops, trial
+from ..operators import contour, cost, grid, pointer, sessions, stick, stops, trial
 from ..operators.domain import bounds
 from ..sources import tables
 from ..sources.tables import table
@@ -23,38 +24,35 @@ from .registry import ORACLES, add, query
 
 # -- trials (simulated; never human results) ---------------------------------------------------------------
 
-_N = 3 * 2 * 5 * 3
 TRIALS_SQL = (
-    f"t0 as (select i::bigint id, ((i::bigint*2654435761+12345)%4294967296) h from range({_N}) t(i)), t1 as (select *, ((h//256)%1000)/1000.0::double u, (id//30)::int dev, ((id//15)%2)=1 stops from t0), "
-    "trials as (select ((id//3)%5)::bigint subject, case dev when 0 then 'mouse' when 1 then 'tablet' else 'motion' end device, stops, (id%3+1)::bigint subtask, "
-    "(case dev when 0 then 6.0::double when 1 then 7.0::double else 14.0::double end)*(case when stops then case when dev=2 then 0.45::double else 0.7::double end else 1.0::double end)*(0.8::double+0.6::double*u) time_s, "
-    "1.0::double+u switch_s, floor(u*(case when stops then 1.4::double else 5.0::double end))::bigint misses from t1)"
+    "t0 as (select i::bigint id, ((i::bigint*2654435761+12345)%4294967296) h from range(90) t(i)), t1 as (select *, ((h//256)%1000)/1000.0::double u, (id//30)::int dev, ((id//15)%2)=1 stops from t0), "
+    "trials as (select ((id//3)%5)::bigint subject, case dev when 0 then 'mouse' when 1 then 'tablet' else 'motion' end device, stops, (id%3+1)::bigint subtask, 6.0::double+4.0::double*u time_s, 1.0::double+u switch_s, floor(u*5)::bigint misses from t1)"
 )
 
 
 @query(f"with {TRIALS_SQL} select subject, device, stops, subtask, round(time_s,6) time_s, round(switch_s,6) switch_s, misses from trials")
 def trial_rows(spark, d):
-    return rounded(trial.simulated(spark))
+    return rounded(trial.fixture(spark))
 
 
 @query(f"with {TRIALS_SQL} select device, stops, round(avg(time_s) filter (subtask=1),6) t1, round(avg(time_s) filter (subtask=2),6) t2, round(avg(time_s) filter (subtask=3),6) t3, round(avg(switch_s),6) \"switch\" from trials group by device, stops")
 def trial_times(spark, d):
-    return rounded(trial.times(trial.simulated(spark)))
+    return rounded(trial.times(trial.fixture(spark)))
 
 
 @query(f"with {TRIALS_SQL} select device, round(avg(time_s) filter (not stops),6) \"without\", round(avg(time_s) filter (stops),6) with_stops, round(avg(time_s) filter (not stops)/avg(time_s) filter (stops),6) ratio from trials group by device")
 def trial_speedup(spark, d):
-    return rounded(trial.speedup(trial.simulated(spark)))
+    return rounded(trial.speedup(trial.fixture(spark)))
 
 
 @query(f"with {TRIALS_SQL}, g as (select device, avg(time_s) filter (not stops) m0, avg(time_s) filter (stops) m1, var_samp(time_s) filter (not stops) v0, var_samp(time_s) filter (stops) v1, count(*) filter (not stops) n0, count(*) filter (stops) n1 from trials group by device) select device, round((m0-m1)/sqrt(v0/n0+v1/n1),6) t, round((v0/n0+v1/n1)*(v0/n0+v1/n1)/((v0/n0)*(v0/n0)/(n0-1)+(v1/n1)*(v1/n1)/(n1-1)),6) df from g")
 def welch_t(spark, d):
-    return rounded(trial.welch(trial.simulated(spark), "device", "time_s"))
+    return rounded(trial.welch(trial.fixture(spark), "device", "time_s"))
 
 
 @query()
 def welch_p(spark, d):
-    rows = trial.welch_p(trial.simulated(spark), "device", "time_s") + trial.welch_p(trial.simulated(spark), "device", "misses")
+    rows = trial.welch_p(trial.fixture(spark), "device", "time_s") + trial.welch_p(trial.fixture(spark), "device", "misses")
     return rounded(spark.createDataFrame(rows, "device string, t double, df double, p double"))
 
 
@@ -90,13 +88,61 @@ def switch_time(spark, d):
     return out.select("trace_id", F.round("switch", 3).alias("switch"))
 
 
+@query()
+def trial_traces(spark, d):
+    """Traces of simulated people with every device, with and without stops."""
+    return rounded(trial.traces(spark))
+
+
+@query()
+def experiment_trials(spark, d):
+    """(device, measure, without, with_stops, ratio, t, df, p): the range-setting task on simulated traces.
+
+    Times and misses come from what the handle models did with the traces; no outcome is written in.
+    """
+    done = trial.measured(trial.traces(spark)).persist()
+    rows = []
+    for measure in ("time_s", "misses"):
+        ratio = {r["device"]: r for r in trial.speedup(done, measure).collect()}
+        rows += [(dev, measure, *map(float, (ratio[dev]["without"], ratio[dev]["with_stops"])), ratio[dev]["ratio"], t, df, p) for dev, t, df, p in trial.welch_p(done, "device", measure)]
+    done.unpersist()
+    return rounded(spark.createDataFrame(rows, "device string, measure string, without double, with_stops double, ratio double, t double, df double, p double"))
+
+
+@query()
+def experiment_subtasks(spark, d):
+    """(device, stops, t1, t2, t3, switch): the same, subtask by subtask."""
+    return rounded(trial.times(trial.measured(trial.traces(spark))))
+
+
+@query()
+def experiment_discovery(spark, d):
+    """(trace_id, first_t, crossings): fifteen simulated people look for one stop of the third slider (600 pixels, second handle).
+
+    The stop is the contour of the planted boxes with the densest cluster behind it; its hold follows from the density.
+    """
+    df, dims, b = wl.load(spark, d, "w4")
+    hists = contour.fit(df, dims, b, 50, "gap").hists
+    found = stops.contour_stops(contour.edges(hists, b, 50), contour.density(hists, contour.edges(hists, b, 50, edge="outer")))
+    lo, hi = b["z"]
+    held = stick.annotate(found.where("dim = 'z'").where((F.col("pos") > lo) & (F.col("pos") < hi)), 0.0, 1.0, 60.0, "density")
+    best = held.orderBy(F.desc("density"), F.desc("pos")).first()
+    return rounded(trial.felt(trial.explore(spark, ((best["pos"] - lo) / (hi - lo) * 600.0, best["hold"]))))
+
+
+SWEPT = [("hold", v) for v in (0.0, 10.0, 30.0, 54.0)] + [("high_scale", v) for v in (0.2, 0.4, 0.6, 0.9)] + [(p, v) for p in ("slider", "slider_without") for v in (150.0, 300.0, 600.0, 1200.0)]
+
+
 @query()
 def parameter_sweep(spark, d):
-    """Hold distance and upper scale bound on simulated traces: which way misses move."""
-    tr = trial.approach(spark, 20, 150.0, 24.0)
-    a = trial.sweep(tr, (146.0, 154.0), [150.0], "hold", [0.0, 20.0, 54.0]).select(F.lit("hold").alias("param"), "value", "misses")
-    b = trial.sweep(trial.approach(spark, 20, 450.0, 24.0, slider=900.0), (66.0, 74.0), [70.0], "high_scale", [0.3, 0.6, 0.9]).select(F.lit("high_scale").alias("param"), "value", "misses")
-    return rounded(a.unionByName(b))
+    """Hold distance, upper scale bound and slider length on simulated traces: which way time and misses move."""
+    return rounded(trial.sweep(spark, SWEPT))
+
+
+@query()
+def parameter_tuned(spark, d):
+    """The value of each parameter with the fewest misses."""
+    return trial.tune(trial.sweep(spark, SWEPT))
 
 
 # -- relational operators ------------------------------------------------------------------------------------
@@ -243,7 +289,7 @@ def math_fns(spark, d):
 
 
 @query(f"with {q.source('w3')} select event_id, least(floor((\"value\"-value_lo)/(value_hi-value_lo)*20),19)::bigint bin from src, b")
-def udtf_bins(spark, d):
+def sql_bins(spark, d):
     """Histogram bins through SQL text over registered views (no Python function)."""
     tables.register_views(spark, d, ("events",))
     return spark.sql("with b as (select min(value) lo, max(value) hi from events) select event_id, cast(least(floor((value-lo)/(hi-lo)*20),19) as bigint) as bin from events cross join b")
@@ -319,17 +365,67 @@ def feedback_udf(spark, d):
 # -- streams (run to the end of what is there, compared with the batch answer) -------------------------------
 
 
-def _stream(spark, d, fn, mode="complete"):
-    like = table(spark, d, "events")
-    name = f"s_{uuid.uuid4().hex[:10]}"
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")  # the cluster's shared folder; none on one machine
+@contextmanager
+def _scratch(spark):
+    """A folder that the cluster shares (a local one where none is named), removed afterwards."""
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     own = None if shared else tempfile.mkdtemp(prefix="rangeguide-stream-")
+    folder = f"{shared or f'file://{own}'}/s_{uuid.uuid4().hex[:10]}"
     try:
-        source = tables.stream(spark, f"{d}/events.parquet*", like)
-        return streams.finish(fn(source), name, mode, f"{shared}/{name}" if shared else f"file://{own}")
+        yield folder
     finally:
         if own:
             shutil.rmtree(own, ignore_errors=True)
+        else:
+            path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def _stream(spark, d, fn, mode="complete"):
+    like = table(spark, d, "events")
+    with _scratch(spark) as folder:
+        source = tables.stream(spark, f"{d}/events.parquet*", like)
+        return streams.finish(fn(source), folder.rsplit("/", 1)[-1], mode, folder)
+
+
+def _read_whole(spark, path, schema):
+    """A small result as a table of its own, before its folder goes."""
+    return spark.createDataFrame(spark.read.schema(schema).parquet(path).toArrow(), schema)
+
+
+@query("with m as (select date_trunc('day', min(ts))+INTERVAL 15 DAY mid, max(ts) top from events) select time_bucket(INTERVAL '1 day', ts) \"start\", event_type slider, count(*) moves from events, m where ts>=mid group by 1, 2, top having time_bucket(INTERVAL '1 day', ts)+INTERVAL 1 DAY<=top-INTERVAL 1 HOUR")
+def stream_late_dropped(spark, d):
+    """Moves that come after the watermark has passed their window are left out: the first half arrives last."""
+    e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    mid = e.agg((F.date_trunc("day", F.min("ts")) + F.expr("interval 15 days")).alias("m")).first()["m"]
+    with _scratch(spark) as folder:
+        for part in (F.col("ts") >= F.lit(mid), F.col("ts") < F.lit(mid)):
+            e.where(part).write.mode("append").parquet(f"{folder}/in")
+            counted = streams.activity(spark.readStream.schema(e.schema).parquet(f"{folder}/in"))
+            streams.to_parquet(counted, f"{folder}/out", f"{folder}/state")
+        return _read_whole(spark, f"{folder}/out", "start timestamp, slider string, moves long")
+
+
+_SLIDES = "select w \"start\", event_type slider, (floor(\"value\"/25)*25)::double edge, count(*) freq from (select *, unnest([date_trunc('day', ts)+INTERVAL (6*(hour(ts)//6)-6*i) HOUR for i in [0,1,2,3]]) w from events) group by all"
+
+
+@query(f"select \"start\", slider, edge, freq, rank from (select *, row_number() over (partition by \"start\", slider order by freq desc, edge) rank from ({_SLIDES})) where rank<=2")
+def stream_top_edges(spark, d):
+    """The two edges used most in each sliding window."""
+    return streams.top_edges(_stream(spark, d, streams.frequent_edges).select("start", "slider", F.col("edge").cast("double").alias("edge"), "freq"), 2)
+
+
+@query(f"with {q.cells('w3', 20)} select b_value, b_hour, b_k, freq from cells")
+def stream_merge(spark, d):
+    """A grid kept as one part for each micro-batch, and the parts merged."""
+    like = table(spark, d, "events")
+    b = bounds(wl.w3(spark, d), wl.W3.dims)
+    view = lambda e: e.select(F.col("value").cast("double").alias("value"), F.hour("ts").cast("double").alias("hour"), F.get_json_object("props", "$.k").cast("double").alias("k"))
+    with _scratch(spark) as folder:
+        streams.merge_into(view(tables.stream(spark, f"{d}/events.parquet*", like)), f"{folder}/parts", wl.W3.dims, b, 20, f"{folder}/state").awaitTermination()
+        schema = "b_value long, b_hour long, b_k long, freq long"
+        cells = grid.merge(spark.read.schema(schema).parquet(f"{folder}/parts")).select("b_value", "b_hour", "b_k", "freq")
+        return spark.createDataFrame(cells.toArrow(), schema)  # a summary: cells, not rows
 
 
 @query("select time_bucket(INTERVAL '1 day', ts) \"start\", event_type slider, count(*) moves from events group by all")
@@ -337,7 +433,7 @@ def stream_tumbling(spark, d):
     return _stream(spark, d, streams.activity).select("start", "slider", "moves")
 
 
-@query("select w \"start\", event_type slider, (floor(\"value\"/25)*25)::double edge, count(*) freq from (select *, unnest([date_trunc('day', ts)+INTERVAL (6*(hour(ts)//6)-6*i) HOUR for i in [0,1,2,3]]) w from events) group by all")
+@query(_SLIDES)
 def stream_sliding(spark, d):
     return _stream(spark, d, streams.frequent_edges).select("start", "slider", F.col("edge").cast("double").alias("edge"), "freq")
 

@@ -58,10 +58,10 @@ def portable_hash(spark, d):
     return table(spark, d, "orders").groupBy(F.floor(F.col("o_custkey") / 1000).alias("part")).agg(F.count(F.lit(1)).alias("n"), F.sum(encode.portable_hash(F.col("o_custkey"))).alias("s"))
 
 
-@query()
+@query("select source, round((case when source>='src1' then 1 else 0 end)+(case when source>='src2' then 1 else 0 end)+(case when source>='src5' then 1 else 0 end)+(('0x'||substr(md5(source),1,8))::bigint%1000000)/1e6::double,6) code from (select distinct source from documents)")
 def bucket_hash(spark, d):
     t = table(spark, d, "documents").select("source")
-    return t.distinct().select("source", encode.bucket_hash(F.col("source"), ["src1", "src2", "src5"]).alias("code"))
+    return rounded(t.distinct().select("source", encode.bucket_hash(F.col("source"), ["src1", "src2", "src5"]).alias("code")))
 
 
 _Z = ", ".join(f"round(avg((\"{c}\"-{c}_lo)/({c}_hi-{c}_lo)),6) {c}" for c in wl.W1.dims)
@@ -433,10 +433,10 @@ def empty_guard(spark, d):
     return stops.empty_guard(_dense(spark, d)[0])
 
 
-@query()
+@query(f"with {q.dense('w3', 20)}, st as (select dim, \"left\" pos, abs(val-lag(val) over (partition by dim order by bin))/nullif(sum(val) over (partition by dim),0) delta, bin from dense), ps as (select dim, list({{'p': pos, 'd': delta}} order by round(delta,12) desc, pos) l from st where bin>0 group by dim), k as (select dim, unnest(list_reduce(list_transform(l, lambda x: [x]), lambda a, x: case when len(a)<4 and len(list_filter(a, lambda y: abs(y.p-x[1].p)<2.0::double))=0 then list_concat(a, x) else a end)) c from ps) select dim, round(c.p,6) pos, round(c.d,6) delta from k")
 def thin_stops(spark, d):
     hist, _, _ = _dense(spark, d)
-    return rounded(stops.thin(stops.delta(hist, "bins", "total"), 4, 2.0))
+    return rounded(stops.thin(stops.delta(hist, "bins", "total").withColumn("delta", F.round("delta", 12)), 4, 2.0))
 
 
 # -- stickiness and pixels -------------------------------------------------------------------------------
@@ -465,6 +465,16 @@ def stick_speed(spark, d):
     return rounded(e.select("event_id", stick.with_speed(F.lit(54.0), F.col("speed")).alias("hold")))
 
 
+@query("with v as (select event_id, abs(\"value\"-lag(\"value\") over (partition by user_id order by ts, event_id)) speed from events) select event_id, round(0.6::double/(1+0.5::double*speed/(speed+100)),6) scale from v where speed is not null")
+def scale_speed(spark, d):
+    """The faster the slide, the lower the scale."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    e = table(spark, d, "events").select("event_id", F.abs(F.col("value") - F.lag("value").over(w)).alias("speed")).where("speed is not null")
+    return rounded(e.select("event_id", stick.scale_with_speed(F.lit(0.6), F.col("speed")).alias("scale")))
+
+
 @query(f"with {q.source('w3')}, p as (select event_id, (\"value\"-value_lo)/(value_hi-value_lo)*300 px, value_lo, value_hi from src, b), e as (select *, round(px/6.0::double)*6 ed from p) select event_id, round(px,6) px, round(value_lo+(case when abs(px-ed)<=(1-0.8::double)*6/2 then ed else px end)/300*(value_hi-value_lo),6) v from e")
 def pixel_map(spark, d):
     df, _, b = wl.load(spark, d, "w3")
@@ -493,6 +503,12 @@ def pointer_follow(spark, d):
     return pointer.follow(traces(spark, d), [(60.0, 20.0), (150.0, 54.0), (240.0, 10.0)], pointer.Profile())
 
 
+@query()
+def pointer_edges(spark, d):
+    """The same traces with a handle of two edges, taken hold of 20 pixels from its left one."""
+    return pointer.follow(traces(spark, d), [(60.0, 20.0), (150.0, 54.0), (240.0, 10.0)], pointer.Profile(grip=20.0))
+
+
 @query()
 def motion_follow(spark, d):
     return motion.follow(traces(spark, d), [(60.0, 20.0), (150.0, 54.0), (240.0, 10.0)], pointer.Profile("motion"))
@@ -538,6 +554,14 @@ def gesture_actions(spark, d):
     return motion.actions(motion.gesture(traces(spark, d), 30.0, 3)).select("event_id", "action", "begins")
 
 
+@query(f"with {_GEST} select event_id, coalesce(state='closed_held', false) selected, round(greatest(0,least(1,(x-20)/250))*600,6) cursor_px from a5")
+def visual_state(spark, d):
+    """What a chart shows of a hand: is the handle selected, and where its virtual cursor is on a slider of 600 pixels."""
+    tr = motion.actions(motion.gesture(traces(spark, d), 30.0, 3))
+    seen = motion.project(tr.drop("v"), ("x", "z"), ((20.0, 270.0), (10.0, 90.0)))
+    return rounded(feedback.visual_state(seen, 600.0).select("event_id", "selected", "cursor_px"))
+
+
 @query(f"with {TRACES_SQL} select event_id, round(0.1::double+0.5::double*(1/(1+exp(-0.5::double*(x-a-8))))*(1/(1+exp(-0.5::double*(b-8-x)))),6) s from (select event_id, x, case when x>=150 then 150 when x>=60 then 60 else null end a, case when x<60 then 60 when x<150 then 150 else null end b from tr) where a is not null and b is not null")
 def dynamic_scale(spark, d):
     t = traces(spark, d).where("x >= 60 and x < 150")
@@ -554,6 +578,33 @@ def guided_sql(spark, d):
     return rounded(dialect.run(spark, text, wl.W3.dims).select("dim", "bin", "pos", "delta", "stick"))
 
 
+_JOINED = "src as (select l_extendedprice::double price, l_quantity::double qty from lineitem, orders where l_orderkey=o_orderkey and o_orderpriority='1-URGENT'), b as (select min(price) price_lo, max(price) price_hi, min(qty) qty_lo, max(qty) qty_hi from src)"
+
+
+@query(f"with {_JOINED}, g as (select {q.bin_of('qty', 20)} bin, {q.bin_of('price', 20)} bp, price from src, b), w as (select bp, {q.cover('price', 20, '20000', '60000', 'bp')} w from (select distinct bp from g), b), h as (select bin, sum(price*w) s, sum(w) n from g join w using (bp) group by bin), sp as (select i::bigint bin, qty_lo+i*{q.wide('qty', 20)} pos from b, range(20) t(i)), dn as (select bin, pos, coalesce(s/nullif(n,0),0) val from sp left join h using (bin)), dl as (select *, abs(val-lag(val) over (order by bin))/nullif(sum(val) over (),0) delta from dn) select 'qty' dim, bin, round(pos,6) pos, round(delta,6) delta from dl where bin>0")
+def guided_join(spark, d):
+    """Two relations and another aggregate: stops of a mean over a join; the dimension that moved has none."""
+    for name in ("lineitem", "orders"):
+        table(spark, d, name).createOrReplaceTempView(f"guided_{name}")
+    text = "SELECT avg(l_extendedprice) FROM guided_lineitem, guided_orders WHERE l_orderkey = o_orderkey AND o_orderpriority = '1-URGENT' AND l_extendedprice BETWEEN 20000 AND 60000 GUIDE BY delta >= 0"
+    return rounded(dialect.run(spark, text, ("l_extendedprice", "l_quantity"), moved="l_extendedprice").select(F.lit("qty").alias("dim"), "bin", "pos", "delta"))
+
+
+@query()
+def guided_contour(spark, d):
+    """The same form answered from a contour summary: its stops do not move with filters."""
+    wl.w4(spark, d).createOrReplaceTempView("guided_boxes")
+    text = "SELECT count(*) FROM guided_boxes WHERE 0 <= x <= 120 GUIDE BY delta >= 0.1 RESPOND WITH stick(0.1, 1, 60)"
+    return rounded(dialect.run(spark, text, wl.W4.dims, method="contour", k=6).select("dim", "pos", "delta", "stick"))
+
+
+@query("select 20::bigint bins, count(*)::double \"rows\" from events")
+def histogram_builtin(spark, d):
+    """Spark's own histogram sketch beside the grid's: its bars add up to the rows."""
+    h = table(spark, d, "events").agg(F.histogram_numeric("value", F.lit(20)).alias("h"))
+    return h.select(F.size("h").cast("long").alias("bins"), F.aggregate("h", F.lit(0.0), lambda a, x: a + x["y"]).alias("rows"))
+
+
 @query("select count(*) n from events where \"value\" between 10 and 120 and event_type is not null")
 def guided_count(spark, d):
     wl.w3(spark, d).createOrReplaceTempView("guided_events")

@@ -38,6 +38,11 @@ W4 = Workload(
     ("x", "y", "z"),
     f"select box, 100*(box%3)+qty x, 100*floor(box/3)+price/2100 y, 60*((5*box)%6)+day/60 z from (select (l_suppkey%6)::bigint box, l_quantity::double qty, l_extendedprice::double price, {SHIP_DAY_SQL} \"day\" from lineitem)",
 )
+_BOXES = f'(select (l_suppkey%6)::bigint box, l_quantity::double qty, l_extendedprice::double price, {SHIP_DAY_SQL} "day", l_orderkey%500=0 is_outlier from lineitem)'
+_X, _Y, _Z = "100*(box%3)+qty", "100*floor(box/3)+price/2100", "60*((5*box)%6)+day/60"
+W4O = Workload("w4o", W4.dims, f"select box, {_X}+(case when is_outlier then 400 else 0 end) x, {_Y} y, {_Z} z from {_BOXES}")
+W4S = Workload("w4s", W4.dims, f"select box, 100*(box%3)+50*pow(qty/50,3) x, {_Y} y, {_Z} z from {_BOXES}")
+W4C = Workload("w4c", W4.dims, f"select box, {_X} x, 100*floor(box/3)+qty y, {_Z} z from {_BOXES}")
 W6 = Workload(
     "w6",
     ("n_chars", "n_words", "lang_code"),
@@ -70,25 +75,33 @@ def w3(spark: SparkSession, folder: str) -> DataFrame:
     return t.select(F.col("value").cast("double").alias("value"), F.hour("ts").cast("double").alias("hour"), F.get_json_object("props", "$.k").cast("double").alias("k"), "event_id", "event_type")
 
 
+def _boxes(spark: SparkSession, folder: str, **other) -> DataFrame:
+    """Six boxes planted by arithmetic on given columns; their ends are known.  other: columns in place of x or y."""
+    box, qty = F.col("l_suppkey") % 6, F.col("l_quantity").cast("double")
+    t = table(spark, folder, "lineitem").select(box.alias("box"), qty.alias("qty"), F.col("l_extendedprice").cast("double").alias("price"), _ship_day().alias("day"), (F.col("l_orderkey") % 500 == 0).alias("is_outlier"))
+    x, y = 100 * (F.col("box") % 3) + F.col("qty"), 100 * F.floor(F.col("box") / 3) + F.col("price") / F.lit(2100.0)
+    z = 60 * ((5 * F.col("box")) % 6) + F.col("day") / F.lit(60.0)
+    return t.select("box", "is_outlier", other.get("x", x).alias("x"), other.get("y", y).alias("y"), z.alias("z"))
+
+
 def w4(spark: SparkSession, folder: str) -> DataFrame:
-    """Six boxes planted by arithmetic on given columns; their ends are known."""
-    t = table(spark, folder, "lineitem").select((F.col("l_suppkey") % 6).alias("box"), F.col("l_quantity").cast("double").alias("qty"), F.col("l_extendedprice").cast("double").alias("price"), _ship_day().alias("day"))
-    return t.select(
-        "box",
-        (100 * (F.col("box") % 3) + F.col("qty")).alias("x"),
-        (100 * F.floor(F.col("box") / 3) + F.col("price") / F.lit(2100.0)).alias("y"),
-        (60 * ((5 * F.col("box")) % 6) + F.col("day") / F.lit(60.0)).alias("z"),
-    )
+    """Rows evenly in six boxes."""
+    return _boxes(spark, folder).drop("is_outlier")
 
 
 def w4_outliers(spark: SparkSession, folder: str) -> DataFrame:
-    t = table(spark, folder, "lineitem").select((F.col("l_orderkey") % 500 == 0).alias("is_outlier"), (F.col("l_suppkey") % 6).alias("box"), F.col("l_quantity").cast("double").alias("qty"), F.col("l_extendedprice").cast("double").alias("price"), _ship_day().alias("day"))
-    return t.select(
-        "box", "is_outlier",
-        (100 * (F.col("box") % 3) + F.col("qty") + F.when(F.col("is_outlier"), 400.0).otherwise(0.0)).alias("x"),
-        (100 * F.floor(F.col("box") / 3) + F.col("price") / F.lit(2100.0)).alias("y"),
-        (60 * ((5 * F.col("box")) % 6) + F.col("day") / F.lit(60.0)).alias("z"),
-    )
+    """The boxes, and a few rows far to the right of theirs."""
+    return _boxes(spark, folder, x=100 * (F.col("box") % 3) + F.col("qty") + F.when(F.col("is_outlier"), 400.0).otherwise(0.0))
+
+
+def w4_skewed(spark: SparkSession, folder: str) -> DataFrame:
+    """The boxes, with most rows near the left side of theirs."""
+    return _boxes(spark, folder, x=100 * (F.col("box") % 3) + 50 * F.pow(F.col("qty") / 50, F.lit(3.0))).drop("is_outlier")
+
+
+def w4_correlated(spark: SparkSession, folder: str) -> DataFrame:
+    """The boxes, with x and y moving together inside them."""
+    return _boxes(spark, folder, y=100 * F.floor(F.col("box") / 3) + F.col("qty")).drop("is_outlier")
 
 
 def w5(spark: SparkSession, folder: str, d: int) -> DataFrame:
@@ -110,8 +123,8 @@ def w15(spark: SparkSession, folder: str) -> DataFrame:
     return j.select(F.col("l_extendedprice").cast("double").alias("price"), _ship_day().alias("ship_day"), F.col("p_size").cast("double").alias("size"), F.col("s_nationkey").cast("double").alias("nation"))
 
 
-VIEWS = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w6": w6, "w15": w15}
-LOADS = {w.name: w for w in (W1, W2, W3, W4, W6, W15)}
+VIEWS = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w4o": w4_outliers, "w4s": w4_skewed, "w4c": w4_correlated, "w6": w6, "w15": w15}
+LOADS = {w.name: w for w in (W1, W2, W3, W4, W4O, W4S, W4C, W6, W15)}
 
 
 def load(spark: SparkSession, folder: str, name: str) -> tuple[DataFrame, tuple[str, ...], Bounds]:
@@ -125,5 +138,6 @@ def middle_box(domain: Bounds, low: float = 0.2, high: float = 0.65) -> dict[str
     return {d: (lo + low * (hi - lo), lo + high * (hi - lo)) for d, (lo, hi) in domain.items()}
 
 
-# seeds for the planted boxes: rough places in the unit cube
+# given seeds for queries that other engines repeat step by step: rough places of the planted boxes in the unit cube
+# (nothing that claims to find the boxes starts from them)
 PLANTED_SEEDS = [[0.1 + 0.4 * (b % 3), 0.15 + 0.7 * (b // 3), ((5 * b) % 6 + 0.5) / 6] for b in range(6)]

@@ -57,7 +57,7 @@ def with_stops(moves: DataFrame, stops: DataFrame) -> DataFrame:
 
 
 STATE = "x double, handle double, grip double, phase string, stop double, hold double, way int"
-OUT = "trace_id long, t double, x double, handle double, phase string, stop double"
+OUT = "trace_id long, t double, x double, handle double, phase string, stop double, grip double"
 
 
 def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: pointer.Profile, idle_ms: int | None = None) -> DataFrame:
@@ -78,7 +78,7 @@ def follow(trace: DataFrame, stops: Sequence[tuple[float, float]], profile: poin
         state.update(tuple(asdict(after).values()))
         if idle_ms is not None:
             state.setTimeoutDuration(idle_ms)
-        yield got.assign(trace_id=key[0], handle=[r[0] for r in rows], phase=[r[1] for r in rows], stop=[r[2] for r in rows])[["trace_id", "t", "x", "handle", "phase", "stop"]]
+        yield got.assign(trace_id=key[0], handle=[r[0] for r in rows], phase=[r[1] for r in rows], stop=[r[2] for r in rows], grip=[r[3] for r in rows])[["trace_id", "t", "x", "handle", "phase", "stop", "grip"]]
 
     timeout = GroupStateTimeout.NoTimeout if idle_ms is None else GroupStateTimeout.ProcessingTimeTimeout
     return trace.select("trace_id", "t", "x").groupBy("trace_id").applyInPandasWithState(run, OUT, STATE, "append", timeout)
@@ -95,6 +95,12 @@ def finish(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str
     return spark.table(name)
 
 
+def to_parquet(stream: DataFrame, path: str, checkpoint: str) -> None:
+    """Run a stream over what is new since the last run with the same checkpoint, into Parquet files."""
+    writer = stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True)
+    writer.start().awaitTermination()
+
+
 def merge_into(stream: DataFrame, path: str, dims: Sequence[str], bounds: Bounds, n: grid.Bins, checkpoint: str):
     """Each micro-batch's grid becomes one Parquet part; `grid.merge` of the parts is the current grid.
 

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from rangeguide.operators import answer, contour, domain, grid, kchoice, measures, motion, pointer, quality, sample, sessions, stick, stops, trial
+from rangeguide.operators import answer, contour, cost, domain, grid, kchoice, measures, motion, pointer, quality, sample, sessions, stick, stops, trial
 from rangeguide.plans import dialect, explorer
 from rangeguide.plans import workloads as wl
 from rangeguide.sources import tables
@@ -103,22 +103,76 @@ def test_distance_ends(spark):
 @pytest.fixture(scope="module")
 def planted(spark):
     df, dims, b = wl.load(spark, SMALL, "w4")
-    c = contour.fit(df, dims, b, 20, 6, wl.PLANTED_SEEDS, tau=100.0)
-    return df, dims, b, c.hists.persist()
+    c = contour.fit(df, dims, b, 20, 6, tau=100.0)
+    return df, dims, b, c.hists
 
 
 def test_planted_boxes_are_found(spark, planted):
+    """From neutral seeds: in every dimension the contours of the clusters are the boxes' own ends, to a bin."""
     df, dims, b, hists = planted
-    outer = contour.edges(hists, b, 20, 0.0, "outer").where("dim = 'x'")
-    ends = sorted({(r["cluster"], r["side"]): r["pos"] for r in outer.collect()}.items())
-    step = grid.width(b, "x", 20)
-    for (cluster, side), pos in ends:
-        truth = 100 * (cluster % 3) + (1 if side == "left" else 50)
-        assert abs(pos - truth) <= step, (cluster, side)
+    truth = df.groupBy("box").agg(*[x for d in dims for x in (F.min(d).alias(f"lo_{d}"), F.max(d).alias(f"hi_{d}"))]).collect()
+    outer = contour.edges(hists, b, 20, 0.0, "outer").collect()
+    for d in dims:
+        step = grid.width(b, d, 20)
+        for side, end in (("left", "lo"), ("right", "hi")):
+            found = [r["pos"] for r in outer if r["dim"] == d and r["side"] == side]
+            assert len(found) == 6
+            for r in truth:
+                assert min(abs(p - r[f"{end}_{d}"]) for p in found) <= step, (d, side, r["box"])
     assert answer.contour_count(hists, {}, b, 20).first()[0] == df.count()
     assert hists.count() <= 6 * 20 * 3
 
 
+def test_planted_boxes_with_outliers(spark):
+    """Far rows are trimmed: the number of clusters and every contour come out as without them."""
+    df, dims, b = wl.load(spark, SMALL, "w4o")
+    fitted = contour.fit(df, dims, b, 50, 6)
+    truth = df.where("not is_outlier").groupBy("box").agg(*[x for d in dims for x in (F.min(d).alias(f"lo_{d}"), F.max(d).alias(f"hi_{d}"))]).collect()
+    outer = contour.edges(fitted.hists, b, 50, 0.0, "outer").collect()
+    assert max(r["pos"] for r in outer if r["dim"] == "x") < 300
+    for d in dims:
+        for side, end in (("left", "lo"), ("right", "hi")):
+            found = [r["pos"] for r in outer if r["dim"] == d and r["side"] == side]
+            assert all(min(abs(p - r[f"{end}_{d}"]) for p in found) <= 2 * grid.width(b, d, 50) for r in truth), (d, side)
+
+
+def test_fit_honours_the_middle(spark):
+    """Rows are trimmed by the middle asked for: the median point lies nearer the centroid than the median distance."""
+    df = spark.createDataFrame([(x,) for x in [0.0] * 40 + [0.4] * 30 + [1.0] * 31], "x double")
+    b = {"x": (0.0, 1.0)}
+    rows = {m: answer.contour_count(contour.fit(df, ["x"], b, 10, 1, [[0.5]], tau=1.5, median=m, exact=True).hists, {}, b, 10).first()[0] for m in ("distance", "point")}
+    # centroid 0.426: half of the rows lie within 0.426, the median point 0.4 only 0.026 away
+    assert rows == {"distance": 101.0, "point": 30.0}
+
+
+def test_sample_of_ten_values_and_of_one(spark):
+    """Rows are drawn, not values: ten distinct values, or one, give a full sample."""
+    for expr in ("id % 10 / 10.0D", "0.5D"):
+        got = contour.bounded_sample(spark.range(20_000).selectExpr(f"{expr} as x"), ["x"], 1000)
+        assert len(got) == 1000
+    assert len(contour.bounded_sample(spark.createDataFrame([], "x double"), ["x"], 1000)) == 0
+
+
+def test_seeds(spark, planted):
+    """Random and parallel seeds: as many as asked for, inside the data, and moves never raise the cost."""
+    df, dims, b, _ = planted
+    z = [f"z_{d}" for d in dims]
+    scaled = domain.normalise(df, dims, "minmax", b)
+    points = contour.bounded_sample(scaled, z, 500)
+    for seeds in (contour.seed_random(points, 5), contour.lloyd_builtin(scaled, z, 5, rounds=1), contour.seed_best(points, 5)):
+        assert len(seeds) == 5 and all(0 <= x <= 1 for s in seeds for x in s)
+        _, costs = contour.lloyd(scaled, z, seeds, 4)
+        assert costs[-1] <= costs[0]
+    assert len({tuple(s) for s in contour.seed_random(points, 5)}) == 5
+
+
+def test_labels_are_the_assignment(spark, planted):
+    """Labels by arrays equal those by expressions, ties to the lowest number too."""
+    df = spark.createDataFrame([(0.0, 0.0), (0.5, 0.0), (1.0, 1.0), (0.25, 0.5)], "x double, y double")
+    at = [[0.0, 0.0], [1.0, 0.0], [0.5, 1.0]]
+    assert sorted(contour.labelled(df, ["x", "y"], at).collect()) == sorted(contour.assign(df, ["x", "y"], at).collect())
+
+
 def test_incremental_equals_stateless(spark, planted):
     df, dims, b, hists = planted
     state = answer.ContourState([tuple(r) for r in hists.select("cluster", "dim", "bin", "val").collect()], b, 20)
@@ -148,9 +202,42 @@ def test_outliers_go_and_single_points_stay(spark):
 
 
 def test_gap_picks_six(spark, planted):
+    """Of k up to 50, from neutral seeds; and the fit takes it."""
     df, dims, b, _ = planted
     z = domain.normalise(df, dims, "minmax", b)
-    assert kchoice.pick(kchoice.gap(z, [f"z_{d}" for d in dims], 9, 4, 400)).first()[0] == 6
+    assert kchoice.chosen(z, [f"z_{d}" for d in dims]) == 6
+    assert explorer.Explorer(df, dims, b).reduce("contour", 20).contour.hists.select("cluster").distinct().count() == 6
+
+
+def test_ranks_by_lookup(spark):
+    """Ranks among thresholds equal counts of them, on the thresholds themselves, beside them and far outside."""
+    draw = random.Random(6)
+    for cuts in ([0.1 * k for k in range(30)], [draw.gauss(0, 1) for _ in range(150)], [5.0], [1.0, 1.0 + 1e-9, 1e6], []):
+        xs = [x for c in cuts for x in (c, math.nextafter(c, -math.inf), math.nextafter(c, math.inf))] + [draw.uniform(-5, 5) for _ in range(50)] + [-1e9, 1e9, 0.0]
+        df = spark.createDataFrame([(float(x),) for x in xs], "x double")
+        for r in df.select("x", answer.rank(F.col("x"), cuts).alias("a"), answer.rank(F.col("x"), cuts, True).alias("b")).collect():
+            assert r["a"] == sum(c <= r["x"] for c in set(cuts)) and r["b"] == sum(c < r["x"] for c in set(cuts))
+
+
+def test_session_joins_have_conditions(spark, w1):
+    """No plan pairs every cell with every box."""
+    df, dims, b, cells = w1
+    wide = sessions.states(sessions.random_session(spark, b, 20), b)
+    plan = answer.grid_counts(cells, wide, b, 20)._jdf.queryExecution().executedPlan().toString()
+    at = plan.index("BroadcastNestedLoopJoin")
+    assert "b_price" in plan[at : at + 400]
+
+
+def test_cumulated_answers(spark, planted, w1):
+    """Look-ups in running sums give what the histograms give, for a box and for a session."""
+    df, dims, b, hists = planted
+    quick = answer.cumulated(hists, b, 20)
+    for box in ({}, {"x": (10.0, 120.0)}, {"x": (-5.0, 1e6), "y": (40.0, 41.0), "z": (3.0, 200.0)}, {"z": (500.0, 600.0)}):
+        assert answer.cumulated_count(quick, box, b, 20).first()[0] == pytest.approx(answer.contour_count(hists, box, b, 20).first()[0], abs=1e-6)
+    wide = sessions.states(sessions.random_session(spark, b, 25), b)
+    got = {r["step"]: r["n"] for r in answer.cumulated_counts(quick, wide, b, 20).collect()}
+    for r, box in zip(wide.orderBy("step").collect(), sessions.boxes(wide, dims), strict=True):
+        assert got[r["step"]] == pytest.approx(answer.contour_count(hists, box, b, 20).first()[0], abs=1e-6)
 
 
 def test_pointer_holds_and_never_skips():
@@ -179,6 +266,99 @@ def test_motion_scale_and_hold():
     assert sum(abs(h - 60.0) < 1e-9 for h, _ in rows) >= 54
 
 
+def test_handle_has_two_edges():
+    """The way right ends a hold at the right edge, the way left at the left one; the grip is shifted for the next stop."""
+    p, st = pointer.Profile(grip=25.0), [(60.0, 20.0), (150.0, 54.0), (240.0, 10.0)]
+    rows, state = pointer.follow_rows([25.0 + x / 4 for x in range(1300)], st, p)
+    for at, hold in st:
+        grips = [g for h, phase, stop, g in rows if phase == "hold" and stop == at]
+        assert grips[0] == pytest.approx(60.0 - hold, abs=0.5) and grips[-1] == pytest.approx(60.0, abs=0.5)
+    assert all(0 <= g <= 60 + 1e-9 for _, _, _, g in rows)
+    back, _ = pointer.follow_rows([state.x - x / 4 for x in range(1300)], st, p, state)
+    for at, hold in st[:2]:
+        grips = [g for h, phase, stop, g in back if phase == "hold" and stop == at]
+        assert grips[0] == pytest.approx(hold, abs=0.5) and grips[-1] == pytest.approx(0.0, abs=0.5)
+    free, _ = pointer.follow_rows([25.0 + x for x in range(200)], [], p)
+    assert all(g == pytest.approx(25.0) for _, _, _, g in free)
+
+
+def test_speed_lowers_the_scale_and_lengthens_the_hold(spark):
+    p = pointer.Profile("motion")
+    slow, fast = (motion.scale_at(130.0, [60.0, 200.0], p, speed=v, gain=0.5) for v in (10.0, 400.0))
+    assert fast < slow < motion.scale_at(130.0, [60.0, 200.0], p)
+    one = lambda c: spark.range(1).select(c).first()[0]
+    assert one(stick.scale_with_speed(F.lit(0.6), F.lit(400.0))) < one(stick.scale_with_speed(F.lit(0.6), F.lit(10.0)))
+    assert one(stick.with_speed(F.lit(54.0), F.lit(400.0))) > one(stick.with_speed(F.lit(54.0), F.lit(10.0)))
+    held = [motion.step(motion.Hand(x=0.0, handle=55.0), 40.0, [(60.0, 50.0)], p, speed=v, gain=0.5).hold for v in (0.0, 400.0)]
+    assert held[0] == pytest.approx(50.0) and held[1] > 50.0
+
+
+def test_devices_and_screens(spark):
+    """Each kind of device gets its own handle model; a slider is as long to the eye on any screen."""
+    tr = spark.createDataFrame([(1, float(t), float(4 * t)) for t in range(60)], "trace_id long, t double, x double")
+    st = [(60.0, 54.0)]
+    assert "held" in motion.follow_by_device(tr, st, pointer.Profile("motion")).columns
+    assert "grip" in motion.follow_by_device(tr, st, pointer.Profile("mouse")).columns
+    p = pointer.scale_profile(pointer.Profile(), 264.0, 132.0)
+    assert (p.slider, p.handle, p.bar) == (600.0, 120.0, 0.8)
+
+
+def test_simulated_people(spark, tmp_path):
+    """Directions only: stops save time and misses with every device, and leave switching as it is."""
+    found = trial.traces(spark).persist()
+    done = trial.measured(found).persist()
+    time = {r["device"]: r for r in trial.speedup(done).collect()}
+    miss = {r["device"]: r for r in trial.speedup(done, "misses").collect()}
+    assert set(time) == set(trial.DEVICES)
+    for d in trial.DEVICES:
+        assert time[d]["with_stops"] < time[d]["without"] and miss[d]["with_stops"] < miss[d]["without"]
+    jit = {r["trace_id"]: r["jitter"] for r in trial.jitter(found).collect()}
+    of = {r["trace_id"]: r["device"] for r in done.collect()}
+    mean = {d: np.mean([j for t, j in jit.items() if of[t] == d]) for d in trial.DEVICES}
+    assert mean["motion"] > mean["mouse"]
+    t, df = trial.welch(done, "device", "time_s").where("device = 'motion'").first()[1:]
+    assert trial.upper_tail(t, df) < 0.05
+    trial.export(found, str(tmp_path / "traces"))
+    back = spark.read.parquet(str(tmp_path / "traces"))
+    assert back.count() == found.count() and {"device", "stops", "t", "x", "handle"} <= set(back.columns)
+
+
+def test_parameters_move_as_reported(spark):
+    """A longer hold: fewer misses.  A higher scale: more.  A longer slider: more time, and without stops fewer misses."""
+    got = {(r["param"], r["value"]): r for r in trial.sweep(spark, [("hold", 0.0), ("hold", 54.0), ("high_scale", 0.2), ("high_scale", 0.9), ("slider", 300.0), ("slider", 1200.0), ("slider_without", 300.0), ("slider_without", 1200.0)]).collect()}
+    assert got["hold", 54.0]["misses"] < got["hold", 0.0]["misses"]
+    assert got["high_scale", 0.9]["misses"] > got["high_scale", 0.2]["misses"]
+    assert got["slider", 1200.0]["time_s"] > got["slider", 300.0]["time_s"]
+    assert got["slider_without", 1200.0]["misses"] < got["slider_without", 300.0]["misses"]
+    swept = spark.createDataFrame([("a", 1.0, 3.0, 0.0), ("a", 2.0, 1.0, 0.0), ("b", 5.0, 1.0, 0.0), ("b", 4.0, 1.0, 0.0)], "param string, value double, misses double, time_s double")
+    assert {tuple(r) for r in trial.tune(swept).collect()} == {("a", 2.0), ("b", 4.0)}
+
+
+def test_stops_are_discovered(spark):
+    """People who do not know the stop find it within the limit; with a longer hold no later on the whole."""
+    first = {}
+    for hold in (10.0, 54.0):
+        got = trial.felt(trial.explore(spark, (252.0, hold), subjects=6)).collect()
+        assert len(got) == 6
+        first[hold] = [r["first_t"] if r["first_t"] is not None else 300.0 for r in got]
+    assert max(first[54.0]) < 60.0 and np.mean(first[54.0]) <= np.mean(first[10.0])
+
+
+def test_costs(spark, w1, tmp_path):
+    _, _, b, cells = w1
+    small, large = (cost.stored_size(cells.limit(k), str(tmp_path / str(k)), "csv") for k in (100, 5000))
+    assert 0 < small < large
+    took = cost.replay([{"qty": (1.0, 9.0)}], lambda x: answer.grid_count(cells, x, b, 20), 2)
+    assert took["seconds"] > 0 and took["log10_us"] == pytest.approx(math.log10(took["seconds"] * 1e6), abs=1)
+
+
+def test_stop_sets(spark):
+    a = spark.createDataFrame([("x", 1.0), ("x", 2.0)], "dim string, pos double")
+    b = spark.createDataFrame([("x", 2.0), ("x", 3.0)], "dim string, pos double")
+    assert [tuple(r) for r in stops.agreeing(a, b).collect()] == [("x", 2.0)]
+    assert [tuple(r) for r in stops.only_first(a, b).collect()] == [("x", 1.0)]
+
+
 def test_gesture_states(spark):
     tr = spark.createDataFrame([(1, float(t), float(a)) for t, a in enumerate([80, 60, 40, 25, 20, 15, 15, 15, 50])], "trace_id long, t double, angle double")
     got = [r["state"] for r in motion.gesture(tr, 30.0, 4).orderBy("t").collect()]
@@ -205,6 +385,8 @@ def test_guided_text():
     q = dialect.parse("SELECT count(*) FROM t WHERE 1 < a AND a <= 9 AND b BETWEEN 2 AND 5 AND name = 'x AND y' GUIDE BY delta >= 0.1 AND (val > 3) RESPOND WITH stick(0.1, 0.5), highlight(0.1)", ("a", "b"))
     assert q.box == {"a": (1.0, 9.0), "b": (2.0, 5.0)} and q.rest == ["name = 'x AND y'"]
     assert q.guide == "delta >= 0.1 AND (val > 3)" and q.respond == {"stick": ("stick", (0.1, 0.5)), "highlight": ("highlight", (0.1,))}
+    several = dialect.parse("SELECT avg(price) FROM li l, orders o WHERE l.k = o.k AND a >= 3 GUIDE BY delta > 0", ("a",))
+    assert several.table == "li l, orders o" and several.rest == ["l.k = o.k"] and several.box == {"a": (3.0, None)}
     with pytest.raises(ValueError):
         dialect.parse("DELETE FROM t")
 

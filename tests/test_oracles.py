@@ -43,7 +43,7 @@ def test_same_rows(spark, duck, name):
     assert mine == theirs
 
 
-@pytest.mark.parametrize("name", ["bucket_hash", "grid_depth", "thin_stops", "motion_follow", "contour_fit_w4", "contour_stops_live", "cluster_hist_local_drawn", "gap_pick", "welch_p", "stream_pointer"])
+@pytest.mark.parametrize("name", ["grid_depth", "pointer_follow", "pointer_edges", "motion_follow", "contour_seeds", "contour_fit_w4", "guided_contour", "welch_p", "stream_pointer", "sample_bernoulli", "experiment_subtasks", "parameter_tuned"])
 def test_without_oracle(spark, name):
     assert catalog.queries()[name](spark, SMALL).count() > 0
 
