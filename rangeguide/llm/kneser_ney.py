@@ -1,9 +1,10 @@
 """Language-model scores: an interpolated modified Kneser-Ney bigram model counted in Spark.
 
-Counting.  Words of training texts become 64-bit hashes.  Each batch of texts counts its own words and
-bigrams first; bigram counts then travel as sorted arrays, dealt by the hash of the whole bigram, so
-that buckets are even however frequent a word is.  What a bucket knows of each word (its predecessors
-there, the counts that start with it there) is added up over buckets afterwards.
+Counting.  Words of training texts become 64-bit hashes.  Each batch of texts counts its own bigrams first;
+these counts then travel as sorted arrays, dealt by the hash of the whole bigram, so that buckets are even
+however frequent a word is.  What a bucket knows of each word (how often it ends a bigram, which is how
+often it occurs, its predecessors there, the counts that start with it there) is added up over buckets afterwards.
+A bigram's hash can be undone given its second word, so only the gaps between sorted hashes and the second words travel.
 
 Storing.  A bucket's bigrams become one file of sorted 64-bit keys with their counts and, for those seen
 once, one of sorted keys alone; the words become files by range of hash with count, number of predecessors and what the bigrams that start with
@@ -38,7 +39,7 @@ from .words import U, Words, mix, slices
 START = U(0x53544152545F5F31)
 END = U(0x454E445F5F5F5F31)
 SLICE = 12 << 20
-BUCKET_TOKENS = 1_500_000
+BUCKET_BYTES = 9 << 20  # of text, some 1.5 million bigrams
 SHARD_WORDS = 1_000_000
 
 BIGRAM = np.dtype([("key", "<u8"), ("count", "<u4")])
@@ -66,9 +67,30 @@ def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return out, before, at
 
 
+PAIR = 0x9FB21C651E98DF25
+
+
 def pair_key(before: np.ndarray, word: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
-        return mix(before * U(0x9FB21C651E98DF25) + word)
+        return mix(before * U(PAIR) + word)
+
+
+def _unshift(x: np.ndarray, by: int) -> np.ndarray:
+    """Undoes x ^ (x >> by)."""
+    out, done = x, by
+    while done < 64:
+        out = x ^ (out >> U(by))
+        done += by
+    return out
+
+
+def first_words(key: np.ndarray, word: np.ndarray) -> np.ndarray:
+    """The first words of bigrams, from their hashes and second words (undoes pair_key)."""
+    x = key
+    with np.errstate(over="ignore"):
+        for by, factor in ((31, 0x94D049BB133111EB), (27, 0xBF58476D1CE4E5B9)):
+            x = _unshift(x, by) * U(pow(factor, -1, 1 << 64))
+        return (_unshift(x, 30) - word) * U(pow(PAIR, -1, 1 << 64))
 
 
 def bucket_of(key: np.ndarray, n: int) -> np.ndarray:
@@ -79,25 +101,35 @@ def bucket_of(key: np.ndarray, n: int) -> np.ndarray:
 # -- counting ------------------------------------------------------------------------------------------
 
 
-def _count_words(batches):
-    for whole in batches:
-        for batch in slices(whole, "text", SLICE):
-            word, times = np.unique(tokens(batch.column(0))[0], return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(word.view(np.int64)), pa.array(times, pa.int64())], names=["hash", "n"])
-
-
-def _pack(words: np.ndarray, before: np.ndarray, times: np.ndarray) -> bytes:
-    """Bigrams in one value: how many, second words, first words, counts as bytes, and those of 255 and more in full."""
-    large = times[times >= 255]
-    return b"".join([len(words).to_bytes(4, "little"), words.tobytes(), before.tobytes(), np.minimum(times, 255).astype("u1").tobytes(), large.astype("<u4").tobytes()])
+def _pack(keys: np.ndarray, words: np.ndarray, times: np.ndarray) -> bytes:
+    """Bigrams sorted by hash in one value, those seen once first: for both kinds how many, the width of their gaps,
+    gaps, second words; then the counts of the others."""
+    out = []
+    for part in (times == 1, times > 1):
+        k = keys[part]
+        gaps = np.diff(k, prepend=U(0))
+        width = max(1, (int(gaps[1:].max() if len(k) > 1 else 0).bit_length() + 7) // 8)
+        small = np.ascontiguousarray(gaps[1:].astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]) if len(k) > 1 else np.zeros(0, np.uint8)
+        out += [len(k).to_bytes(4, "little"), width.to_bytes(1, "little"), k[:1].astype("<u8").tobytes(), small.tobytes(), words[part].tobytes()]
+    return b"".join([*out, times[times > 1].astype("<u4").tobytes()])
 
 
 def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    n = int.from_bytes(data[:4], "little")
-    words, before = np.frombuffer(data, "<u8", n, 4), np.frombuffer(data, "<u8", n, 4 + 8 * n)
-    times = np.frombuffer(data, "u1", n, 4 + 16 * n).astype("<u4")
-    times[times == 255] = np.frombuffer(data, "<u4", offset=4 + 17 * n)
-    return words, before, times
+    """Hashes, second words and counts."""
+    keys, words, at = [], [], 0
+    for _ in range(2):
+        n, width, at = int.from_bytes(data[at : at + 4], "little"), data[at + 4], at + 5
+        gaps = np.zeros((n, 8), np.uint8)
+        if n:
+            gaps[0] = np.frombuffer(data, np.uint8, 8, at)
+            gaps[1:, :width] = np.frombuffer(data, np.uint8, (n - 1) * width, at + 8).reshape(-1, width)
+            at += 8 + (n - 1) * width
+        with np.errstate(over="ignore"):
+            keys.append(np.cumsum(gaps.view("<u8").ravel(), dtype=np.uint64))
+        words.append(np.frombuffer(data, "<u8", n, at))
+        at += 8 * n
+    times = np.r_[np.ones(len(keys[0]), np.uint32), np.frombuffer(data, "<u4", len(keys[1]), at)]
+    return np.concatenate(keys), np.concatenate(words), times
 
 
 def _count_bigrams(buckets: int):
@@ -106,30 +138,32 @@ def _count_bigrams(buckets: int):
             for batch in slices(whole, "text", SLICE):
                 word, before, _ = tokens(batch.column(0))
                 key, at, times = np.unique(pair_key(before, word), return_index=True, return_counts=True)
-                word, before, bucket = word[at], before[at], bucket_of(key, buckets)  # buckets ascend with keys
-                del key, at
+                word, bucket = word[at], bucket_of(key, buckets)  # buckets ascend with keys
+                del before, at
                 cut = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, int)
                 ends = np.r_[cut[1:], len(bucket)]
-                blobs = [_pack(word[a:b], before[a:b], times[a:b]) for a, b in zip(cut, ends, strict=False)]
+                blobs = [_pack(key[a:b], word[a:b], times[a:b]) for a, b in zip(cut, ends, strict=False)]
                 yield pa.RecordBatch.from_arrays([pa.array(bucket[cut]), pa.array(blobs, pa.binary())], names=["bucket", "blob"])
 
     return run
 
 
-STATS = "hash long, n long, pre long, kept long, one long, two long, more long"
+STATS = "hash long, n long, kept long, pre_one long, two_more long"
+LOW = 0xFFFFFFFF  # a word has fewer than 2**32 neighbours, so two counts of them share a number
 
 
 def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes]) -> pa.RecordBatch:
-    """Write one bucket's file; rows of STATS: predecessors by word, mass by context, counts of counts."""
-    word, before, times = (np.concatenate(x) for x in zip(*map(_unpack, blobs), strict=True))
-    key = pair_key(before, word)
+    """Write one bucket's file; rows of STATS: counts and predecessors by word, mass by context.
+
+    The row without a hash has counts of counts: how many bigrams are seen once, twice, three and four times.
+    """
+    key, word, times = (np.concatenate(x) for x in zip(*map(_unpack, blobs), strict=True))
     order = np.argsort(key, kind="stable")
     key = key[order]
     at = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
     times = np.add.reduceat(times[order], at, dtype=np.int64)
-    first = order[at]
-    del order
-    key, word, before = key[at], word[first], before[first]
+    key, word = key[at], word[order[at]]
+    del order, at
     keep = times >= stored_from
     single = keep & (times == 1)
     store.write(f"singles-{bucket}", key[single])
@@ -139,16 +173,16 @@ def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes
     store.write(f"bigrams-{bucket}", out)
     del out, single, more
     c, n = times[keep], len(word)
-    hashes, of = np.unique(np.r_[word, before[keep]], return_inverse=True)
-    context = of[n:]
+    hashes, of = np.unique(np.r_[word, first_words(key[keep], word[keep])], return_inverse=True)
+    ends, starts = of[:n], of[n:]
 
     def total(which: np.ndarray, weight: np.ndarray | None = None) -> np.ndarray:
         return np.bincount(which, weights=weight, minlength=len(hashes)).astype(np.int64)
 
-    columns = [total(of[:0]), total(of[:n]), total(context, c), *(total(context, x) for x in (c == 1, c == 2, c >= 3))]
-    counts = [np.r_[col, [int((times == k).sum())]] for k, col in zip((1, 2, 3, 4, 0, 0), columns, strict=True)]
+    columns = (total(ends, times), total(starts, c), total(ends) << 32 | total(starts, c == 1), total(starts, c == 2) << 32 | total(starts, c >= 3))
+    counts = [np.r_[col, [int((times == k).sum())]] for k, col in enumerate(columns, 1)]
     named = pa.concat_arrays([pa.array(hashes.view(np.int64)), pa.array([None], pa.int64())])
-    return pa.RecordBatch.from_arrays([named, *(pa.array(x) for x in counts)], names=["hash", *WORD_COLUMNS])
+    return pa.RecordBatch.from_arrays([named, *(pa.array(x) for x in counts)], names=["hash", "n", "kept", "pre_one", "two_more"])
 
 
 def _merge_bigrams(store: Store, stored_from: int):
@@ -312,20 +346,21 @@ def fit(docs: DataFrame, stored_from: int = 1) -> Model:
     spark = docs.sparkSession
     store = Store(runtime.scratch_folder(spark, "lm"))
     texts = docs.select("text")
-    words = runtime.cut(texts.mapInArrow(_count_words, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("n")))
-    end = int(END.astype(np.int64))
-    total, kinds, n_texts = words.agg(F.sum("n"), F.count(F.lit(1)), F.sum(F.when(F.col("hash") == end, F.col("n")))).first()
-    total, n_texts = int(total or 0), int(n_texts or 0)
-    buckets, shards = max(1, -(-total // BUCKET_TOKENS)), max(1, -(-kinds // SHARD_WORDS))
+    size = texts.agg(F.sum(F.octet_length("text")) + F.count(F.lit(1))).first()[0] or 0
+    buckets = max(1, -(-size // BUCKET_BYTES))
     blobs = texts.mapInArrow(_count_bigrams(buckets), "bucket int, blob binary")
     stats = blobs.repartition(buckets, "bucket").sortWithinPartitions("bucket").mapInArrow(_merge_bigrams(store, stored_from), STATS)
-    plain = words.select("hash", "n", *[F.lit(0).cast("long").alias(c) for c in WORD_COLUMNS[1:]])
-    summed = runtime.cut(stats.unionByName(plain).groupBy("hash").agg(*[F.sum(c).alias(c) for c in WORD_COLUMNS]))
-    runtime.drop(words)
+    summed = runtime.cut(stats.groupBy("hash").agg(*[F.sum(c).alias(c) for c in ("n", "kept", "pre_one", "two_more")]))
     ones = summed.where("hash is null").first()
-    high = discounts(*ones[1:5]) if ones else discounts(0, 0, 0, 0)
+    high = discounts(*ones[1:]) if ones else discounts(0, 0, 0, 0)
+    known = summed.where("hash is not null")
+    is_end = F.col("hash") == F.lit(int(END.astype(np.int64)))
+    total, kinds, n_texts = (int(x or 0) for x in known.agg(F.sum("n"), F.count_if(F.col("n") > 0), F.sum(F.when(is_end, F.col("n")))).first())
+    shards = max(1, -(-kinds // SHARD_WORDS))
     shard = F.expr(f"cast(shiftrightunsigned(shiftrightunsigned(hash, 32) * {shards}L, 32) as int)")
-    ranged = summed.where("hash is not null").select(shard.alias("shard"), "hash", *WORD_COLUMNS)
+    low_half = lambda c: F.col(c).bitwiseAND(F.lit(LOW))
+    halves = {"pre": F.shiftrightunsigned("pre_one", 32), "kept": F.col("kept"), "one": low_half("pre_one"), "two": F.shiftrightunsigned("two_more", 32), "more": low_half("two_more")}
+    ranged = known.select(shard.alias("shard"), "hash", "n", *[v.alias(k) for k, v in halves.items()])
     seen = ranged.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(_write_words(store), "total long, p1 long, p2 long, p3 long, p4 long, p3up long")
     with runtime.freeing(spark):
         pre, p1, p2, p3, p4, p3up = (int(x or 0) for x in seen.agg(*[F.sum(c) for c in seen.columns]).first())
