@@ -73,7 +73,7 @@ def seed_best(points: np.ndarray, k: int, starts: int = 4, rounds: int = 30) ->
         return []
     draw = np.random.default_rng(k)
     moved = [_lloyd_local(points, s, rounds) for s in (seed_farthest(points, k), *(seed_spread(points, k, draw) for _ in range(starts - 1)))]
-    return min(moved, key=lambda c: float(_nearest(points, np.array(c))[1].sum()))
+    return min(moved, key=lambda c: _cost_local(points, c))
 
 
 def squared(cols: Sequence[str], centre: Sequence[float]) -> Column:
@@ -321,11 +321,19 @@ def _nearest(points: np.ndarray, centroids: np.ndarray) -> tuple[np.ndarray, np.
 
 
 def _lloyd_local(points: np.ndarray, seeds: Centroids, rounds: int, tol: float = 1e-6) -> list[list[float]]:
-    c = np.array(seeds, dtype=float)
+    """Moves on a sample.  Distances by one matrix product, which is near enough to choose by."""
+    c, twice = np.array(seeds, dtype=float), 2 * points
     for _ in range(rounds):
-        at, _ = _nearest(points, c)
-        new = np.array([points[at == k].mean(0) for k in range(len(c)) if (at == k).any()])
+        at = ((c**2).sum(1) - twice @ c.T).argmin(1)
+        size = np.bincount(at, minlength=len(c))
+        new = np.stack([np.bincount(at, weights=x, minlength=len(c)) for x in points.T], axis=1)[size > 0] / size[size > 0, None]
         if len(new) == len(c) and np.abs(new - c).max() <= tol:
             return new.tolist()
         c = new
     return c.tolist()
+
+
+def _cost_local(points: np.ndarray, centroids: Centroids) -> float:
+    c = np.array(centroids)
+    at = ((c**2).sum(1) - 2 * points @ c.T).argmin(1)
+    return float(((points - c[at]) ** 2).sum())

@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .contour import _lloyd_local, _nearest, bounded_sample, seed_farthest, seed_spread
+from .contour import _cost_local, _lloyd_local, bounded_sample, seed_farthest, seed_spread
 
 
 def cost(points: np.ndarray, k: int, rounds: int = 30, starts: int = 4, seed: int = 0) -> float:
@@ -20,7 +20,7 @@ def cost(points: np.ndarray, k: int, rounds: int = 30, starts: int = 4, seed: in
     """
     draw = np.random.default_rng(1000 * seed + k)
     seeds = [seed_farthest(points, k), *(seed_spread(points, k, draw) for _ in range(starts - 1))]
-    return min(float(_nearest(points, np.array(_lloyd_local(points, s, rounds)))[1].sum()) for s in seeds)
+    return min(_cost_local(points, _lloyd_local(points, s, rounds)) for s in seeds)
 
 
 def gap(df: DataFrame, cols: Sequence[str], k_max: int = 50, references: int = 10, rows: int = 1000, seed: int = 42, share: float = 0.0, most: int = 100_000) -> DataFrame:

@@ -98,7 +98,7 @@ def traces(spark: SparkSession, subjects: int = 5, hold: float = 54.0, slider: f
     Columns as in TRACE; low and high are the target in pixels.  Traces are made where they are needed, one group each.
     """
 
-    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         device, with_stops, subject, task = DEVICES[int(frame["device"].iloc[0])], bool(frame["stops"].iloc[0]), int(frame["subject"].iloc[0]), int(frame["subtask"].iloc[0])
         profile = Profile(device, slider=slider)
         begin, low, high = (v * slider for v in TASKS[task])
@@ -284,7 +284,7 @@ def explore(spark: SparkSession, stop: tuple[float, float], slider: float = 600.
     quarter of a second goes back slowly past the place to make sure, and stops after feeling it twice, or at the limit.
     """
 
-    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         draw = np.random.default_rng(7000 + int(key[0]))
         profile, x, way, felt, rest = Profile("mouse", slider=slider), slider, -1, 0, 0.0
         pace = draw.uniform(60.0, 240.0)
@@ -312,7 +312,7 @@ def felt(found: DataFrame, seconds: float = 0.25) -> DataFrame:
     w = Window.partitionBy("trace_id").orderBy("t")
     a = found.withColumn("begins", (F.col("phase") == "hold") & F.coalesce(F.lag("phase").over(w) != "hold", F.lit(True)))
     a = a.withColumn("rest", F.sum(F.col("begins").cast("int")).over(w.rowsBetween(Window.unboundedPreceding, 0)))
-    each = a.where("phase = 'hold'").groupBy("trace_id", "rest").agg(F.min("t").alias("t0"), (F.max("t") - F.min("t")).alias("long"))
+    each = a.where("phase = 'hold'").groupBy("trace_id", "rest").agg(F.min("t").alias("t0"), (F.max("t") - F.min("t") + F.lit(TICK)).alias("long"))
     noticed = F.min(F.when(F.col("long") >= seconds - 1e-9, F.col("t0") + seconds))
     first = each.groupBy("trace_id").agg(noticed.alias("first_t"), F.collect_list(F.struct("t0", "long")).alias("_rests"))
     before = F.size(F.filter("_rests", lambda r: (r["long"] < seconds - 1e-9) & (F.col("first_t").isNull() | (r["t0"] < F.col("first_t")))))

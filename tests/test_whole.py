@@ -38,7 +38,7 @@ def test_gap_sample_grows_with_the_table(spark, monkeypatch):
 
 @pytest.fixture
 def asked(spark, monkeypatch):
-    """Which fits and workloads an experiment asks for; fits themselves are left out."""
+    """Which fits and workloads an experiment asks for; fits and gaps themselves are left out."""
     from rangeguide.plans import q_contour
 
     seen = {"fits": [], "loads": []}
@@ -50,6 +50,7 @@ def asked(spark, monkeypatch):
         return contour.Contour(hists, [], bounds, n)
 
     monkeypatch.setattr(contour, "fit", fit)
+    monkeypatch.setattr(kchoice, "chosen", lambda *a, **k: 5)
     monkeypatch.setattr(q_contour.wl, "load", lambda spark, d, w: seen["loads"].append(w) or load(spark, d, w))
     return seen
 
@@ -59,6 +60,21 @@ def test_dimensions_go_to_sixteen(spark, asked):
     assert asked["fits"] == [(d, 6) for d in (2, 3, 4, 6, 8, 12, 16)]
 
 
-def test_distance_covers_all_four_workloads(spark, asked):
-    catalog.queries()["experiment_distance"](spark, "/root/testdata/sf0.001")
-    assert asked["loads"] == ["w1", "w2", "w3", "w4"]
+def test_distance_covers_all_workloads(spark, asked):
+    got = catalog.queries()["experiment_distance"](spark, "/root/testdata/sf0.001")
+    assert asked["loads"] == ["w1", "w2", "w3", "w4", "w4s", "w4c"] and {k for _, k in asked["fits"]} == {5}
+    assert got.count() == 6 * 2 * 4
+
+
+def test_reduction_has_every_method(spark, asked):
+    got = catalog.queries()["experiment_reduction"](spark, "/root/testdata/sf0.001")
+    assert {(r["workload"], r["n"], r["method"]) for r in got.collect()} == {(w, n, m) for w in ("w1", "w2", "w3") for n in (20, 50) for m in ("raw", "grid", "sample", "contour", "contour_47")}
+    assert {k for _, k in asked["fits"]} == {5, 47}
+
+
+def test_gap_sample_has_a_bound(spark, monkeypatch):
+    """Every task of the gap statistic holds the sample, so it stops growing at a stated size."""
+    seen = []
+    monkeypatch.setattr(kchoice, "bounded_sample", lambda df, cols, rows, seed: seen.append(rows) or np.zeros((0, 1)))
+    kchoice.gap(spark.range(10**12).selectExpr("id * 1.0D as x").limit(0).unionByName(spark.range(300_000).selectExpr("id * 1.0D as x")), ["x"], 3, 2, share=0.01, most=2_000)
+    assert seen == [2000]
