@@ -136,33 +136,37 @@ def candidates(docs: DataFrame) -> DataFrame:
             found = F.when(F.contains("_text", F.lit(sign)), found).otherwise(F.array().cast("array<string>"))
         hits.append(found.alias(f"_{name}"))
     seen = docs.select("*", *hits)
-    ends = []
+    ways = []
     for name, pattern, _ in GENERATORS:
         hit = F.col(f"_{name}")
         # what lies between matches gives their places
         way = F.zip_with(F.slice(F.split("_text", pattern, -1), 1, F.size(hit)), hit, lambda gap, x: F.length(gap) + F.length(x))
-        ends.append(F.when(F.size(hit) > 0, _running(way, lambda a, b: a + b)).otherwise(F.array().cast("array<int>")).alias(f"_e_{name}"))
-    seen = seen.select("*", *ends)
+        ways.append(F.when(F.size(hit) > 0, way).otherwise(F.array().cast("array<int>")).alias(f"_w_{name}"))
+    # each step is a column of its own: an expression that is used several times is computed once
+    seen = seen.select("*", *ways)
+    seen = seen.select("*", *[_running(F.col(f"_w_{name}"), lambda a, b: a + b).alias(f"_e_{name}") for name, _, _ in GENERATORS])
     spans = [_located(f"_{name}", f"_e_{name}", k % 4).cast(SPAN).alias(f"_s_{name}") for k, (name, _, _) in enumerate(GENERATORS)]
     placed = seen.select(*docs.columns, *spans)
     base = F.concat(*[F.filter(f"_s_{kind}", _base_test(kind)) for kind in KINDS])
     loose = F.concat(*[F.col(f"_s_loose_{kind}") for kind in KINDS])
     both = placed.select(*docs.columns, F.sort_array(base).alias("base"), F.sort_array(loose).alias("_loose"))
-    return both.select(*docs.columns, "base", F.when((F.size("base") > 0) & (F.size("_loose") > 0), _free("base", "_loose")).otherwise(F.col("_loose")).alias("loose"))
+    own = F.transform("base", lambda x: F.struct(x["start"].alias("at"), F.lit(0).alias("side"), x["end"].alias("end"), x.alias("span")))
+    other = F.transform("_loose", lambda x: F.struct(x["start"].alias("at"), F.lit(1).alias("side"), x["end"].alias("end"), x.alias("span")))
+    needed = (F.size("base") > 0) & (F.size("_loose") > 0)
+    line = F.when(needed, F.sort_array(F.concat(own, other)))
+    lined = both.select("*", line.alias("_line"))
+    return lined.select(*docs.columns, "base", F.when(F.col("_line").isNotNull(), _free("_line")).otherwise(F.col("_loose")).alias("loose"))
 
 
-def _free(base: str, loose: str) -> Column:
-    """Of sorted loose spans those that overlap no base span: a sweep over both in order of their starts.
+def _free(line: str) -> Column:
+    """Of base (side 0) and loose (side 1) spans in order of their starts, the loose ones that overlap no base span.
 
     A base span that starts no later overlaps if the furthest end so far lies behind the loose one's start; one that
     starts later, if the next start lies before the loose one's end.
     """
-    own = F.transform(base, lambda x: F.struct(x["start"].alias("at"), F.lit(0).alias("side"), x["end"].alias("end"), x.alias("span")))
-    other = F.transform(loose, lambda x: F.struct(x["start"].alias("at"), F.lit(1).alias("side"), x["end"].alias("end"), x.alias("span")))
-    line = F.sort_array(F.concat(own, other))
     reach = _running(F.transform(line, lambda x: F.when(x["side"] == 0, x["end"]).otherwise(F.lit(-1))), F.greatest)
     ahead = F.reverse(_running(F.reverse(F.transform(line, lambda x: F.when(x["side"] == 0, x["at"]).otherwise(F.lit(2**31 - 1)))), F.least))
-    seen = F.zip_with(F.arrays_zip(line.alias("x"), reach.alias("reach")), ahead, lambda z, near: F.struct(z["x"].alias("x"), z["reach"].alias("reach"), near.alias("ahead")))
+    seen = F.zip_with(F.arrays_zip(F.col(line).alias("x"), reach.alias("reach")), ahead, lambda z, near: F.struct(z["x"].alias("x"), z["reach"].alias("reach"), near.alias("ahead")))
     ok = F.filter(seen, lambda z: (z["x"]["side"] == 1) & (z["reach"] <= z["x"]["at"]) & (z["ahead"] >= z["x"]["end"]))
     return F.transform(ok, lambda z: z["x"]["span"])
 
