@@ -390,8 +390,9 @@ def training_set(spark: SparkSession, n: int = 1500) -> tuple[np.ndarray, np.nda
     literal = F.lit(json.dumps([{"text": t, "label": y} for t, y in examples(n)]))
     made = spark.range(1).select(F.explode(F.from_json(literal, "array<struct<text:string,label:int>>")).alias("e"))
     got = _with_features(candidates(made.select(F.col("e.label").alias("label"), F.col("e.text").alias("_text"))))
-    rows = got.select("label", F.explode("loose").alias("c")).select("label", "c.f").collect()
-    return np.array([r[1] for r in rows], dtype=float), np.array([r[0] for r in rows], dtype=float)
+    # taken out of the arrays here: exploding them would push a filter, and with it every step written out again, below the search
+    rows = [(r["label"], f) for r in got.select("label", F.transform("loose", lambda c: c["f"]).alias("fs")).collect() for f in r["fs"]]
+    return np.array([f for _, f in rows], dtype=float), np.array([y for y, _ in rows], dtype=float)
 
 
 _FITTED: list[Detector] = []
