@@ -40,7 +40,7 @@ WINDOW = 20
 PERIOD = 13
 COVER = (0, 1, 3, 9)  # every difference modulo 13 is one of two of these
 ANCHOR = WINDOW - PERIOD + 1
-SLICE = 16 << 20
+SLICE = 8 << 20
 
 ONE, MANY, KNOWN = 0, 1, 2  # single in its batch; stands for several of its batch; one of those
 COPY = -1  # in the place of a position: the document as a whole
