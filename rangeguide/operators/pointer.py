@@ -75,8 +75,14 @@ class State:
 def _ahead(at: float, way: int, stops: Sequence[tuple[float, float]]) -> tuple[float, float] | None:
     """The next stop in a direction and how long it holds."""
     if way > 0:
-        return next(((p, d) for p, d in stops if p > at + 1e-9), None)
-    return next(((p, d) for p, d in reversed(stops) if p < at - 1e-9), None)
+        for stop in stops:
+            if stop[0] > at + 1e-9:
+                return stop
+    else:
+        for stop in reversed(stops):
+            if stop[0] < at - 1e-9:
+                return stop
+    return None
 
 
 def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile: Profile) -> State:
@@ -93,7 +99,7 @@ def step(state: State, x: float, stops: Sequence[tuple[float, float]], profile:
     """
     if state.x is None:
         return State(x=x, handle=min(max(x - (profile.grip or 0.0), 0.0), profile.slider), grip=profile.grip or 0.0, phase="follow")
-    s = replace(state)
+    s = State(state.x, state.handle, state.grip, state.phase, state.stop, state.hold, state.way)
     left = x - s.x
     way = (left > 0) - (left < 0)
     edge = profile.handle if profile.grip is not None and way > 0 else 0.0

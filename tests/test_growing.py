@@ -37,3 +37,7 @@ def same(spark, parts, name):
 
 def test_late_moves_come_from_files(spark, parts):
     same(spark, parts, "stream_late")
+
+
+def test_sessions_come_from_files(spark, parts):
+    same(spark, parts, "stream_session")
