@@ -41,3 +41,9 @@ def test_late_moves_come_from_files(spark, parts):
 
 def test_sessions_come_from_files(spark, parts):
     same(spark, parts, "stream_session")
+
+
+def test_pointer_rows_come_from_files(spark, parts):
+    same(spark, parts, "stream_pointer")
+    batch = catalog.queries()["pointer_follow"](spark, parts).count()
+    assert catalog.queries()["stream_pointer"](spark, parts).count() == batch
