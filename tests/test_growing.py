@@ -47,3 +47,7 @@ def test_pointer_rows_come_from_files(spark, parts):
     same(spark, parts, "stream_pointer")
     batch = catalog.queries()["pointer_follow"](spark, parts).count()
     assert catalog.queries()["stream_pointer"](spark, parts).count() == batch
+
+
+def test_joined_moves_come_from_files(spark, parts):
+    same(spark, parts, "stream_static_join")
