@@ -51,3 +51,10 @@ def test_pointer_rows_come_from_files(spark, parts):
 
 def test_joined_moves_come_from_files(spark, parts):
     same(spark, parts, "stream_static_join")
+
+
+def test_logarithm_of_zero(spark, tmp_path):
+    """As SQL has it: minus infinity, not null."""
+    events = spark.read.parquet(f"{SMALL}/events.parquet").limit(3)
+    events.withColumn("value", F.element_at(F.array(F.lit(0.0), F.lit(8.0), F.lit(1.0)), (F.col("event_id") % 3 + 1).cast("int"))).write.parquet(str(tmp_path / "events.parquet"))
+    assert {r["c"] for r in catalog.queries()["math_fns"](spark, str(tmp_path)).collect()} == {-math.inf, 3.0, 0.0}
