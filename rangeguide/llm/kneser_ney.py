@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from . import runtime
 from .store import Store
-from .words import U, Words, mix, slices
+from .words import U, Words, lean, mix, slices
 
 START = U(0x53544152545F5F31)
 END = U(0x454E445F5F5F5F31)
@@ -187,6 +187,7 @@ def _merge_bucket(store: Store, stored_from: int, bucket: int, blobs: list[bytes
 
 def _merge_bigrams(store: Store, stored_from: int):
     def run(batches):
+        lean()
         last, held = None, []
         for b in batches:
             for bucket, blob in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
@@ -220,6 +221,7 @@ def _write_words(store: Store):
         return pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in row], names=["total", "p1", "p2", "p3", "p4", "p3up"])
 
     def run(batches):
+        lean()
         last, held = None, []
         for b in batches:
             if b.num_rows == 0:
@@ -375,7 +377,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches):
         for whole in batches:
-            for batch in slices(whole, "text", 8 << 20):
+            for batch in slices(whole, "text", 4 << 20):
                 got = model.score(batch.column(1))
                 kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64())
                 yield pa.RecordBatch.from_arrays(

@@ -7,6 +7,7 @@ on one Arrow string array at a time and never looks at a prefix of a text.
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import types
 
@@ -14,7 +15,7 @@ import numpy as np
 import pyarrow as pa
 
 U = np.uint64
-_PIECE = 1 << 20  # bytes hashed at a time
+_PIECE = 1 << 18  # bytes hashed at a time; every worker keeps powers for so many
 _MUL = 0x9E3779B97F4A7C15
 _BASES = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
 
@@ -37,6 +38,29 @@ def process_cache() -> dict:
     return sys.modules[name].store
 
 
+M_TRIM_THRESHOLD, M_MMAP_THRESHOLD = -1, -3  # of mallopt
+
+
+def lean() -> None:
+    """In a worker process: memory that arrays give up goes back to the system instead of staying with the worker.
+
+    Workers outlive their tasks, and the C library keeps what it got for arrays of up to 32 MB, Arrow's pool all of it.
+    """
+    cache = process_cache()
+    if "lean" not in cache:
+        cache["lean"] = None
+        pa.set_memory_pool(pa.system_memory_pool())
+        try:
+            libc = ctypes.CDLL(None)
+            libc.mallopt(M_MMAP_THRESHOLD, 1 << 20)
+            libc.mallopt(M_TRIM_THRESHOLD, 1 << 20)
+            cache["lean"] = libc.malloc_trim
+        except (OSError, AttributeError):  # another C library
+            pass
+    if cache["lean"]:
+        cache["lean"](0)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """Bijective scrambling of unsigned 64-bit integers (the finaliser of splitmix64)."""
     x = x ^ (x >> U(30))
@@ -80,6 +104,7 @@ def text_buffer(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 def slices(batch: pa.RecordBatch, column: str, max_bytes: int):
     """Cut a batch into runs of rows with about max_bytes of text each (one row at least)."""
+    lean()
     if batch.num_rows == 0:
         return
     _, at = text_buffer(batch.column(batch.schema.get_field_index(column)))
@@ -89,6 +114,7 @@ def slices(batch: pa.RecordBatch, column: str, max_bytes: int):
         last = min(max(last, first + 1), batch.num_rows)
         yield batch.slice(first, last - first)
         first = last
+    lean()
 
 
 class Words:

@@ -35,3 +35,33 @@ def test_estimate_hardly_drops_a_pair_at_the_threshold(percent):
     t, n = percent / 100, near_duplicates.BUCKETS
     low = near_duplicates.slack(t) * n
     assert sum(math.comb(n, i) * t**i * (1 - t) ** (n - i) for i in range(n) if i < low) < 1e-11
+
+
+def test_workers_give_memory_back(spark):
+    """What a slice's arrays took is not kept by the worker: 200 arrays of 8 MB, freed in another order, leave little."""
+
+    def run(batches):
+        import gc
+        import re
+
+        import numpy as np
+        import pyarrow as pa
+
+        from rangeguide.llm.words import slices
+
+        def held():
+            gc.collect()
+            return int(re.search(r"RssAnon:\s+(\d+)", open("/proc/self/status").read())[1]) // 1024
+
+        for batch in batches:
+            for part in slices(batch, "text", 1 << 20):
+                np.ones(3 << 20)  # raises the C library's own threshold as it is freed
+                before = held()
+                arrays = [np.ones(1 << 20) for _ in range(50)]
+                keep, tables = [np.ones(100) for _ in range(50)], [pa.array(x) for x in arrays[::5]]
+                del arrays, tables
+                yield pa.RecordBatch.from_arrays([pa.array([held() - before])], names=["mb"])
+                del keep
+
+    texts = spark.createDataFrame([("a b c",)], "text string")
+    assert max(r["mb"] for r in texts.mapInArrow(run, "mb long").collect()) < 40
