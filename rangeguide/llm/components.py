@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import runtime
+from .words import lean
 
 CHUNK = 1 << 20  # edges joined up at a time
 PAIRS = "u long, v long"
@@ -43,6 +44,7 @@ def stars(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def _contract(batches):
     """Stars of each chunk.  Rows that come sorted by u are cut between two values of u only."""
+    lean()
 
     def row(u, v):
         return pa.RecordBatch.from_arrays([pa.array(x) for x in stars(u, v)], names=["u", "v"])

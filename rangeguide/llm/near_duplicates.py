@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from . import runtime
 from .components import components
-from .words import U, Words, inside, mix, slices, windows
+from .words import U, Words, inside, lean, mix, slices, windows
 
 WIDTH = 5
 BUCKETS = 128
@@ -160,6 +160,7 @@ def _estimated(percent: int):
     """Pairs whose estimate may still reach the threshold."""
 
     def run(batches):
+        lean()
         for b in batches:
             if b.num_rows == 0:
                 continue
@@ -234,6 +235,7 @@ def _grouped(work, names: list[str]):
     """Rows sorted by (cluster, i, j) come in batches; `work` is given the rest of the columns of each group."""
 
     def run(batches):
+        lean()
         held: list[pa.RecordBatch] = []
 
         def flush():

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import runtime
-from .words import U, Words, inside, mix, slices, windows
+from .words import U, Words, inside, lean, mix, slices, windows
 
 WINDOW = 20
 PERIOD = 13
@@ -155,6 +155,7 @@ def _repeated(batches):
 
     The first row of a key waits for its successor if that may come in the next batch.
     """
+    lean()
     held, leader = None, None
     for b, new in _sorted_groups(batches, 1):
         ids, place, state = (b.column(i).to_numpy() for i in (1, 2, 3))
@@ -175,6 +176,7 @@ def _repeated(batches):
 
 def _pack(batches):
     """Places of one document, sorted, as 32-bit integers in one binary value."""
+    lean()
     last, held = None, []
 
     def row():
@@ -247,6 +249,7 @@ def _windows(batches):
 
 def _not_first(batches):
     """Of window rows sorted by hash, id and place, those that lie after the first of their hash."""
+    lean()
     held = (0, 0)
     for b, new in _sorted_groups(batches, 2):
         ids, place = b.column(2).to_numpy(), b.column(3).to_numpy()
